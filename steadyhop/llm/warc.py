@@ -89,7 +89,7 @@ def _writer(folder: str):
                 for r in batch.to_pylist():
                     if out is None:
                         store.create_dir(root, recursive=True)
-                        out = store.open_output_stream(f"{root}/{name}")
+                        out = store.open_output_stream(f"{root}/{name}", compression=None)  # members are compressed one by one
                     payload = (r["html"] or "").encode()
                     digest = _base32(r["sha"])
                     kind = "revisit" if r["revisits"] else "response"
