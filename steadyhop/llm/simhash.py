@@ -22,10 +22,10 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import let, stored, words
 from .components import components
 
 SEED, BITS = 42, 4
@@ -118,7 +118,14 @@ def _forest(fps: np.ndarray, bits: int) -> tuple[list[np.ndarray], list[np.ndarr
     return left, right
 
 
-def _links(bits: int):
+def _pairs(fps: np.ndarray, bits: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """All links of a small bucket."""
+    i, j = np.triu_indices(len(fps), 1)
+    near = np.bitwise_count(fps[i] ^ fps[j]) <= bits
+    return [fps[i[near]]], [fps[j[near]]]
+
+
+def _links(bits: int, whole: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def made(keys: np.ndarray, fps: np.ndarray) -> pa.RecordBatch:
             """Links in whole buckets, sorted by key: buckets of two at once, larger ones each by itself."""
@@ -129,7 +136,7 @@ def _links(bits: int):
             near = np.bitwise_count(a ^ b) <= bits
             left, right = [a[near]], [b[near]]
             for at, n in zip(first[sizes > 2], sizes[sizes > 2], strict=True):
-                x, y = _forest(fps[at : at + n], bits)
+                x, y = (_pairs if n <= whole else _forest)(fps[at : at + n], bits)
                 left += x
                 right += y
             return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c).view(np.int64)) for c in (left, right)], ["a", "b"])
@@ -155,21 +162,105 @@ def _links(bits: int):
     return run
 
 
+def links(prints: DataFrame, bits: int = BITS, whole: int = 2) -> DataFrame:
+    """Distinct (fp) -> (a, b): links that connect all fingerprints of any chain of differences of at most ``bits``.
+
+    Buckets of up to ``whole`` members give all their links, larger ones a spanning forest.
+    """
+    indexed = prints.select("fp").mapInArrow(variants(plan(prints.count(), bits)), "key long, fp long")
+    dealt = indexed.repartition("key").sortWithinPartitions("key")
+    return dealt.mapInArrow(_links(bits, whole), "a long, b long").distinct()
+
+
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", width: int = 4, bits: int = BITS) -> DataFrame:
     """(doc_id, fp, component_id) of every row."""
     prints = stored(fingerprints(docs, key, text, width), "simhash")
     groups = stored(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "simhash-groups")
-    unions = plan(groups.count(), bits)
-    indexed = groups.select("fp").mapInArrow(variants(unions), "key long, fp long")
-    dealt = indexed.repartition("key").sortWithinPartitions("key")
-    links = dealt.mapInArrow(_links(bits), "a long, b long").distinct()
-    roots = components(links)
+    roots = components(links(groups, bits))
     rooted = groups.join(roots, F.col("fp") == F.col("node"), "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     ids = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
     classes = rooted.join(ids, "root").select("fp", "component_id")
     return prints.join(classes, "fp").select("doc_id", "fp", "component_id")
 
 
+#: Near-duplicate texts: share of common five-word shingles, seeds of the word-set fingerprints that find candidates, their bits.
+WIDTH, SIMILARITY, VIEWS, VIEW_BITS = 5, 0.8, (42, 7, 99), 5
+#: Buckets of up to so many texts give all their candidate pairs.
+SMALL = 32
+
+
+def _word_sets(seeds: tuple[int, ...]):
+    """(node, text) -> (node, view, fp): SimHash of a text's distinct words, once for each seed."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        digest = xxhash.xxh64_intdigest
+        for b in batches:
+            out = np.zeros((len(seeds), b.num_rows), np.uint64)
+            for i, t in enumerate(b.column(1)):
+                parts = set((t.as_py() or "").encode().translate(LOWER).split())
+                for v, seed in enumerate(seeds if parts else ()):
+                    h = np.fromiter((digest(w, seed) for w in parts), np.uint64, len(parts))
+                    ones = np.unpackbits(h.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+                    out[v, i] = np.packbits(ones * 2 > len(h), bitorder="little").view("<u8")[0]
+            nodes = b.column(0).to_numpy(zero_copy_only=False)
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(np.tile(nodes, len(seeds))), pa.array(np.repeat(np.arange(len(seeds), dtype=np.int32), b.num_rows)), pa.array(out.reshape(-1).view(np.int64))], ["node", "view", "fp"]
+            )
+
+    return run
+
+
+def shingles(text: Column, width: int = WIDTH) -> Column:
+    """Distinct hashes of the lower-cased word shingles; a shorter text is one shingle."""
+    return let(words(F.lower(text)), lambda w: F.array_distinct(F.when(F.size(w) < width, F.array(F.xxhash64(w))).otherwise(
+        F.transform(F.sequence(F.lit(0), F.size(w) - width), lambda i: F.xxhash64(F.slice(w, i + 1, width))))))
+
+
+def groups_of_similar(texts: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """Distinct (node, text) -> (node, root) of texts that have a similar one.
+
+    Candidates differ in at most ``VIEW_BITS`` bits of a word-set fingerprint; each is kept if the exact Jaccard similarity of
+    the five-word shingles is at least ``similarity``.
+    """
+    views = stored(texts.select("node", "text").mapInArrow(_word_sets(VIEWS), "node long, view int, fp long"), "views")
+    found = None
+    for v in range(len(VIEWS)):
+        own = views.where(F.col("view") == v)
+        first = own.groupBy("fp").agg(F.min("node").alias("least"))
+        same = own.join(first, "fp").where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b"))
+        near = links(first.select("fp"), VIEW_BITS, SMALL)
+        left, right = first.select(F.col("fp").alias("a"), F.col("least").alias("x")), first.select(F.col("fp").alias("b"), F.col("least").alias("y"))
+        near = near.join(left, "a").join(right, "b").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+        found = same.union(near) if found is None else found.union(same).union(near)
+    pairs = stored(found.distinct(), "candidates")
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    sets = stored(texts.join(ends, "node", "left_semi").select("node", shingles(F.col("text")).alias("s")), "shingles")
+    both = pairs.join(sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("s").alias("sb")), "b")
+    common = let(F.size(F.array_intersect("sa", "sb")), lambda c: c / (F.size("sa") + F.size("sb") - c))
+    return components(both.where(common >= similarity).select("a", "b"))
+
+
+def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = SIMILARITY) -> DataFrame:
+    """``docs`` with one row of each group of equal or similar texts: the one with the least key, nulls last. All columns stay.
+
+    Null and empty texts are alike. Of rows with the same key and text one stays.
+    """
+    k, body = F.col(f"`{key}`"), F.coalesce(F.col(f"`{text}`"), F.lit(""))
+    node = F.xxhash64(body)
+    rank = F.struct(k.isNull().alias("n"), k.cast("long").alias("k"), node.alias("h"))
+    copies = stored(docs.select(k, F.col(f"`{text}`")).groupBy(node.alias("node")).agg(F.min(rank).alias("least"), F.count("*").alias("rows")), "texts")
+    distinct = docs.select(k.alias("k"), body.alias("text"), node.alias("node"), rank.alias("rank")).join(copies.withColumnRenamed("node", "n2"), (F.col("node") == F.col("n2")) & F.col("rank").eqNullSafe(F.col("least")), "left_semi").select("node", "text")
+    roots = groups_of_similar(distinct, similarity)
+    rooted = copies.join(roots, "node", "left").where("root is not null or rows > 1").withColumn("root", F.coalesce("root", "node"))
+    winners = rooted.groupBy("root").agg(F.min("least").alias("winner"))
+    dealt = rooted.join(winners, "root").select(F.col("node").alias("__node"), F.col("winner").alias("__winner"))
+    marked = docs.withColumn("__at", node).withColumn("__rank", rank).join(dealt, F.col("__at") == F.col("__node"), "left")
+    stay = marked.where(F.col("__winner").isNull() | F.col("__winner").eqNullSafe(F.col("__rank")))
+    single = stay.where("__winner is null").drop("__at", "__rank", "__node", "__winner")
+    chosen = stay.where("__winner is not null").dropDuplicates(["__at", "__rank"]).drop("__at", "__rank", "__node", "__winner")
+    return single.unionByName(chosen)
+
+
 def report(docs: DataFrame) -> DataFrame:
     found = near_duplicates(docs)
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
