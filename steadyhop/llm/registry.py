@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fingerprints, mixing, quality, sharding, simhash, warc
+from . import fingerprints, mixing, quality, repeats, sharding, simhash, warc
 from .common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -20,6 +20,10 @@ def op2_simhash_variants(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.report(table(spark, sf_dir, "documents"))
 
 
+def op3_sparse_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.spans(table(spark, sf_dir, "documents"))
+
+
 def op4_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     folder, index = warc.write_archives(table(spark, sf_dir, "pages"))
     return warc.read_records(folder, index, payloads=False).drop("payload", "url")
@@ -38,5 +42,5 @@ def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_weighted_hash_tree, op2_simhash_variants, op4_warc_index, op6_imatch_fingerprints, op7_risk_controlled_rules, op10_source_mix)}
+QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_weighted_hash_tree, op2_simhash_variants, op3_sparse_suffix_repeats, op4_warc_index, op6_imatch_fingerprints, op7_risk_controlled_rules, op10_source_mix)}
 ORACLES: dict[str, str] = {"op10_source_mix": mixing.SQL}
