@@ -48,7 +48,7 @@ def lexicon(docs: DataFrame, text: str = "text", lowest: float = LOWEST, highest
     full = [0] * (1 << (CODE_BITS - 6))
     for row in longs.collect():
         full[row["at"]] = row["bits"]
-    return F.split(F.lit(",".join(map(str, full))), ",").cast("array<bigint>")
+    return _longs(full)
 
 
 def fingerprint(text: Column, bitmap: Column) -> Column:
@@ -95,6 +95,24 @@ def likeness(a: Column, b: Column) -> Column:
     return let(pairs, best)
 
 
+def _longs(values: list[int]) -> Column:
+    """A literal array<long> however long, as one expression that Catalyst folds."""
+    return F.split(F.lit(",".join(map(str, values))), ",").cast("array<bigint>") if values else F.array().cast("array<bigint>")
+
+
+def _place(k: Column, cuts: list[int]) -> Column:
+    """How many of the sorted cuts are at most k, by halving."""
+    if not cuts:
+        return F.lit(0)
+    steps = [1 << i for i in range(len(cuts).bit_length() - 1, -1, -1)]
+    array = _longs(cuts)
+    return F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda at, s: F.when(F.coalesce(F.get(array, at + s - 1) <= k, F.lit(False)), at + s).otherwise(at))
+
+
+def _target(r: Column, guard: int) -> Column:
+    return F.struct(r.cast("int").alias("r"), F.lit(guard).alias("g"))
+
+
 def with_next(docs: DataFrame, key: str, tie: str, columns: list[str]) -> DataFrame:
     """``docs`` with ``next_<c>`` of the document with the next key; the last is followed by the first.
 
@@ -105,13 +123,14 @@ def with_next(docs: DataFrame, key: str, tie: str, columns: list[str]) -> DataFr
     k = F.col(f"`{key}`")
     cuts = docs.agg(F.percentile_approx(k, [i / n for i in range(1, n)], 10_000).alias("c")).first()["c"]
     cuts = sorted(set(cuts or []))
-    at = F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: k >= c)) if cuts else F.lit(0)
-    placed = docs.withColumn("__range", F.coalesce(at, F.lit(-1)))
+    placed = docs.withColumn("__range", F.when(k.isNull(), F.lit(-1)).otherwise(_place(k, cuts)))
     heads = sorted((r["__range"], r["head"]) for r in placed.groupBy("__range").agg(F.min(k).alias("head")).collect())
     if not heads:
         return docs.select("*", *(F.col(c).alias(f"next_{c}") for c in columns))
-    guards = [F.when(k.eqNullSafe(F.lit(h)) & (F.col("__range") == r), F.lit(heads[i - 1][0])) for i, (r, h) in enumerate(heads)]
-    sent = F.array_compact(F.array(F.struct(F.col("__range").alias("r"), F.lit(0).alias("g")), F.when(F.coalesce(*guards).isNotNull(), F.struct(F.coalesce(*guards).alias("r"), F.lit(1).alias("g")))))
+    before = {h: heads[i - 1][0] for i, (_, h) in enumerate(heads)}
+    guard = F.try_element_at(F.map_from_arrays(_longs([h for h in before if h is not None]), _longs([r for h, r in before.items() if h is not None])), k.cast("long"))
+    guard = F.coalesce(guard, F.when(k.isNull() & F.lit(None in before), F.lit(before.get(None)).cast("long")))
+    sent = let(guard, lambda g: F.when(g.isNull(), F.array(_target(F.col("__range"), 0))).otherwise(F.array(_target(F.col("__range"), 0), _target(g, 1))))
     spread = placed.withColumn("__to", F.explode(sent))
     order = Window.partitionBy("__to.r").orderBy("__to.g", k.asc_nulls_first(), F.col(tie))
     led = spread.select("*", *(F.lead(c).over(order).alias(f"next_{c}") for c in columns), F.lead(F.lit(1)).over(order).alias("__has"))
