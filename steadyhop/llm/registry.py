@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fingerprints, mixing, quality, repeats, sharding, simhash, warc
+from . import fingerprints, mixing, quality, repeats, sharding, simhash, toxicity, warc
 from .common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -29,6 +29,10 @@ def op4_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.read_records(folder, index, payloads=False).drop("payload", "url")
 
 
+def op5_toxicity_string_kernel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op6_imatch_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.report(table(spark, sf_dir, "documents"))
 
@@ -42,5 +46,5 @@ def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_weighted_hash_tree, op2_simhash_variants, op3_sparse_suffix_repeats, op4_warc_index, op6_imatch_fingerprints, op7_risk_controlled_rules, op10_source_mix)}
+QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_weighted_hash_tree, op2_simhash_variants, op3_sparse_suffix_repeats, op4_warc_index, op5_toxicity_string_kernel, op6_imatch_fingerprints, op7_risk_controlled_rules, op10_source_mix)}
 ORACLES: dict[str, str] = {"op10_source_mix": mixing.SQL}
