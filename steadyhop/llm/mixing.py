@@ -11,7 +11,7 @@ that are alike are ordered arbitrarily among themselves, which changes no result
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import partitions, stored, word_count
@@ -46,6 +46,10 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, percent: int =
     return at.select("source", "source_size", F.when(held, F.col("limit")).otherwise(F.col("final.level") * F.col("w")).alias("target"))
 
 
+def _draw(key: Column, body: Column, seed: str) -> Column:
+    return F.md5(F.concat_ws("|", F.lit(seed), key.cast("string"), F.md5(F.coalesce(body, F.lit("")).cast("binary"))))
+
+
 def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", seed: str = "mix", percent: int = SHARE_PERCENT) -> DataFrame:
     """Per row: doc_id, source, size, source_size, target, taken, and the epochs and cut behind it.
 
@@ -56,7 +60,7 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     narrow = stored(
         docs.select(
             k.alias("doc_id"), F.col(f"`{source}`").alias("source"), word_count(body).alias("size"),
-            F.md5(F.concat_ws("|", F.lit(seed), k.cast("string"), F.md5(F.coalesce(body, F.lit("")).cast("binary")))).alias("draw"),
+            _draw(k, body, seed).alias("draw"),
         ),
         "mix",
     )
@@ -81,6 +85,19 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     )
 
 
+def mixed(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", seed: str = "mix", percent: int = SHARE_PERCENT) -> DataFrame:
+    """The rows of the mix: each row of ``docs`` as often as the mix takes it, all columns unchanged.
+
+    A row that the cut divides is taken whole. What the cut comes to is one key per source: rows up to it are in the last,
+    partial epoch. So the texts themselves are not dealt out.
+    """
+    plan = mix(docs, key, text, source, seed, percent)
+    cuts = stored(plan.groupBy(F.col("source").alias("__source")).agg(F.max("epochs").alias("__epochs"), F.max(F.when(F.col("part") > 0, F.col("draw"))).alias("__cut")), "cuts")
+    marked = docs.withColumn("__draw", _draw(F.col(f"`{key}`"), F.col(f"`{text}`").cast("string"), seed)).join(cuts, F.col(f"`{source}`").eqNullSafe(F.col("__source")))
+    times = F.col("__epochs") + F.coalesce((F.col("__draw") <= F.col("__cut")) & (word_count(F.col(f"`{text}`").cast("string")) > 0), F.lit(False)).cast("long")
+    return marked.withColumn("__time", F.explode(F.sequence(F.lit(0).cast("long"), times))).where("__time > 0").drop("__draw", "__source", "__epochs", "__cut", "__time")
+
+
 SQL = r"""
 WITH d AS (
   SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size,

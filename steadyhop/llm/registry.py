@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import fingerprints, mixing, quality, repeats, sharding, simhash, toxicity, warc
+from . import fingerprints, licenses, mixing, pieces, quality, repeats, sharding, simhash, toxicity, warc
 from .common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -42,9 +43,21 @@ def op7_risk_controlled_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
+def op8_licence_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(table(spark, sf_dir, "documents"))
+
+
+def op9_nbest_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pieces.encode(table(spark, sf_dir, "documents"))
+    return found.select(
+        "doc_id", F.size("ids").cast("long").alias("n_pieces"), F.xxhash64("ids").alias("ids_hash"), "scores",
+        F.transform("changes", lambda c: F.size(c)).alias("n_changes"), "decoded",
+    )
+
+
 def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_weighted_hash_tree, op2_simhash_variants, op3_sparse_suffix_repeats, op4_warc_index, op5_toxicity_string_kernel, op6_imatch_fingerprints, op7_risk_controlled_rules, op10_source_mix)}
+QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_weighted_hash_tree, op2_simhash_variants, op3_sparse_suffix_repeats, op4_warc_index, op5_toxicity_string_kernel, op6_imatch_fingerprints, op7_risk_controlled_rules, op8_licence_classifier, op9_nbest_pieces, op10_source_mix)}
 ORACLES: dict[str, str] = {"op10_source_mix": mixing.SQL}
