@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from steadyhop.durable import new_path, stored
 
-from .counting import Levels, counting_levels, exit_sets
+from .counting import Levels, counting_levels, counting_levels_many, exit_sets
 from .sets import NODE, BudgetExceeded, CyclicInput, Metrics, Result, Triple, hop, hop_pairs, signature, union_all
 
 PERIODIC, TRANSIENT = 1, 0
@@ -205,30 +205,10 @@ def solve_aligned_many(g: Triple, sources: DataFrame, max_levels: int = 10_000)
     """Aligned counting for many constants at once: (qid, node) -> (qid, node). All keys share every scan; a key whose level
     repeats, or is empty, leaves the frontier. Answers come from one fold over all keys and one closure tagged by each key's period."""
     spark, m = sources.sparkSession, Metrics("aligned_many")
-    base = new_path(spark, "batch")
-    front, facts = stored(sources.select("qid", NODE).dropna().distinct(), "batch", f"{base}/level=0")
-    node = front.schema[NODE].dataType.simpleString()
-    marks: DataFrame | None = None
-    ended, i = [], 0
-    while facts["n"]:
-        own, _ = stored(front.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), *(c.alias(k) for k, c in signature().items())).withColumn("level", F.lit(i)), "marks")
-        if marks is not None:
-            hit = own.join(marks.withColumnRenamed("level", "first"), ["qid", "n", "h1", "h2"]).groupBy("qid").agg(F.max("first").alias("j"), F.max("level").alias("i"))
-            hit, found = stored(hit.select("qid", "i", "j"), "ended")
-            if found["n"]:
-                ended.append(hit)
-                front = front.join(hit, "qid", "left_anti")
-        marks = own if marks is None else marks.union(own)
-        if i >= max_levels:
-            raise BudgetExceeded(f"no repeat within {max_levels} levels")
-        i += 1
-        front, facts = stored(hop(front, g.dp, ("qid",)), "batch", f"{base}/level={i}")
-        m.add("semi_joins_dp")
-    lengths = union_all(ended) if ended else sources.select("qid", F.lit(0).alias("i"), F.lit(0).alias("j")).limit(0)
-    lengths, _ = stored(lengths, "lengths")
-    table = spark.read.schema(f"qid long, {NODE} {node}, level int").parquet(base)
-    table = table.join(lengths, "qid", "left").where("i is null or level < i")
-    exits = table.join(g.ep, table[NODE] == g.ep["src"]).select("qid", "level", F.col("dst").alias(NODE), (F.coalesce("j", F.lit(1 << 30)) <= F.col("level")).alias("periodic")).distinct()
+    table, lengths = counting_levels_many(g.dp, sources, m, max_levels)
+    i = m.values["levels"]
+    table = table.join(lengths.select("qid", "j"), "qid")
+    exits = table.join(g.ep, table[NODE] == g.ep["src"]).select("qid", "level", F.col("dst").alias(NODE), (F.col("level") >= F.col("j")).alias("periodic")).distinct()
     exits, _ = stored(exits, "exits")
     # a hop count for every row: transient and acyclic rows fold to level 0; periodic ones too, and go on with their key's period
     level = lambda k: exits.where(F.col("level") == k).select("qid", "periodic", NODE)

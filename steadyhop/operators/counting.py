@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from steadyhop.durable import new_path, stored
 
 from .periods import circuit_gcd, component_periods
-from .sets import NODE, BudgetExceeded, Metrics, Triple, hop_pairs, same_set, seed, signature
+from .sets import NODE, BudgetExceeded, Metrics, Triple, hop, hop_pairs, same_set, seed, signature
 
 #: Windows of earlier levels that a level may be compared with.
 COMPARE = ("all", "gcd", "nodes", "lcm", "subset", "none")
@@ -93,6 +94,40 @@ def counting_levels(dp: DataFrame, source, metrics: Metrics, compare: str = "all
     return Levels(table, i, j if cyclic else i, cyclic, sizes)
 
 
+def counting_levels_many(dp: DataFrame, sources: DataFrame, metrics: Metrics, max_levels: int = 10_000) -> tuple[DataFrame, DataFrame]:
+    """(qid, node) sources -> levels (qid, level, node) and lengths (qid, i, j) of every key; j = i where the levels end.
+
+    All keys share every hop; a key whose level comes again, or is empty, leaves the frontier. Signatures stay distributed.
+    """
+    spark, base = sources.sparkSession, new_path(sources.sparkSession, "batch")
+    front, facts = stored(sources.select("qid", NODE).dropna().distinct(), "batch", f"{base}/level=0")
+    schema = f"qid {front.schema['qid'].dataType.simpleString()}, {NODE} {front.schema[NODE].dataType.simpleString()}, level int"
+    marks: DataFrame | None = None
+    ended: list[DataFrame] = []
+    i = 0
+    while facts["n"]:
+        own, _ = stored(front.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), *(c.alias(k) for k, c in signature().items())).withColumn("level", F.lit(i)), "marks")
+        if marks is not None:
+            hit = own.join(marks.withColumnRenamed("level", "first"), ["qid", "n", "h1", "h2"]).groupBy("qid").agg(F.max("level").alias("i"), F.max("first").alias("j"))
+            hit, found = stored(hit, "ended")
+            if found["n"]:
+                ended.append(hit)
+                front = front.join(hit, "qid", "left_anti")
+        marks = own if marks is None else marks.union(own)
+        if i >= max_levels:
+            raise BudgetExceeded(f"no repeat within {max_levels} levels")
+        i += 1
+        front, facts = stored(hop(front, dp, ("qid",)), "batch", f"{base}/level={i}")
+        metrics.add("semi_joins_dp")
+    metrics.put("levels", i)
+    table = spark.read.schema(schema).parquet(base)
+    repeated = reduce(DataFrame.union, ended) if ended else table.select("qid", F.col("level").alias("i"), F.col("level").alias("j")).limit(0)
+    whole = table.groupBy("qid").agg((F.max("level") + 1).alias("end"))
+    lengths = whole.join(repeated, "qid", "left").select("qid", F.coalesce("i", "end").alias("i"), F.coalesce("j", "end").alias("j"))
+    lengths, _ = stored(lengths, "lengths")
+    return table.join(lengths.select("qid", "i"), "qid").where("level < i").drop("i"), lengths
+
+
 def _window(dp: DataFrame, source, compare: str, metrics: Metrics) -> int | None:
     """How many levels back a repeat is looked for; None: all. One component's circuits bound the period, several ones' lcm does."""
     if compare in ("all", "none", "subset"):
