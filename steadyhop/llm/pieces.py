@@ -36,7 +36,7 @@ SPACE = "▁"
 #: A word with the spaces before it; spaces alone; a line end; a literal mark for spaces.
 WORDS = re.compile(f" *[^ \n{SPACE}]+| +|\n|{SPACE}")
 #: Words that a worker remembers, and the longest of them.
-REMEMBERED, LONGEST = 1 << 19, 64
+REMEMBERED, LONGEST = 1 << 20, 48
 
 
 @dataclass
@@ -192,51 +192,209 @@ def combine(gaps: list[list[float]], n: int) -> list[tuple[float, tuple[int, ...
     return out
 
 
+class Lattices:
+    """First and second paths of many words at once: arrays over words of one length."""
+
+    def __init__(self, v: Vocabulary):
+        self.v = v
+        ids = sorted(v.prefixes)
+        wanted = [_hash(np.frombuffer(p.encode("utf-32-le"), np.uint32)[None, :])[0] for p in ids]
+        self.keys, self.ids = np.zeros(1 << 20, np.uint64), np.full(1 << 20, -1, np.int32)
+        for h, p in zip(wanted, ids, strict=True):
+            at = int(h) >> 44
+            while self.keys[at]:
+                at = (at + 1) & ((1 << 20) - 1)
+            self.keys[at], self.ids[at] = h, v.prefixes[p]
+        self.score = np.full(len(v.texts), -np.inf)
+        for i, s in v.scores.items():
+            self.score[i] = s
+        self.low = v.scores[v.bytes_[0]]
+
+    def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Whether each hash is that of a prefix of a piece, and the piece it is, or -1."""
+        at = (h >> np.uint64(44)).astype(np.int64)
+        key = self.keys[at]
+        hit = key == h
+        ids = np.where(hit, self.ids[at], -1)
+        open_ = np.flatnonzero(~hit & (key != 0))
+        while len(open_):
+            at[open_] = (at[open_] + 1) & ((1 << 20) - 1)
+            key = self.keys[at[open_]]
+            found = key == h[open_]
+            hit[open_[found]] = True
+            ids[open_[found]] = self.ids[at[open_[found]]]
+            open_ = open_[~found & (key != 0)]
+        return hit, ids
+
+    def solve(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, list[list[int]]]:
+        """Scores, gaps and best ids of words of one length, marks for spaces in them."""
+        codes = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(len(words), -1)
+        rows, n = codes.shape
+        forward = np.full((rows, n + 1), -np.inf)
+        forward[:, 0] = 0
+        start, piece = np.zeros((rows, n + 1), np.int32), np.zeros((rows, n + 1), np.int64)
+        edges: list[tuple[int, int, np.ndarray, np.ndarray]] = []
+        for a in range(n):
+            alive, h = np.arange(rows), np.zeros(rows, np.uint64)
+            for z in range(a + 1, n + 1):
+                h = h * _STEP + codes[alive, z - 1] + np.uint64(1)
+                hit, ids = self.find(_mix(h))
+                own = ids >= 0
+                if z == a + 1 and not own.all():
+                    lone = alive[~own]  # characters that are no piece: their bytes
+                    c = codes[lone, a]
+                    size = 1 + (c >= 0x80) + (c >= 0x800) + (c >= 0x10000)
+                    size = np.where(c == ord(SPACE), 1, size)
+                    edges.append((a, z, lone, size * self.low))
+                    self._meet(forward, start, piece, a, z, lone, size * self.low, -1 - c.astype(np.int64))
+                if own.any():
+                    at = alive[own]
+                    s = self.score[ids[own]]
+                    edges.append((a, z, at, s))
+                    self._meet(forward, start, piece, a, z, at, s, ids[own])
+                alive, h = alive[hit], h[hit]
+                if not len(alive):
+                    break
+        on = np.zeros((rows, n + 1), bool)
+        at, every = np.full(rows, n), np.arange(rows)
+        path: list[np.ndarray] = []
+        while (at > 0).any():
+            on[every, at] |= at > 0
+            path.append(np.where(at > 0, piece[every, at], 1 << 40))
+            at = np.where(at > 0, start[every, at], 0)
+        backward, second = np.full((rows, n + 1), -np.inf), np.full(rows, -np.inf)
+        backward[:, n] = 0
+        for a, z, r, s in sorted(edges, key=lambda e: -e[1]):
+            whole = s + backward[r, z]
+            backward[r, a] = np.maximum(backward[r, a], whole)
+            off = ~(on[r, z] & (start[r, z] == a))
+            second[r[off]] = np.maximum(second[r[off]], (whole + forward[r, a])[off])
+        best = []
+        for row in np.stack(path[::-1], 1).tolist():
+            ids = [i for i in row if i < 1 << 40]
+            if min(ids) < 0:
+                ids = [x for i in ids for x in ((i,) if i >= 0 else (self.v.bytes_[b] for b in (" " if -1 - i == ord(SPACE) else chr(-1 - i)).encode("utf-8", "surrogatepass")))]
+            best.append(ids)
+        return forward[:, n], forward[:, n] - second, best
+
+    @staticmethod
+    def _meet(forward, start, piece, a, z, at, s, ids) -> None:
+        reached = forward[at, a] + s
+        better = reached > forward[at, z]
+        up = at[better]
+        forward[up, z], start[up, z], piece[up, z] = reached[better], a, ids[better]
+
+
+_STEP = np.uint64(0x9E3779B97F4A7C15)
+
+
+def _mix(h: np.ndarray) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    return (h ^ (h >> np.uint64(32))) | np.uint64(1)
+
+
+def _hash(codes: np.ndarray) -> np.ndarray:
+    h = np.zeros(len(codes), np.uint64)
+    for c in codes.T:
+        h = h * _STEP + c + np.uint64(1)
+    return _mix(h)
+
+
+def gather(pool: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The runs pool[start : start + size], one after the other."""
+    ends = np.cumsum(size)
+    if not len(ends):
+        return pool[:0]
+    return pool[np.arange(ends[-1]) + np.repeat(start - (ends - size), size)]
+
+
 class Encoder:
-    """Encodes texts, remembering words."""
+    """Encodes texts, remembering words: each has a number, under which arrays hold its score, gap and best ids."""
 
     def __init__(self, vocabulary: Vocabulary, n: int = N_BEST):
         self.v, self.n = vocabulary, n
+        self.lattices = Lattices(vocabulary)
+        self.byte_size = np.array([len(t) for t in vocabulary.texts])
+        self.byte_start = np.cumsum(self.byte_size) - self.byte_size
+        self.byte_pool = np.frombuffer(b"".join(vocabulary.texts), np.uint8)
+        self._forget()
+
+    def _forget(self) -> None:
         self.lists: dict[str, list[tuple[float, tuple[int, ...]]]] = {}
-        self.best: dict[str, bytes] = {}
-        self.facts: dict[str, tuple[float, float]] = {}
-
-    def meet(self, words: list[str]) -> None:
-        if len(self.best) > REMEMBERED:
-            self.lists.clear(), self.best.clear(), self.facts.clear()
-        literal = (sum(self.v.scores[i] for i in self.v.literal()), self.v.literal(), math.inf)
-        for w in set(words).difference(self.best):
-            score, ids, gap = literal if w == SPACE else self.v.first_and_gap(w.replace(" ", SPACE))
-            self.best[w] = array("i", ids).tobytes()
-            self.facts[w] = (score, gap)
+        self.number: dict[str, int] = {}
+        self.score, self.gap, self.start, self.size = (np.zeros(1 << 12, t) for t in (np.float64, np.float64, np.int64, np.int32))
+        self.pool, self.used = np.zeros(1 << 14, np.int32), 0
+
+    def meet(self, words: set[str]) -> None:
+        if len(self.number) > REMEMBERED:
+            self._forget()
+        by_size: dict[int, list[str]] = {}
+        for w in words.difference(self.number):
+            by_size.setdefault(len(w), []).append(w)
+        for size, group in by_size.items():
+            for at in range(0, len(group), 1 << 13):
+                self._learn(group[at : at + (1 << 13)], size)
+
+    def _learn(self, words: list[str], size: int) -> None:
+        if size > LONGEST:
+            found = [self.v.first_and_gap(w.replace(" ", SPACE)) for w in words]
+            score, ids, gap = np.array([f[0] for f in found]), [f[1] for f in found], np.array([f[2] for f in found])
+        elif SPACE in words:
+            words, own = [SPACE, *(w for w in words if w != SPACE)], self.v.literal()
+            score, gap, ids = self.lattices.solve([w.replace(" ", SPACE) for w in words])
+            score[0], gap[0], ids[0] = sum(self.v.scores[i] for i in own), math.inf, list(own)
+        else:
+            score, gap, ids = self.lattices.solve([w.replace(" ", SPACE) for w in words])
+        first, n = len(self.number), len(words)
+        sizes = np.fromiter(map(len, ids), np.int32, n)
+        flat = np.fromiter((x for i in ids for x in i), np.int32, int(sizes.sum()))
+        while first + n > len(self.score):
+            self.score, self.gap, self.start, self.size = (np.r_[x, np.zeros_like(x)] for x in (self.score, self.gap, self.start, self.size))
+        while self.used + len(flat) > len(self.pool):
+            self.pool = np.r_[self.pool, np.zeros_like(self.pool)]
+        self.score[first : first + n], self.gap[first : first + n], self.size[first : first + n] = score, gap, sizes
+        self.start[first : first + n] = self.used + np.cumsum(sizes) - sizes
+        self.pool[self.used : self.used + len(flat)] = flat
+        self.used += len(flat)
+        self.number.update(zip(words, range(first, first + n), strict=True))
 
     def _list(self, word: str) -> list[tuple[float, tuple[int, ...]]]:
         """The n best of one of the few words that can make up the n best of a text."""
         if word not in self.lists:
-            self.lists[word] = self.v.n_best(word.replace(" ", SPACE), self.n) if self.facts[word][1] < math.inf else [(self.facts[word][0], tuple(np.frombuffer(self.best[word], np.int32).tolist()))]
+            k = self.number[word]
+            own = (float(self.score[k]), tuple(self.pool[self.start[k] : self.start[k] + self.size[k]].tolist()))
+            rest = self.v.n_best(word.replace(" ", SPACE), self.n + 1) if self.gap[k] < math.inf else []
+            self.lists[word] = [own, *(x for x in rest if x[1] != own[1])][: self.n]
         return self.lists[word]
 
-    def encode(self, text: str | None) -> tuple[np.ndarray, list[tuple[float, list[tuple[int, tuple[int, ...]]]]]]:
-        """Best ids, and per segmentation its score and the words (position, ids) in which it differs from the best."""
-        words = split(text or "")
-        self.meet(words)
-        ids = np.frombuffer(b"".join(map(self.best.__getitem__, words)), np.int32)
-        facts = np.array(list(map(self.facts.__getitem__, words))).reshape(-1, 2)
-        total = math.fsum(facts[:, 0])
-        near = np.argsort(facts[:, 1], kind="stable")[: self.n - 1] if len(words) < 64 else _least(facts[:, 1], self.n - 1)
-        lists = [self._list(words[i]) for i in near]
-        plans = combine([[x[0][0] - s for s, _ in x] for x in lists], self.n) if words else []
-        found = [(total - cost, [(int(near[k]), lists[k][c][1]) for k, c in enumerate(chosen) if c]) for cost, chosen in plans]
-        for w in words:
-            if len(w) > LONGEST:
-                for d in (self.lists, self.best, self.facts):
-                    d.pop(w, None)
-        return ids, found
+    def encode_all(self, texts: list[str | None]) -> list[tuple[np.ndarray, list[tuple[float, list[tuple[int, tuple[int, ...]]]]]]]:
+        """For each text the best ids, and per segmentation its score and the words (position, ids) in which it differs from the best."""
+        cut = [split(t or "") for t in texts]
+        self.meet(set().union(*cut))
+        out = []
+        for words in cut:
+            k = np.fromiter(map(self.number.__getitem__, words), np.int64, len(words))
+            ids = gather(self.pool, self.start[k], self.size[k])
+            total, gaps, plans, lists = math.fsum(self.score[k]), self.gap[k], [], []
+            near = _least(gaps, self.n - 1) if self.n > 1 else np.zeros(0, np.int64)
+            if words:
+                lists = [self._list(words[i]) for i in near]
+                plans = combine([[x[0][0] - s for s, _ in x] for x in lists], self.n)
+            out.append((ids, [(total - cost, [(int(near[q]), lists[q][c][1]) for q, c in enumerate(chosen) if c]) for cost, chosen in plans]))
+        return out
+
+    def encode(self, text: str | None):
+        return self.encode_all([text])[0]
+
+    def decode(self, ids: np.ndarray) -> str:
+        return gather(self.byte_pool, self.byte_start[ids], self.byte_size[ids])[1:].tobytes().decode("utf-8", "surrogatepass")
 
 
 def _least(values: np.ndarray, n: int) -> np.ndarray:
     """Positions of the n least values, earlier ones first among equals."""
-    bound = np.partition(values, n)[n]
+    if len(values) <= n:
+        return np.argsort(values, kind="stable")
+    bound = np.partition(values, n - 1)[n - 1]
     at = np.flatnonzero(values <= bound)
     return at[np.argsort(values[at], kind="stable")][:n]
 
@@ -252,11 +410,11 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N_
         encoder = Encoder(vocabulary, n)
         change = pa.list_(pa.list_(pa.struct([("word", pa.int32()), ("ids", pa.list_(pa.int32()))])))
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                b = batch.slice(at, 256)
+            for at in range(0, batch.num_rows, 1024):
+                b = batch.slice(at, 1024)
                 texts = b.column(1).to_pylist()
-                found = [encoder.encode(t) for t in texts]
-                ok = [vocabulary.decode(ids.tolist()) == (t or "") for (ids, _), t in zip(found, texts, strict=True)]
+                found = encoder.encode_all(texts)
+                ok = [encoder.decode(ids) == (t or "") for (ids, _), t in zip(found, texts, strict=True)]
                 sizes = np.r_[0, np.cumsum([len(ids) for ids, _ in found])].astype(np.int32)
                 yield pa.RecordBatch.from_arrays(
                     [
@@ -279,9 +437,9 @@ def with_ids(docs: DataFrame, text: str = "text", model: str = MODEL) -> DataFra
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder(vocabulary, 1)
         for batch in batches:
-            for start in range(0, batch.num_rows, 256):
-                b = batch.slice(start, 256)
-                found = [encoder.encode(t) for t in b.column(at).to_pylist()]
+            for start in range(0, batch.num_rows, 1024):
+                b = batch.slice(start, 1024)
+                found = encoder.encode_all(b.column(at).to_pylist())
                 sizes = np.r_[0, np.cumsum([len(ids) for ids, _ in found])].astype(np.int32)
                 ids = pa.ListArray.from_arrays(pa.array(sizes), pa.array(np.concatenate([ids for ids, _ in found])))
                 yield pa.RecordBatch.from_arrays([*b.columns, ids, pa.array([f[0][0] if f else 0.0 for _, f in found])], [*b.schema.names, "piece_ids", "piece_score"])
