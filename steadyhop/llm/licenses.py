@@ -170,8 +170,13 @@ def fit(lines: list[str]) -> Model:
 
 def training_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", sample: int = SAMPLE) -> list[str]:
     """Lines of at most ``sample`` documents of at most 20,000 characters, by the least hashes of their ids."""
-    t = F.col(f"`{text}`")
-    rows = docs.where(F.length(t).between(1, 20_000)).select(F.xxhash64(F.col(f"`{key}`")).alias("h"), t.alias("t")).orderBy("h", F.xxhash64("t")).limit(sample).collect()
+    t, h = F.col(f"`{text}`"), F.xxhash64(F.col(f"`{key}`"))
+    usable = docs.where(F.length(t).between(1, 20_000))
+    n = usable.count()
+    # some ten times as many rows as are wanted have a hash under the bound, so a task keeps few texts however many tasks there are
+    bound = min(1.0, 10 * sample / max(1, n))
+    low = usable.where(F.shiftrightunsigned(h, 11) <= F.lit(int(bound * ((1 << 53) - 1))))
+    rows = low.select(h.alias("h"), t.alias("t")).orderBy("h", F.xxhash64("t")).limit(sample).collect()
     return [x for r in rows for x in r["t"].split("\n") if x.strip()]
 
 
