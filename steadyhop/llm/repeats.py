@@ -166,8 +166,9 @@ def _extended(length: int, reach: int):
     return run
 
 
-#: What a task says of a row: a repeat; the first of several; the first or last row of the task, followed by its like or not.
-REPEAT, LEADS, EDGE_LEADS, EDGE = 0, 1, 2, 3
+#: What a task says of a row: a repeat; the first of several; the first or last row of the task, followed by its like or not; a mark
+#: that the task ended with such a key, its row being known otherwise.
+REPEAT, LEADS, EDGE_LEADS, EDGE, MARK = 0, 1, 2, 3, 4
 
 
 def _ranked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -200,7 +201,7 @@ def _ranked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         again = before is not None and before == last.column(0)[0].as_py()
         yield made(last, np.array([REPEAT if again else EDGE]), np.array([True]))
         if again:  # tells the tasks after it that the key was here
-            yield made(last, np.array([EDGE]), np.array([True]))
+            yield made(last, np.array([MARK]), np.array([True]))
 
 
 def _unlike(rows: pa.RecordBatch) -> np.ndarray:
@@ -244,7 +245,7 @@ def passages(docs: DataFrame, key: str = "doc_id", text: str = "text", length: i
     place = F.struct(F.col("id").isNotNull().alias("n"), "id", "node", "pos")
     edges = ranked.where(F.col("kind") >= EDGE_LEADS).withColumn("place", place)
     first = edges.groupBy(F.col("h").alias("k")).agg(F.min("place").alias("first"), F.countDistinct("place").alias("edges"))
-    settled = edges.join(first, F.col("h") == F.col("k")).withColumn(
+    settled = edges.where(F.col("kind") != MARK).join(first, F.col("h") == F.col("k")).withColumn(
         "kind", F.when(F.col("place") > F.col("first"), F.lit(REPEAT)).when((F.col("kind") == EDGE_LEADS) | (F.col("edges") > 1), F.lit(LEADS)).otherwise(F.lit(EDGE)))
     decided = ranked.where(F.col("kind") < EDGE_LEADS).select("node", "pos", "kind").union(settled.where(F.col("kind") < EDGE_LEADS).select("node", "pos", "kind"))
     by_text = decided.groupBy("node").agg(*(F.collect_list(F.when(F.col("kind") == k, F.col("pos"))).alias(n) for k, n in ((REPEAT, "again"), (LEADS, "leads"))))
