@@ -165,6 +165,13 @@ class Packed:
                 pending[nxt] = pending.get(nxt, np.zeros_like(new)) | new
         return transient | states[0], i, j, cyclic, hops
 
+    def auto(self, s: int, rounds: int = ROUNDS) -> np.ndarray:
+        """Answers by levels, or by residues once the rounds are used up."""
+        try:
+            return self.aligned(s, rounds)[0]
+        except BudgetExceeded:
+            return self.residue(s)
+
     def residue(self, s: int, part: str = "all") -> np.ndarray:
         """Answers without counting to a repeat: walks of which one side avoids all cycles are shorter than the number of nodes, and
         where both pass cycles, lengths need only agree modulo the gcd of the two components' periods."""
@@ -248,12 +255,7 @@ def solve_packed(g: Triple, sources: DataFrame, method: str = "aligned", rounds:
                 s = p.number(name)
                 if s is None:
                     continue
-                try:
-                    found = p.residue(s, part) if method == "residue" else p.aligned(s, rounds)[0]
-                except BudgetExceeded:
-                    if method != "auto":
-                        raise
-                    found = p.residue(s)
+                found = p.residue(s, part) if method == "residue" else p.auto(s, rounds) if method == "auto" else p.aligned(s, rounds)[0]
                 names = p.names[found].tolist()
                 qids += [q] * len(names)
                 nodes += names
