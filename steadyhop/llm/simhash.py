@@ -16,6 +16,7 @@ other columns are neither read nor returned by ``near_duplicates``.
 
 from __future__ import annotations
 
+from collections import deque
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -105,9 +106,9 @@ def _forest(fps: np.ndarray, bits: int) -> tuple[list[np.ndarray], list[np.ndarr
     """Links of a spanning forest of the pairs that differ in at most ``bits`` places: each found member is compared with those not yet reached."""
     left, right, rest = [], [], fps
     while len(rest):
-        queue, rest = [rest[0]], rest[1:]
+        queue, rest = deque([rest[0]]), rest[1:]
         while queue and len(rest):
-            at = queue.pop()
+            at = queue.popleft()
             near = np.bitwise_count(rest ^ at) <= bits
             if near.any():
                 met = rest[near]
@@ -168,7 +169,8 @@ def links(prints: DataFrame, bits: int = BITS, whole: int = 2) -> DataFrame:
     Buckets of up to ``whole`` members give all their links, larger ones a spanning forest.
     """
     indexed = prints.select("fp").mapInArrow(variants(plan(prints.count(), bits)), "key long, fp long")
-    dealt = indexed.repartition("key").sortWithinPartitions("key")
+    # sorted by fingerprint too, so that different buckets of one group choose the same links
+    dealt = indexed.repartition("key").sortWithinPartitions("key", "fp")
     return dealt.mapInArrow(_links(bits, whole), "a long, b long").distinct()
 
 
@@ -186,7 +188,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wi
 #: Near-duplicate texts: share of common five-word shingles, seeds of the word-set fingerprints that find candidates, their bits.
 WIDTH, SIMILARITY, VIEWS, VIEW_BITS = 5, 0.8, (42, 7, 99), 5
 #: Buckets of up to so many texts give all their candidate pairs.
-SMALL = 32
+SMALL = 8
 
 
 def _word_sets(seeds: tuple[int, ...]):
@@ -216,49 +218,51 @@ def shingles(text: Column, width: int = WIDTH) -> Column:
         F.transform(F.sequence(F.lit(0), F.size(w) - width), lambda i: F.xxhash64(F.slice(w, i + 1, width))))))
 
 
-def groups_of_similar(texts: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
-    """Distinct (node, text) -> (node, root) of texts that have a similar one.
-
-    Candidates differ in at most ``VIEW_BITS`` bits of a word-set fingerprint; each is kept if the exact Jaccard similarity of
-    the five-word shingles is at least ``similarity``.
-    """
-    views = stored(texts.select("node", "text").mapInArrow(_word_sets(VIEWS), "node long, view int, fp long"), "views")
+def candidates(texts: DataFrame) -> DataFrame:
+    """(node, text), repeats allowed -> (a, b), a < b: texts that differ in at most ``VIEW_BITS`` bits of a word-set fingerprint, directly or by links."""
+    views = stored(texts.mapInArrow(_word_sets(VIEWS), "node long, view int, fp long"), "views")
     found = None
     for v in range(len(VIEWS)):
-        own = views.where(F.col("view") == v)
+        own = views.where(F.col("view") == v).select("node", "fp").distinct()
         first = own.groupBy("fp").agg(F.min("node").alias("least"))
         same = own.join(first, "fp").where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b"))
         near = links(first.select("fp"), VIEW_BITS, SMALL)
         left, right = first.select(F.col("fp").alias("a"), F.col("least").alias("x")), first.select(F.col("fp").alias("b"), F.col("least").alias("y"))
         near = near.join(left, "a").join(right, "b").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
         found = same.union(near) if found is None else found.union(same).union(near)
-    pairs = stored(found.distinct(), "candidates")
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    sets = stored(texts.join(ends, "node", "left_semi").select("node", shingles(F.col("text")).alias("s")), "shingles")
-    both = pairs.join(sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("s").alias("sb")), "b")
-    common = let(F.size(F.array_intersect("sa", "sb")), lambda c: c / (F.size("sa") + F.size("sb") - c))
-    return components(both.where(common >= similarity).select("a", "b"))
+    return stored(found.distinct(), "candidates")
 
 
 def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = SIMILARITY) -> DataFrame:
     """``docs`` with one row of each group of equal or similar texts: the one with the least key, nulls last. All columns stay.
 
-    Null and empty texts are alike. Of rows with the same key and text one stays.
+    Candidates are kept if the exact Jaccard similarity of the five-word shingles is at least ``similarity``. Null and empty texts
+    are alike. Of rows with the same key and text one stays. Texts are dealt out twice: those that have a candidate, by text and
+    key, and all of them for the last join.
     """
     k, body = F.col(f"`{key}`"), F.coalesce(F.col(f"`{text}`"), F.lit(""))
     node = F.xxhash64(body)
     rank = F.struct(k.isNull().alias("n"), k.cast("long").alias("k"), node.alias("h"))
-    copies = stored(docs.select(k, F.col(f"`{text}`")).groupBy(node.alias("node")).agg(F.min(rank).alias("least"), F.count("*").alias("rows")), "texts")
-    distinct = docs.select(k.alias("k"), body.alias("text"), node.alias("node"), rank.alias("rank")).join(copies.withColumnRenamed("node", "n2"), (F.col("node") == F.col("n2")) & F.col("rank").eqNullSafe(F.col("least")), "left_semi").select("node", "text")
-    roots = groups_of_similar(distinct, similarity)
+    rows = stored(docs.groupBy(node.alias("node"), rank.alias("rank")).agg(F.count("*").alias("rows")), "rows")
+    copies = stored(rows.groupBy("node").agg(F.min("rank").alias("least"), F.sum("rows").alias("rows")), "texts")
+    pairs = candidates(docs.select(node.alias("node"), body.alias("text")))
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(copies, "node").select(F.col("node").alias("n2"), F.coalesce("least.k", F.lit(0)).alias("k2"), "least")
+    one = docs.select(node.alias("node"), F.coalesce(k.cast("long"), F.lit(0)).alias("k"), rank.alias("rank"), body.alias("text"))
+    sets = one.join(ends, (F.col("node") == F.col("n2")) & (F.col("k") == F.col("k2"))).where(F.col("rank").eqNullSafe(F.col("least"))).select("node", shingles(F.col("text")).alias("s"))
+    sets = stored(sets.dropDuplicates(["node"]), "shingles")
+    both = pairs.join(sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("s").alias("sb")), "b")
+    common = let(F.size(F.array_intersect("sa", "sb")), lambda c: c / (F.size("sa") + F.size("sb") - c))
+    roots = components(both.where(common >= similarity).select("a", "b"))
     rooted = copies.join(roots, "node", "left").where("root is not null or rows > 1").withColumn("root", F.coalesce("root", "node"))
     winners = rooted.groupBy("root").agg(F.min("least").alias("winner"))
     dealt = rooted.join(winners, "root").select(F.col("node").alias("__node"), F.col("winner").alias("__winner"))
     marked = docs.withColumn("__at", node).withColumn("__rank", rank).join(dealt, F.col("__at") == F.col("__node"), "left")
     stay = marked.where(F.col("__winner").isNull() | F.col("__winner").eqNullSafe(F.col("__rank")))
-    single = stay.where("__winner is null").drop("__at", "__rank", "__node", "__winner")
-    chosen = stay.where("__winner is not null").dropDuplicates(["__at", "__rank"]).drop("__at", "__rank", "__node", "__winner")
-    return single.unionByName(chosen)
+    extra = ("__at", "__rank", "__node", "__winner")
+    if rows.where("rows > 1").isEmpty():
+        return stay.drop(*extra)
+    # some rows are alike in key and text; only rows of groups can be, so the others need not be dealt out again
+    return stay.where("__winner is null").drop(*extra).unionByName(stay.where("__winner is not null").dropDuplicates(["__at", "__rank"]).drop(*extra))
 
 
 def report(docs: DataFrame) -> DataFrame:
