@@ -11,11 +11,17 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from steadyhop.operators.periods import gcd
 
 
+# types, not texts: these are read when the module is imported, before there is a session
+PAIR = T.StructType([T.StructField("alpha", T.StringType()), T.StructField("beta", T.StringType())])
+FACTOR = T.StructType([T.StructField("idx", T.IntegerType()), T.StructField("dist", T.IntegerType()), T.StructField("shift", T.IntegerType()), T.StructField("periodic", T.BooleanType())])
+
+
 def at(alpha: Column, beta: Column, n: Column) -> Column:
     """The function's value at n, 0 or 1."""
     a, b = F.length(alpha), F.length(beta)
@@ -68,17 +74,17 @@ def canonical_pair(alpha: str, beta: str) -> tuple[str, str]:
     return alpha, beta
 
 
-@pandas_udf("struct<alpha:string,beta:string>")
+@pandas_udf(PAIR)
 def canonical(alpha: pd.Series, beta: pd.Series) -> pd.DataFrame:
     return pd.DataFrame([canonical_pair(a, b) for a, b in zip(alpha, beta, strict=True)], columns=["alpha", "beta"])
 
 
-@pandas_udf("long")
+@pandas_udf(T.LongType())
 def gcd_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([math.gcd(int(x), int(y)) for x, y in zip(a, b, strict=True)])
 
 
-@udtf(returnType="idx int, dist int, shift int, periodic boolean")
+@udtf(returnType=FACTOR)
 class Factors:
     """SQL table function: the factors of a lasso, one for each 1."""
 

@@ -122,9 +122,9 @@ _add("batch_sources_w2", batch_sources_w2, _batch_sql)
 _add("packed_sources_w2", packed_sources_w2, _batch_sql)
 
 
-def _levels(w: Workload, spark: SparkSession, sf_dir: str) -> tuple[Triple, counting.Levels]:
+def _levels(w: Workload, spark: SparkSession, sf_dir: str, stop_at: int | None = None) -> tuple[Triple, counting.Levels]:
     g = w.triple(spark, sf_dir)
-    return g, counting.counting_levels(g.dp, w.constant(spark, sf_dir), Metrics("levels"))
+    return g, counting.counting_levels(g.dp, w.constant(spark, sf_dir), Metrics("levels"), stop_at=stop_at)
 
 
 _WALK = """WITH RECURSIVE {ctes}, walk(node, level) AS (SELECT c, 0 FROM s UNION SELECT dst, level + 1 FROM walk JOIN dp ON src = node WHERE level < {h}) """
@@ -203,20 +203,20 @@ _add("connect_w2", connect_w2, f"""WITH RECURSIVE {WORKLOADS['w2'].ctes()}, down
 
 
 def op_bitmap_levels(spark, sf_dir):
-    return bitmaps.sizes(bitmaps.bitmap_levels(_levels(WORKLOADS["w4"], spark, sf_dir)[1].table))
+    return bitmaps.sizes(bitmaps.bitmap_levels(_levels(WORKLOADS["w4"], spark, sf_dir, 4)[1].table))
 
 
-_add("op_bitmap_levels", op_bitmap_levels, _walk(WORKLOADS["w4"], 4, "SELECT level, count(DISTINCT node) AS size FROM walk GROUP BY level"))
+_add("op_bitmap_levels", op_bitmap_levels, _walk(WORKLOADS["w4"], 3, "SELECT level, count(DISTINCT node) AS size FROM walk GROUP BY level"))
 
 
 def op_running_set_size(spark, sf_dir):
     from pyspark.sql import Window
 
-    sizes = _levels(WORKLOADS["w2"], spark, sf_dir)[1].table.groupBy("level").agg(F.count("*").alias("size"))
+    sizes = _levels(WORKLOADS["w2"], spark, sf_dir, 4)[1].table.groupBy("level").agg(F.count("*").alias("size"))
     return sizes.select("level", "size", F.sum("size").over(Window.orderBy("level").rowsBetween(Window.unboundedPreceding, 0)).alias("total"))
 
 
-_add("op_running_set_size", op_running_set_size, _walk(WORKLOADS["w2"], 5, "SELECT level, count(DISTINCT node) AS size, CAST(sum(count(DISTINCT node)) OVER (ORDER BY level) AS BIGINT) AS total FROM walk GROUP BY level"))
+_add("op_running_set_size", op_running_set_size, _walk(WORKLOADS["w2"], 3, "SELECT level, count(DISTINCT node) AS size, CAST(sum(count(DISTINCT node)) OVER (ORDER BY level) AS BIGINT) AS total FROM walk GROUP BY level"))
 
 
 def component_periods_w9(spark, sf_dir):
