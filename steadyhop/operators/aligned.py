@@ -26,10 +26,11 @@ def fold(exits: DataFrame, ip: DataFrame, i: int, j: int, metrics: Metrics, chai
     level = lambda k: classed.where(F.col("level") == k).select("class", NODE)
     front = level(i - 1) if i else classed.limit(0).select("class", NODE)
     for n, k in enumerate(range(i - 2, -1, -1), 1):
-        front = hop(front, ip, ("class",)).union(level(k))
+        front = metrics.watch(hop_pairs(front, ip, ("class",))).distinct().union(level(k))
         metrics.add("semi_joins_ip")
         if n % chain == 0 or k == 0:
             front, facts = stored(front, "fold")
+            metrics.settle()
             metrics.add("lookups", facts["n"])
             metrics.step("up", i - 1 - k, facts["n"])
     return front.distinct()
@@ -42,9 +43,10 @@ def close_stride(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics)
     while facts["n"]:
         moved = delta
         for _ in range(period):
-            moved = hop(moved, ip)
+            moved = metrics.watch(hop_pairs(moved, ip)).distinct()
             metrics.add("semi_joins_ip")
         delta, facts = stored(moved.join(union_all(parts), NODE, "left_anti"), "steady")
+        metrics.settle()
         metrics.step("close", len(parts), facts["n"])
         parts.append(delta)
     return union_all(parts)
@@ -58,10 +60,11 @@ def close_tagged(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics)
     while facts["n"]:
         k += 1
         seen = spark.read.schema(schema).parquet(*(f"{path}/round={x}" for x in range(k)))
-        moved = hop_pairs(delta, ip, ("tag",)).select(NODE, ((F.col("tag") + 1) % period).alias("tag")).distinct()
+        moved = metrics.watch(hop_pairs(delta, ip, ("tag",))).select(NODE, ((F.col("tag") + 1) % period).alias("tag")).distinct()
         metrics.add("semi_joins_ip")
         metrics.add("lookups", facts["n"])
         delta, facts = stored(moved.join(seen, [NODE, "tag"], "left_anti"), "states", f"{path}/round={k}")
+        metrics.settle()
         metrics.step("close", k, facts["n"])
     return spark.read.schema(schema).parquet(*(f"{path}/round={x}" for x in range(k + 1))).where("tag = 0").select(NODE)
 
@@ -73,7 +76,8 @@ def close_memo(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics) ->
     seen, t = {(facts["n"], facts["h1"], facts["h2"]): 0}, 0
     while True:
         t += 1
-        front, facts = stored(hop(front, ip), "steps", f"{path}/step={t}", **signature())
+        front, facts = stored(metrics.watch(hop_pairs(front, ip)).distinct(), "steps", f"{path}/step={t}", **signature())
+        metrics.settle()
         metrics.add("semi_joins_ip")
         metrics.add("stored_elements", facts["n"])
         metrics.step("close", t, facts["n"])

@@ -54,12 +54,11 @@ def counting_levels(dp: DataFrame, source, metrics: Metrics, compare: str = "all
         if max_levels is not None and i >= max_levels:
             raise BudgetExceeded(f"no repeat within {max_levels} levels")
         i += 1
-        matched = hop_pairs(front, dp)
-        front, facts = stored(matched.distinct(), "level", f"{base}/level={i}", **signature())
-        n = facts["n"]
+        front, facts = stored(metrics.watch(hop_pairs(front, dp)).distinct(), "level", f"{base}/level={i}", **signature())
+        n, tuples = facts["n"], metrics.settle()
         metrics.add("semi_joins_dp")
         metrics.add("lookups", sizes[-1])
-        metrics.step("down", i, n)
+        metrics.step("down", i, n, tuples)
         if not n:
             break
         if compare != "none" and stop_at is None:

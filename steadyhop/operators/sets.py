@@ -5,7 +5,8 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from py4j.protocol import Py4JJavaError
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 NODE = "node"
@@ -34,6 +35,7 @@ class Metrics:
     method: str
     values: dict[str, int] = field(default_factory=dict)
     trace: list[tuple[str, int, int, int]] = field(default_factory=list)
+    pending: list[Observation] = field(default_factory=list)
 
     def add(self, name: str, n: int = 1) -> None:
         self.values[name] = self.values.get(name, 0) + int(n)
@@ -44,6 +46,24 @@ class Metrics:
     def step(self, phase: str, round_: int, size: int, tuples: int = 0) -> None:
         self.trace.append((phase, round_, int(size), int(tuples)))
 
+    def watch(self, matched: DataFrame) -> DataFrame:
+        """Counts the rows of ``matched``, the tuples that a hop retrieves, in the job that computes them anyway."""
+        seen = Observation()
+        self.pending.append(seen)
+        return matched.observe(seen, F.count(F.lit(1)).alias("n"))
+
+    def settle(self) -> int:
+        """Adds up what was watched, once the job has run."""
+        n = 0
+        for x in self.pending:
+            try:
+                n += x.get["n"]
+            except Py4JJavaError:  # the optimizer dropped this part of the plan because nothing comes into it
+                pass
+        self.pending.clear()
+        self.add("tuples", n)
+        return n
+
     def to_df(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame([(self.method, k, v) for k, v in sorted(self.values.items())], "method string, metric string, value long")
 

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from steadyhop.functions import lasso
-from steadyhop.operators import aligned, appearance, baselines, bitmaps, counting, packed, relational, residue
+from steadyhop.operators import aligned, appearance, baselines, bitmaps, counting, measures, packed, relational, residue
 from steadyhop.operators.sets import NODE, Metrics, Result, Triple
 from steadyhop.plans.choose import solve
 from steadyhop.plans.rules import linear_recursive
@@ -248,6 +248,28 @@ _add("cost_w5", _costs(WORKLOADS["w5"], {"aligned": aligned.solve_aligned, "by_f
 _add("cost_w1", _costs(WORKLOADS["w1"], {"aligned": aligned.solve_aligned, "classic": aligned.solve_classic, "magic": baselines.solve_magic, "per_level": aligned.solve_per_level}))
 
 
+def accuracy_counterexample(spark, sf_dir):
+    """(method, false_answers, missed) on the counterexample: the method is exact, the early stop and the bounded walk are not."""
+    g = fixture(spark, "counterexample_repaired")
+    truth = baselines.solve_seminaive(g, "a").answers
+    runs = {"aligned": aligned.solve_aligned(g, "a"), "early_stop": aligned.solve_early_stop(g, "a"), "per_level": aligned.solve_per_level(g, "a", 5)}
+    return spark.createDataFrame([(k, *measures.accuracy(r.answers, truth)) for k, r in runs.items()], "method string, false_answers long, missed long")
+
+
+_add("accuracy_counterexample", accuracy_counterexample, "SELECT * FROM (VALUES ('aligned', 0::BIGINT, 0::BIGINT), ('early_stop', 0, 1), ('per_level', 0, 1)) AS t(method, false_answers, missed)")
+
+
+def search_space_w2(spark, sf_dir):
+    w = WORKLOADS["w2"]
+    return measures.search_space(w.triple(spark, sf_dir), w.constant(spark, sf_dir))
+
+
+_add("search_space_w2", search_space_w2, f"""WITH RECURSIVE {WORKLOADS['w2'].ctes()}, down(n) AS (SELECT c FROM s UNION SELECT dst FROM dp JOIN down ON src = n),
+ up(n) AS (SELECT dst FROM ep WHERE src IN (SELECT n FROM down) UNION SELECT ip.dst FROM ip JOIN up ON ip.src = n)
+ SELECT 'dp' AS part, count(*) AS whole, count(*) FILTER (src IN (SELECT n FROM down)) AS reached FROM dp UNION ALL SELECT 'ep', count(*), count(*) FILTER (src IN (SELECT n FROM down)) FROM ep
+ UNION ALL SELECT 'ip', count(*), count(*) FILTER (src IN (SELECT n FROM up)) FROM ip""")
+
+
 def rounds_by_density(spark, sf_dir):
     """(threshold, edges, levels, transient, cyclic) of the density sweep: more edges, fewer rounds."""
     rows = []

@@ -155,3 +155,27 @@ def test_metrics_tables(spark, counter):
     r = aligned.solve_aligned(counter, "a")
     assert {x["metric"]: x["value"] for x in r.metrics.to_df(spark).collect()}["cyclic"] == 1
     assert {x["phase"] for x in r.metrics.trace_df(spark).collect()} == {"down", "up", "close"}
+
+
+def test_tuples_and_bounds(spark, counter):
+    from steadyhop.operators import measures
+
+    r = aligned.solve_aligned(counter, "a", phase2="stride")
+    assert r.metrics.values["tuples"] > 0 and all(measures.within_bounds(r.metrics, 5, 8).values())
+    dp = [tuple(x) for x in counter.dp.collect()]
+    down = [t for p, _, _, t in r.metrics.trace if p == "down"][1:]
+    sets = brute.levels(dp, "a", 5)
+    assert down == [sum(a in s for a, _ in dp) for s in sets[:5]]
+
+
+def test_period_of_a_node_against_its_components(spark):
+    """A walk through one component only: the node's period divides the component's; several walks may shorten it."""
+    from steadyhop.functions.lasso import canonical_pair
+
+    for edges, node, period in (([(0, 1), (1, 2), (2, 3), (3, 1)], 2, 3), ([(0, 1), (1, 2), (2, 1), (0, 3), (3, 1)], 2, 1), ([(0, 1), (1, 2), (2, 1), (2, 3), (3, 4), (4, 5), (5, 3)], 3, 1)):
+        g = spark.createDataFrame(edges, "src long, dst long")
+        lv = counting.counting_levels(g, 0, Metrics("t"))
+        own = {r[NODE]: (r["alpha"], r["beta"]) for r in appearance.appearance_functions(lv).collect()}
+        assert len(canonical_pair(*own[node])[1]) == period
+        periodic = {r[NODE] for r in appearance.is_periodic(lv).where("periodic").collect()}
+        assert periodic == {v for v in own if "1" in canonical_pair(*own[v])[1]}
