@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from steadyhop.durable import new_path, shared_dir  # noqa: F401
+
 #: A run of characters that are neither space nor one of U+0009..U+000D.
 SPACES = "[\\x20\\x09-\\x0D]+"
 SPACE_CHARS = " \t\n\x0b\x0c\r"
@@ -18,27 +18,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir`` of the session.
-
-    Only a local session (a test) that names none gets a temporary folder of this machine.
-    """
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        there = spark.sparkContext._jsc.sc().getCheckpointDir()
-        found = there.get() if there.isDefined() else None
-    if not found:
-        if not spark.sparkContext.master.startswith("local["):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        spark.sparkContext.setCheckpointDir(f"file://{tempfile.mkdtemp(prefix='steadyhop-')}")
-        found = spark.sparkContext._jsc.sc().getCheckpointDir().get()
-    return found.rstrip("/")
-
-
-def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/steadyhop/{name}-{uuid.uuid4().hex}"
-
-
 def stored(df: DataFrame, name: str, **options: str) -> DataFrame:
     """``df`` written to the shared folder and read again: cuts the lineage, outlives executors."""
     path = new_path(df.sparkSession, name)
