@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from steadyhop.durable import new_path, stored
 
 from .counting import Levels, counting_levels, counting_levels_many, exit_sets
-from .sets import NODE, BudgetExceeded, CyclicInput, Metrics, Result, Triple, hop, hop_pairs, signature, union_all
+from .sets import NODE, BudgetExceeded, CyclicInput, Metrics, Result, Triple, buckets_met, frame, hop, hop_pairs, met, signature, union_all
 
 PERIODIC, TRANSIENT = 1, 0
 #: Hops that one job chains where no decision lies between them.
@@ -26,7 +26,7 @@ def fold(exits: DataFrame, ip: DataFrame, i: int, j: int, metrics: Metrics, chai
     level = lambda k: classed.where(F.col("level") == k).select("class", NODE)
     front = level(i - 1) if i else classed.limit(0).select("class", NODE)
     for n, k in enumerate(range(i - 2, -1, -1), 1):
-        front = metrics.watch(hop_pairs(front, ip, ("class",))).distinct().union(level(k))
+        front = metrics.watch(hop_pairs(front, frame(ip), ("class",))).distinct().union(level(k))
         metrics.add("semi_joins_ip")
         if n % chain == 0 or k == 0:
             front, facts = stored(front, "fold")
@@ -43,7 +43,7 @@ def close_stride(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics)
     while facts["n"]:
         moved = delta
         for _ in range(period):
-            moved = metrics.watch(hop_pairs(moved, ip)).distinct()
+            moved = metrics.watch(hop_pairs(moved, frame(ip))).distinct()
             metrics.add("semi_joins_ip")
         delta, facts = stored(moved.join(union_all(parts), NODE, "left_anti"), "steady")
         metrics.settle()
@@ -55,15 +55,15 @@ def close_stride(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics)
 def close_tagged(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics) -> DataFrame:
     """The same set by states (node, hops modulo period): every state is expanded once, so no edge is read more than ``period`` times."""
     spark, path = base.sparkSession, new_path(base.sparkSession, "states")
-    delta, facts = stored(base.select(NODE, F.lit(0).alias("tag")), "states", f"{path}/round=0")
+    delta, facts = stored(base.select(NODE, F.lit(0).alias("tag")), "states", f"{path}/round=0", **buckets_met(ip))
     schema, k = delta.schema, 0
     while facts["n"]:
         k += 1
         seen = spark.read.schema(schema).parquet(*(f"{path}/round={x}" for x in range(k)))
-        moved = metrics.watch(hop_pairs(delta, ip, ("tag",))).select(NODE, ((F.col("tag") + 1) % period).alias("tag")).distinct()
+        moved = metrics.watch(hop_pairs(delta, met(ip, facts), ("tag",))).select(NODE, ((F.col("tag") + 1) % period).alias("tag")).distinct()
         metrics.add("semi_joins_ip")
         metrics.add("lookups", facts["n"])
-        delta, facts = stored(moved.join(seen, [NODE, "tag"], "left_anti"), "states", f"{path}/round={k}")
+        delta, facts = stored(moved.join(seen, [NODE, "tag"], "left_anti"), "states", f"{path}/round={k}", **buckets_met(ip))
         metrics.settle()
         metrics.step("close", k, facts["n"])
     return spark.read.schema(schema).parquet(*(f"{path}/round={x}" for x in range(k + 1))).where("tag = 0").select(NODE)
@@ -72,11 +72,11 @@ def close_tagged(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics)
 def close_memo(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics) -> DataFrame:
     """The same set read off stored steps: step a comes again as step b, so step t < b counts if some t + m(b - a) is a multiple of the period."""
     spark, path = base.sparkSession, new_path(base.sparkSession, "steps")
-    front, facts = stored(base, "steps", f"{path}/step=0", **signature())
+    front, facts = stored(base, "steps", f"{path}/step=0", **signature(), **buckets_met(ip))
     seen, t = {(facts["n"], facts["h1"], facts["h2"]): 0}, 0
     while True:
         t += 1
-        front, facts = stored(metrics.watch(hop_pairs(front, ip)).distinct(), "steps", f"{path}/step={t}", **signature())
+        front, facts = stored(metrics.watch(hop_pairs(front, met(ip, facts))).distinct(), "steps", f"{path}/step={t}", **signature(), **buckets_met(ip))
         metrics.settle()
         metrics.add("semi_joins_ip")
         metrics.add("stored_elements", facts["n"])

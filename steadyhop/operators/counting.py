@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from steadyhop.durable import new_path, stored
 
 from .periods import circuit_gcd, component_periods
-from .sets import NODE, BudgetExceeded, Metrics, Triple, hop, hop_pairs, same_set, seed, signature
+from .sets import NODE, BudgetExceeded, Metrics, Triple, buckets_met, frame, hop, hop_pairs, met, same_set, seed, signature
 
 #: Windows of earlier levels that a level may be compared with.
 COMPARE = ("all", "gcd", "nodes", "lcm", "subset", "none")
@@ -44,8 +44,8 @@ def counting_levels(dp: DataFrame, source, metrics: Metrics, compare: str = "all
         raise ValueError(f"compare must be one of {COMPARE}")
     spark, base = dp.sparkSession, new_path(dp.sparkSession, "levels")
     schema = f"{NODE} {dp.schema['src'].dataType.simpleString()}"
-    window = _window(dp, source, compare, metrics)
-    front, facts = stored(seed(dp, source), "level", f"{base}/level=0", **signature())
+    window = _window(frame(dp), source, compare, metrics)
+    front, facts = stored(seed(dp, source), "level", f"{base}/level=0", **signature(), **buckets_met(dp))
     seen: dict[tuple, list[int]] = {(facts["n"], facts["h1"], facts["h2"]): [0]}
     sizes, i, cyclic, j, lag = [1], 0, False, 0, None
     known = front
@@ -54,7 +54,7 @@ def counting_levels(dp: DataFrame, source, metrics: Metrics, compare: str = "all
         if max_levels is not None and i >= max_levels:
             raise BudgetExceeded(f"no repeat within {max_levels} levels")
         i += 1
-        front, facts = stored(metrics.watch(hop_pairs(front, dp)).distinct(), "level", f"{base}/level={i}", **signature())
+        front, facts = stored(metrics.watch(hop_pairs(front, met(dp, facts))).distinct(), "level", f"{base}/level={i}", **signature(), **buckets_met(dp))
         n, tuples = facts["n"], metrics.settle()
         metrics.add("semi_joins_dp")
         metrics.add("lookups", sizes[-1])
@@ -171,11 +171,11 @@ def reach(start: DataFrame, edges: DataFrame, keys: tuple[str, ...] = ()) -> Dat
     """All nodes that can be reached, start included: each round hops from what the last one brought."""
     spark, base = edges.sparkSession, new_path(edges.sparkSession, "reach")
     schema = start.select(*keys, NODE).schema
-    delta, facts = stored(start.select(*keys, NODE).distinct(), "reach", f"{base}/round=0")
+    delta, facts = stored(start.select(*keys, NODE).distinct(), "reach", f"{base}/round=0", **buckets_met(edges))
     k = 0
     while facts["n"]:
         k += 1
         seen = spark.read.schema(schema).parquet(*(f"{base}/round={x}" for x in range(k)))
-        new = hop_pairs(delta, edges, keys).distinct().join(seen, [*keys, NODE], "left_anti")
-        delta, facts = stored(new, "reach", f"{base}/round={k}")
+        new = hop_pairs(delta, met(edges, facts), keys).distinct().join(seen, [*keys, NODE], "left_anti")
+        delta, facts = stored(new, "reach", f"{base}/round={k}", **buckets_met(edges))
     return spark.read.schema(schema).parquet(*(f"{base}/round={x}" for x in range(k + 1)))

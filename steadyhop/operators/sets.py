@@ -16,9 +16,14 @@ NODE = "node"
 class Triple:
     """The three relations of a query: walked from the constant, crossed once, walked back as many steps. Columns src, dst."""
 
-    dp: DataFrame
+    dp: DataFrame | StoredEdges
     ep: DataFrame
-    ip: DataFrame
+    ip: DataFrame | StoredEdges
+
+    def stored(self, buckets: int = 62) -> Triple:
+        """The walked relations in prunable form; worth it where they are far larger than the sets."""
+        down = StoredEdges.write(self.dp, buckets)
+        return Triple(down, self.ep, down if self.ip is self.dp else StoredEdges.write(self.ip, buckets))
 
     def clean(self) -> Triple:
         """Relations are sets of pairs: no nulls, no repeats, node types agree."""
@@ -78,6 +83,54 @@ class Result:
     extra: dict = field(default_factory=dict)
 
 
+class StoredEdges:
+    """Edges in partitions by a hash of ``src``, sorted inside, so that a hop reads only the partitions its set can meet.
+
+    Which these are is a word of at most 62 bits, observed while the set is written: no extra job, and nothing that grows.
+    """
+
+    def __init__(self, table: DataFrame, buckets: int):
+        self.table, self.buckets, self.sparkSession = table, buckets, table.sparkSession
+        self.schema = table.select("src", "dst").schema
+
+    @classmethod
+    def write(cls, edges: DataFrame, buckets: int = 62, path: str | None = None) -> StoredEdges:
+        from steadyhop.durable import new_path
+
+        if not 1 <= buckets <= 62:
+            raise ValueError("a word holds up to 62 buckets")
+        path = path or new_path(edges.sparkSession, "edge-store")
+        cut = edges.select("src", "dst").dropna().distinct().withColumn("bucket", bucket_of(F.col("src"), buckets))
+        # a bucket is several files where it is large: rows are dealt by bucket and by ranges of src inside it
+        cut.repartitionByRange(F.col("bucket"), F.col("src")).sortWithinPartitions("bucket", "src").write.partitionBy("bucket").parquet(path)
+        return cls(edges.sparkSession.read.schema(cut.schema).parquet(path), buckets)
+
+    def met_by(self, word: int | None) -> DataFrame:
+        """The edges of the buckets in the word; all of them without one."""
+        table = self.table if word is None else self.table.where(F.col("bucket").isin([b for b in range(self.buckets) if word >> b & 1]))
+        return table.select("src", "dst")
+
+
+def bucket_of(node: Column, buckets: int) -> Column:
+    return F.pmod(F.xxhash64(node), F.lit(buckets)).cast("int")
+
+
+def frame(edges: DataFrame | StoredEdges) -> DataFrame:
+    return edges.met_by(None) if isinstance(edges, StoredEdges) else edges
+
+
+def met(edges: DataFrame | StoredEdges, facts: dict) -> DataFrame:
+    """The edges that a set can meet, by what was observed of it."""
+    return edges.met_by(facts.get("buckets")) if isinstance(edges, StoredEdges) else edges
+
+
+def buckets_met(edges: DataFrame | StoredEdges) -> dict[str, Column]:
+    """The aggregate to observe of a set that will hop over these edges."""
+    if not isinstance(edges, StoredEdges):
+        return {}
+    return {"buckets": F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), bucket_of(F.col(NODE), edges.buckets)))}
+
+
 class CyclicInput(ValueError):
     """A method that needs acyclic data met a cycle."""
 

@@ -64,6 +64,10 @@ for _n in FIXTURES:
 for _n, _w in densities().items():
     _add(f"packed_{_n}", _solver(_w, _packed("aligned")), _w.oracle())
 
+# the walked relations in partitions that hops prune
+for _n in ("w2", "w4"):
+    _add(f"aligned_stored_{_n}", _solver(WORKLOADS[_n], lambda g, s: aligned.solve_aligned(g.stored(), s)), _oracle(WORKLOADS[_n]))
+
 # variants of the method
 for _v, _o in {
     "gcd": {"compare": "gcd"}, "nodes": {"compare": "nodes"}, "lcm": {"compare": "lcm"}, "subset": {"compare": "subset"}, "delay": {"delay": True},

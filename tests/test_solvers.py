@@ -179,3 +179,16 @@ def test_period_of_a_node_against_its_components(spark):
         assert len(canonical_pair(*own[node])[1]) == period
         periodic = {r[NODE] for r in appearance.is_periodic(lv).where("periodic").collect()}
         assert periodic == {v for v in own if "1" in canonical_pair(*own[v])[1]}
+
+
+def test_stored_edges_are_pruned(spark, counter):
+    from steadyhop.operators.sets import StoredEdges, met
+
+    g = counter.stored(7)
+    for phase2 in ("tagged", "memo", "stride"):
+        assert nodes(aligned.solve_aligned(g, "a", phase2=phase2)) == COUNTER
+    assert {r[NODE] for r in counting.reach(counter.dp.limit(0).select("src").withColumnRenamed("src", NODE), g.dp).collect()} == set()
+    some = met(g.dp, {"buckets": 0b101})
+    plan = some._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [bucket" in plan and " IN (0,2)" in plan
+    assert isinstance(g.dp, StoredEdges) and g.dp.met_by(None).count() == counter.dp.count()
