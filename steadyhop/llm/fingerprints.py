@@ -119,7 +119,7 @@ def with_next(docs: DataFrame, key: str, tie: str, columns: list[str]) -> DataFr
     Rows go once to ranges of the key. The first row of every range is also sent, marked, to the range before it, so that each
     window finds its last successor there; what the driver gathers is two keys per range.
     """
-    n = partitions(docs.sparkSession) * 2
+    n = partitions(docs.sparkSession) * 8  # several ranges to a task even tasks out
     k = F.col(f"`{key}`")
     cuts = docs.agg(F.percentile_approx(k, [i / n for i in range(1, n)], 10_000).alias("c")).first()["c"]
     cuts = sorted(set(cuts or []))
