@@ -29,7 +29,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import let, stored, word_count
@@ -268,10 +268,18 @@ def _with_spans(docs: DataFrame, key: str, text: str, length: int, reach: int) -
     whole = F.array(F.struct(F.lit(0).alias("start"), size.cast("int").alias("end")))
     none = F.array().cast("array<struct<start:int,end:int>>")
     again = F.when(copy, F.when(size >= length, whole).otherwise(none)).otherwise(F.coalesce("__again", none))
-    leads = F.when(copy, none).when(F.col("__least").isNotNull() & (size >= length), whole).otherwise(F.coalesce("__leads", none))
+    # of the first of several copies all that does not itself repeat an earlier text stays for the others
+    leads = F.when(copy, none).when(F.col("__least").isNotNull() & (size >= length), _between(F.coalesce("__again", none), size)).otherwise(F.coalesce("__leads", none))
     return marked.withColumn("__a", again).withColumn("__l", leads).drop("__at", "__node", "__least", "__again", "__leads")
 
 
+def _between(spans: Column, size: Column) -> Column:
+    """The spans of 0..size that the sorted spans leave out."""
+    edge = lambda i: F.struct(
+        F.when(i == 0, F.lit(0)).otherwise(F.get(spans, i - 1)["end"]).alias("start"), F.coalesce(F.get(spans, i)["start"], size.cast("int")).alias("end"))
+    return F.filter(F.transform(F.sequence(F.lit(0), F.size(spans)), edge), lambda s: s["start"] < s["end"])
+
+
 def spans(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int = LENGTH, reach: int = REACH) -> DataFrame:
     """A row per document and span of repeated words: doc_id, start_word, end_word, first (true: the place that stays)."""
     marked = _with_spans(docs.select(F.col(f"`{key}`").alias("doc_id"), F.col(f"`{text}`").alias("text")), "doc_id", "text", length, reach)
