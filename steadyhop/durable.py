@@ -1,4 +1,7 @@
-"""Tables that outlive executors: intermediate results in the folder that driver and executors share."""
+"""Tables that outlive executors: intermediate results in the folder that driver and executors share.
+
+A result may read these tables as long as it is used, so they stay until ``forget`` is called.
+"""
 
 from __future__ import annotations
 
@@ -23,8 +26,18 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def _own(spark: SparkSession) -> str:
+    return f"{shared_dir(spark)}/steadyhop/{spark.sparkContext.applicationId}"
+
+
 def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/steadyhop/{name}-{uuid.uuid4().hex}"
+    return f"{_own(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def forget(spark: SparkSession) -> None:
+    """Delete all tables that this application has left in the shared folder; results that still read them are gone then."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(_own(spark))
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def stored(df: DataFrame, name: str, path: str | None = None, **observed) -> tuple[DataFrame, dict]:

@@ -18,6 +18,9 @@ def spark():
     )
     session.sparkContext.setLogLevel("ERROR")
     yield session
+    from steadyhop.durable import forget
+
+    forget(session)
 
 
 @pytest.fixture(scope="session")
