@@ -24,6 +24,7 @@ import re
 from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -197,14 +198,17 @@ class Lattices:
 
     def __init__(self, v: Vocabulary):
         self.v = v
-        ids = sorted(v.prefixes)
-        wanted = [_hash(np.frombuffer(p.encode("utf-32-le"), np.uint32)[None, :])[0] for p in ids]
         self.keys, self.ids = np.zeros(1 << 20, np.uint64), np.full(1 << 20, -1, np.int32)
-        for h, p in zip(wanted, ids, strict=True):
-            at = int(h) >> 44
-            while self.keys[at]:
-                at = (at + 1) & ((1 << 20) - 1)
-            self.keys[at], self.ids[at] = h, v.prefixes[p]
+        by_size: dict[int, list[str]] = {}
+        for p in v.prefixes:
+            by_size.setdefault(len(p), []).append(p)
+        for group in by_size.values():
+            hashes = _hash(np.frombuffer("".join(group).encode("utf-32-le"), np.uint32).reshape(len(group), -1))
+            for h, p in zip(hashes.tolist(), group, strict=True):
+                at = h >> 44
+                while self.keys[at]:
+                    at = (at + 1) & ((1 << 20) - 1)
+                self.keys[at], self.ids[at] = h, v.prefixes[p]
         self.score = np.full(len(v.texts), -np.inf)
         for i, s in v.scores.items():
             self.score[i] = s
@@ -308,6 +312,19 @@ def gather(pool: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
     return pool[np.arange(ends[-1]) + np.repeat(start - (ends - size), size)]
 
 
+class _Numbers(dict):
+    """Words by number; a word not met before gets the next one."""
+
+    def __init__(self):
+        super().__init__()
+        self.fresh: list[str] = []
+
+    def __missing__(self, word: str) -> int:
+        self[word] = n = len(self)
+        self.fresh.append(word)
+        return n
+
+
 class Encoder:
     """Encodes texts, remembering words: each has a number, under which arrays hold its score, gap and best ids."""
 
@@ -321,15 +338,18 @@ class Encoder:
 
     def _forget(self) -> None:
         self.lists: dict[str, list[tuple[float, tuple[int, ...]]]] = {}
-        self.number: dict[str, int] = {}
+        self.number = _Numbers()
         self.score, self.gap, self.start, self.size = (np.zeros(1 << 12, t) for t in (np.float64, np.float64, np.int64, np.int32))
         self.pool, self.used = np.zeros(1 << 14, np.int32), 0
 
-    def meet(self, words: set[str]) -> None:
-        if len(self.number) > REMEMBERED:
-            self._forget()
+    def meet(self, words: list[str]) -> np.ndarray:
+        """Numbers of the words; what is new is learnt by ``learn``."""
+        return np.fromiter(map(self.number.__getitem__, words), np.int64, len(words))
+
+    def learn(self) -> None:
+        fresh, self.number.fresh = self.number.fresh, []
         by_size: dict[int, list[str]] = {}
-        for w in words.difference(self.number):
+        for w in fresh:
             by_size.setdefault(len(w), []).append(w)
         for size, group in by_size.items():
             for at in range(0, len(group), 1 << 13):
@@ -339,24 +359,22 @@ class Encoder:
         if size > LONGEST:
             found = [self.v.first_and_gap(w.replace(" ", SPACE)) for w in words]
             score, ids, gap = np.array([f[0] for f in found]), [f[1] for f in found], np.array([f[2] for f in found])
-        elif SPACE in words:
-            words, own = [SPACE, *(w for w in words if w != SPACE)], self.v.literal()
-            score, gap, ids = self.lattices.solve([w.replace(" ", SPACE) for w in words])
-            score[0], gap[0], ids[0] = sum(self.v.scores[i] for i in own), math.inf, list(own)
         else:
             score, gap, ids = self.lattices.solve([w.replace(" ", SPACE) for w in words])
-        first, n = len(self.number), len(words)
-        sizes = np.fromiter(map(len, ids), np.int32, n)
-        flat = np.fromiter((x for i in ids for x in i), np.int32, int(sizes.sum()))
-        while first + n > len(self.score):
+            if SPACE in words:  # a literal mark, not a space
+                k, own = words.index(SPACE), self.v.literal()
+                score[k], gap[k], ids[k] = sum(self.v.scores[i] for i in own), math.inf, list(own)
+        at = self.meet(words)
+        sizes = np.fromiter(map(len, ids), np.int32, len(words))
+        flat = np.fromiter(chain.from_iterable(ids), np.int32, int(sizes.sum()))
+        while len(self.number) > len(self.score):
             self.score, self.gap, self.start, self.size = (np.r_[x, np.zeros_like(x)] for x in (self.score, self.gap, self.start, self.size))
         while self.used + len(flat) > len(self.pool):
             self.pool = np.r_[self.pool, np.zeros_like(self.pool)]
-        self.score[first : first + n], self.gap[first : first + n], self.size[first : first + n] = score, gap, sizes
-        self.start[first : first + n] = self.used + np.cumsum(sizes) - sizes
+        self.score[at], self.gap[at], self.size[at] = score, gap, sizes
+        self.start[at] = self.used + np.cumsum(sizes) - sizes
         self.pool[self.used : self.used + len(flat)] = flat
         self.used += len(flat)
-        self.number.update(zip(words, range(first, first + n), strict=True))
 
     def _list(self, word: str) -> list[tuple[float, tuple[int, ...]]]:
         """The n best of one of the few words that can make up the n best of a text."""
@@ -370,10 +388,12 @@ class Encoder:
     def encode_all(self, texts: list[str | None]) -> list[tuple[np.ndarray, list[tuple[float, list[tuple[int, tuple[int, ...]]]]]]]:
         """For each text the best ids, and per segmentation its score and the words (position, ids) in which it differs from the best."""
         cut = [split(t or "") for t in texts]
-        self.meet(set().union(*cut))
+        if len(self.number) > REMEMBERED:
+            self._forget()
+        numbers = [self.meet(words) for words in cut]
+        self.learn()
         out = []
-        for words in cut:
-            k = np.fromiter(map(self.number.__getitem__, words), np.int64, len(words))
+        for words, k in zip(cut, numbers, strict=True):
             ids = gather(self.pool, self.start[k], self.size[k])
             total, gaps, plans, lists = math.fsum(self.score[k]), self.gap[k], [], []
             near = _least(gaps, self.n - 1) if self.n > 1 else np.zeros(0, np.int64)

@@ -126,7 +126,8 @@ def test_texts_against_products_of_words(vocabulary):
 def test_lattices_of_many_words_agree_with_single_ones(vocabulary):
     e = pieces.Encoder(vocabulary)
     words = {w for i in range(30) for w in pieces.split(prose(i, 60) + " ñé€ ünïcödé 中文字 don't -- 42,000.5 \U0001f600x")}
-    e.meet(words)
+    e.meet(sorted(words))
+    e.learn()
     for w in words:
         k = e.number[w]
         score, ids, gap = vocabulary.first_and_gap(w.replace(" ", pieces.SPACE))
