@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .counting import connect
-from .sets import NODE, Metrics, Triple
+from .sets import NODE, Metrics, Triple, union_all
 
 
 def accuracy(answers: DataFrame, reference: DataFrame) -> tuple[int, int]:
@@ -17,11 +17,11 @@ def accuracy(answers: DataFrame, reference: DataFrame) -> tuple[int, int]:
 def search_space(g: Triple, source) -> DataFrame:
     """(part, whole, reached): edges of each relation and of what the query can reach of it."""
     pruned, _ = connect(g, source)
-    out = None
-    for part in ("dp", "ep", "ip"):
-        sizes = getattr(g, part).agg(F.count("*").alias("whole")).crossJoin(getattr(pruned, part).agg(F.count("*").alias("reached"))).select(F.lit(part).alias("part"), "whole", "reached")
-        out = sizes if out is None else out.union(sizes)
-    return out
+    sizes = [
+        e.agg(F.count("*").alias("n")).select(F.lit(part).alias("part"), (F.col("n") if whole else F.lit(0)).cast("long").alias("whole"), (F.lit(0) if whole else F.col("n")).cast("long").alias("reached"))
+        for part in ("dp", "ep", "ip") for whole, e in ((True, getattr(g, part)), (False, getattr(pruned, part)))
+    ]
+    return union_all(sizes).groupBy("part").agg(F.sum("whole").alias("whole"), F.sum("reached").alias("reached"))
 
 
 def within_bounds(metrics: Metrics, n_d: int, n_i: int) -> dict[str, bool]:
