@@ -233,11 +233,189 @@ def candidates(texts: DataFrame) -> DataFrame:
     return stored(found.distinct(), "candidates")
 
 
+#: Signatures of the shingles: bands of so many least hashes each. A pair of similarity 0.8 shares none of the bands with probability
+#: (1 - 0.8 ** ROWS) ** BANDS = 5e-8. One bit of each least hash makes up a sketch; similar pairs differ in 12.8 of its bits on average,
+#: and in more than ``LOOSE`` with probability below 2e-8 (Chernoff).
+BANDS, ROWS, TIGHT, LOOSE = 32, 4, 12, 36
+_A = np.random.default_rng(5).integers(0, 1 << 63, (2, BANDS * ROWS), np.uint64) * np.uint64(2) + np.uint64(1)
+_POWERS = [np.uint64(pow(0x9E3779B97F4A7C15, i, 1 << 64)) for i in range(WIDTH)]
+
+
+def _mixed(h: np.ndarray) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return h ^ (h >> np.uint64(31))
+
+
+def _least_hashes(raw: bytes) -> np.ndarray:
+    """Least hash of a lower-cased text's shingles under each of the functions."""
+    parts = raw.split()
+    h = np.fromiter((xxhash.xxh64_intdigest(w, SEED) for w in parts), np.uint64, len(parts))
+    n = len(h) - WIDTH + 1
+    if n > 0:
+        h = _mixed(sum((h[i : i + n] * p for i, p in enumerate(_POWERS)), np.zeros(n, np.uint64)))
+    else:  # one shingle
+        h = np.array([xxhash.xxh64_intdigest(b" ".join(parts), SEED)], np.uint64)
+    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max)
+    for at in range(0, len(h), 512):
+        least = np.minimum(least, (h[at : at + 512, None] * _A[0] + _A[1]).min(0))
+    return _mixed(least)
+
+
+def _signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(node, text) -> (node, keys, s0, s1): the keys of the bands and the sketch."""
+    for b in batches:
+        if not b.num_rows:
+            continue
+        least = np.stack([_least_hashes(t.as_py().encode("utf-8", "surrogatepass")) for t in b.column(1)])
+        bands = least.reshape(-1, BANDS, ROWS) * _A[1][:ROWS]
+        keys = _mixed(bands.sum(2, dtype=np.uint64) + np.arange(1, BANDS + 1, dtype=np.uint64) * _POWERS[1])
+        sketch = np.packbits((least >> np.uint64(40) & np.uint64(1)).astype(np.uint8), axis=1).view(np.int64)
+        ends = np.arange(0, keys.size + 1, BANDS, dtype=np.int32)
+        yield pa.RecordBatch.from_arrays(
+            [b.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(keys.reshape(-1).view(np.int64))), *(pa.array(np.ascontiguousarray(c)) for c in sketch.T)], ["node", "keys", "s0", "s1"]
+        )
+
+
+def _by_bucket(make):
+    """Calls ``make`` with the columns of one or more whole buckets; rows come sorted by the first column."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kept: list[list[np.ndarray]] = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            now = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+            k = now[0]
+            cut = len(k) - int(np.argmax(k[::-1] != k[-1])) if k[0] != k[-1] else 0
+            if cut or kept and kept[-1][0][-1] != k[0]:
+                whole = [*kept, [c[:cut] for c in now]]
+                yield from make(*(np.concatenate(c) for c in zip(*whole, strict=True)))
+                kept = []
+            kept.append([c[cut:] for c in now])
+        if kept:
+            yield from make(*(np.concatenate(c) for c in zip(*kept, strict=True)))
+
+    return run
+
+
+def _far(s: np.ndarray, at, rest) -> np.ndarray:
+    return np.bitwise_count(s[rest] ^ s[at]).sum(-1, dtype=np.int64)
+
+
+def _trees(s: np.ndarray, limit: int, roots: np.ndarray) -> tuple[list[tuple[np.ndarray, np.ndarray]], np.ndarray]:
+    """Links of a spanning forest of the pairs whose sketches differ in at most ``limit`` bits, and each member's tree; equal roots are linked already."""
+    found, tree, rest, trees = [], np.zeros(len(s), np.int64), np.arange(len(s)), 0
+    while len(rest):
+        queue, tree[rest[0]], rest = deque([rest[0]]), trees, rest[1:]
+        while queue and len(rest):
+            at = queue.popleft()
+            same = roots[rest] == roots[at]
+            near = same | (_far(s, at, rest) <= limit)
+            if near.any():
+                met = rest[near]
+                tree[met] = trees
+                queue.extend(met)
+                met = rest[near & ~same]
+                found.append((np.full(len(met), at), met))
+                rest = rest[~near]
+        trees += 1
+    return found, tree
+
+
+def _first_links(keys: np.ndarray, nodes: np.ndarray, s0: np.ndarray, s1: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Whole buckets -> (group, a, b): all links of small sets of chained sketches (no group); of larger ones close links, and the members (group, a)."""
+    s = np.stack([s0, s1], 1).view(np.uint64)
+    first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+    sizes = np.diff(np.r_[first, len(keys)])
+    two = first[sizes == 2]
+    two = two[_far(s, two, two + 1) <= LOOSE]
+    left, right, groups, members = [nodes[two]], [nodes[two + 1]], [], []
+    for at, n in zip(first[sizes > 2], sizes[sizes > 2], strict=True):
+        x, own = s[at : at + n], nodes[at : at + n]
+        _, tree = _trees(x, LOOSE, np.arange(n)) if n > SMALL else (None, np.zeros(n, np.int64))
+        order = np.argsort(tree, kind="stable")
+        for part in np.split(order, np.flatnonzero(np.diff(tree[order])) + 1):
+            if len(part) <= SMALL:
+                i, j = (part[t] for t in np.triu_indices(len(part), 1))
+                near = _far(x, i, j) <= LOOSE
+                i, j = i[near], j[near]
+                left.append(own[i])
+                right.append(own[j])
+            else:
+                for i, j in _trees(x[part], TIGHT, np.arange(len(part)))[0]:
+                    left.append(own[part[i]])
+                    right.append(own[part[j]])
+                members.append(own[part])
+                groups.append(np.full(len(part), _mixed(own[part].view(np.uint64)).sum(dtype=np.uint64)).view(np.int64))
+    a, b = np.concatenate(left), np.concatenate(right)
+    yield pa.RecordBatch.from_arrays([pa.nulls(len(a), pa.int64()), pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["group", "a", "b"])
+    if members:
+        m = np.concatenate(members)
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(groups)), pa.array(m), pa.nulls(len(m), pa.int64())], ["group", "a", "b"])
+
+
+def _more_links(limit: int, every: bool):
+    """Whole groups (group, node, s0, s1, root) -> (a, b): links between roots, of a forest or every one."""
+
+    def make(groups, nodes, s0, s1, roots) -> Iterator[pa.RecordBatch]:
+        s = np.stack([s0, s1], 1).view(np.uint64)
+        first = np.flatnonzero(np.r_[True, groups[1:] != groups[:-1]])
+        for at, end in zip(first, np.r_[first[1:], len(groups)], strict=True):
+            x, own, root = s[at:end], nodes[at:end], roots[at:end]
+            if every:
+                found = ((np.full(end - at - i - 1, i), np.arange(i + 1, end - at)) for i in range(end - at))
+                found = ((i[t], j[t]) for i, j in found for t in [(root[i] != root[j]) & (_far(x, i, j) <= limit)])
+            else:
+                found = iter(_trees(x, limit, root)[0])
+            for i, j in found:
+                if len(i):
+                    a, b = own[i], own[j]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+
+    return _by_bucket(make)
+
+
+def shingle_candidates(texts: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(node, text), repeats allowed -> (a, b), a < b, of texts that share a band, and (group, node, s0, s1): sets of which ``similar_roots`` compares the rest."""
+    once = texts.select("node", F.lower("text").alias("text")).mapInArrow(_signatures, "node long, keys array<long>, s0 long, s1 long")
+    signed = stored(once.dropDuplicates(["node"]), "signatures")
+    dealt = signed.select(F.explode("keys").alias("key"), "node", "s0", "s1").repartition("key").sortWithinPartitions("key", "node")
+    found = stored(dealt.mapInArrow(_by_bucket(_first_links), "group long, a long, b long").distinct(), "bands")
+    groups = found.where("group is not null").select("group", F.col("a").alias("node"))
+    return found.where("group is null").select("a", "b"), stored(groups.join(signed.drop("keys"), "node").select("group", "node", "s0", "s1"), "groups")
+
+
+def similar_roots(pairs: DataFrame, groups: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """(node, root) of the components of similar texts.
+
+    ``pairs`` are tested first. Then, in each group that still holds several components, links between these are tested: of
+    forests of ever looser sketches, and in the end every pair, so no pair of different components stays untested.
+    """
+
+    def tested(pairs: DataFrame) -> DataFrame:
+        both = pairs.join(sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("s").alias("sb")), "b")
+        common = let(F.size(F.array_intersect("sa", "sb")), lambda c: c / (F.size("sa") + F.size("sb") - c))
+        return stored(both.select("a", "b", (common >= similarity).alias("near")), "tested")
+
+    done = tested(pairs)
+    for limit, every in ((TIGHT, False), (2 * TIGHT, False), (LOOSE, False), (LOOSE, True)):
+        roots = components(done.where("near").select("a", "b"))
+        now = groups.join(roots, "node", "left").select("group", "node", "s0", "s1", F.coalesce("root", "node").alias("root"))
+        spread = now.groupBy("group").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("group")
+        now = stored(now.join(spread, "group").select("group", "node", "s0", "s1", "root"), "open")
+        if now.isEmpty():
+            return roots
+        more = now.repartition("group").sortWithinPartitions("group", "node").mapInArrow(_more_links(limit, every), "a long, b long").distinct()
+        done = done.union(tested(more.join(done.select("a", "b"), ["a", "b"], "left_anti")))
+    return components(done.where("near").select("a", "b"))
+
+
 def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = SIMILARITY) -> DataFrame:
     """``docs`` with one row of each group of equal or similar texts: the one with the least key, nulls last. All columns stay.
 
-    Candidates are kept if the exact Jaccard similarity of the five-word shingles is at least ``similarity``. Null and empty texts
-    are alike. Of rows with the same key and text one stays. Texts are dealt out twice: those that have a candidate, by text and
+    Candidates come from SimHashes and from signatures of the five-word shingles, and are kept if the exact Jaccard similarity of
+    the shingles is at least ``similarity``. Null and empty texts are alike. Of rows with the same key and text one stays. Texts are dealt out twice: those that have a candidate, by text and
     key, and all of them for the last join.
     """
     k, body = F.col(f"`{key}`"), F.coalesce(F.col(f"`{text}`"), F.lit(""))
@@ -245,14 +423,14 @@ def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text", simila
     rank = F.struct(k.isNull().alias("n"), k.cast("long").alias("k"), node.alias("h"))
     rows = stored(docs.groupBy(node.alias("node"), rank.alias("rank")).agg(F.count("*").alias("rows")), "rows")
     copies = stored(rows.groupBy("node").agg(F.min("rank").alias("least"), F.sum("rows").alias("rows")), "texts")
-    pairs = candidates(docs.select(node.alias("node"), body.alias("text")))
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(copies, "node").select(F.col("node").alias("n2"), F.coalesce("least.k", F.lit(0)).alias("k2"), "least")
+    texts = docs.select(node.alias("node"), body.alias("text"))
+    banded, groups = shingle_candidates(texts)
+    pairs = stored(candidates(texts).union(banded).distinct(), "pairs")
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).union(groups.select("node")).distinct().join(copies, "node").select(F.col("node").alias("n2"), F.coalesce("least.k", F.lit(0)).alias("k2"), "least")
     one = docs.select(node.alias("node"), F.coalesce(k.cast("long"), F.lit(0)).alias("k"), rank.alias("rank"), body.alias("text"))
     sets = one.join(ends, (F.col("node") == F.col("n2")) & (F.col("k") == F.col("k2"))).where(F.col("rank").eqNullSafe(F.col("least"))).select("node", shingles(F.col("text")).alias("s"))
     sets = stored(sets.dropDuplicates(["node"]), "shingles")
-    both = pairs.join(sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("node").alias("b"), F.col("s").alias("sb")), "b")
-    common = let(F.size(F.array_intersect("sa", "sb")), lambda c: c / (F.size("sa") + F.size("sb") - c))
-    roots = components(both.where(common >= similarity).select("a", "b"))
+    roots = similar_roots(pairs, groups, sets, similarity)
     rooted = copies.join(roots, "node", "left").where("root is not null or rows > 1").withColumn("root", F.coalesce("root", "node"))
     winners = rooted.groupBy("root").agg(F.min("least").alias("winner"))
     dealt = rooted.join(winners, "root").select(F.col("node").alias("__node"), F.col("winner").alias("__winner"))

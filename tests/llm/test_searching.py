@@ -122,6 +122,21 @@ def test_one_of_each_of_messy_and_empty_tables(messy, empty, spark):
     assert [tuple(r) for r in simhash.one_of_each(twice).collect()] == [(5, "same text")]
 
 
+def test_one_of_each_of_cut_appended_and_replaced_copies(spark):
+    """Few of these pairs share a SimHash of their word sets within 5 bits."""
+    rows, r = [], random.Random(11)
+    for i in range(60):
+        w = prose(1000 + i, r.randint(60, 400)).split()
+        n, more = len(w), prose(5000 + i, 400).split()
+        at = r.randrange(n - n // 12)
+        copy = [w[: n - n * 19 // 100], w + more[: n * 23 // 100], w[:at] + more[: n // 12] + w[at + n // 12 :]][i % 3]
+        rows += [(2 * i, " ".join(w)), (2 * i + 1, " ".join(copy))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = brute_keep(rows)
+    assert len(want) < 70
+    assert {(r["doc_id"], r["text"]) for r in simhash.one_of_each(docs).collect()} == want
+
+
 def test_components_of_long_paths(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(60) if i != 30] + [(100, 101)], "a long, b long")
     got = {r["node"]: r["root"] for r in components.components(edges).collect()}
