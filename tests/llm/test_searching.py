@@ -137,6 +137,31 @@ def test_one_of_each_of_cut_appended_and_replaced_copies(spark):
     assert {(r["doc_id"], r["text"]) for r in simhash.one_of_each(docs).collect()} == want
 
 
+@pytest.mark.parametrize("share", (0.06, 0.1, 0.13))
+def test_one_of_each_of_a_family_of_templates(spark, share):
+    """A large group in which many links of a spanning forest fail the exact test."""
+    base, r, rows = prose(77, 200).split(), random.Random(12), []
+    for i in range(60):
+        w, n = list(base), int(200 * share)
+        at = r.randrange(200 - n)
+        w[at : at + n] = prose(9000 + i, n).split()
+        rows.append((i, " ".join(w)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {(r["doc_id"], r["text"]) for r in simhash.one_of_each(docs).collect()} == brute_keep(rows)
+
+
+def test_links_in_groups_reach_every_pair():
+    """With sketches that link everything, the last step names each pair of different roots once."""
+    import pyarrow as pa
+
+    n = 40
+    z = np.zeros(n, np.int64)
+    batch = pa.RecordBatch.from_arrays([pa.array(x) for x in (z, np.arange(n), z, z, np.arange(n) % 3)], ["group", "node", "s0", "s1", "root"])
+    parts = [batch.slice(0, 7), batch.slice(7)]
+    got = [(a, b) for x in simhash._more_links(36, True)(iter(parts)) for a, b in zip(*(c.to_pylist() for c in x.columns), strict=True)]
+    assert sorted(got) == [(i, j) for i in range(n) for j in range(i + 1, n) if i % 3 != j % 3]
+
+
 def test_components_of_long_paths(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(60) if i != 30] + [(100, 101)], "a long, b long")
     got = {r["node"]: r["root"] for r in components.components(edges).collect()}
