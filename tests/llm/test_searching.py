@@ -150,6 +150,20 @@ def test_one_of_each_of_a_family_of_templates(spark, share):
     assert {(r["doc_id"], r["text"]) for r in simhash.one_of_each(docs).collect()} == brute_keep(rows)
 
 
+def test_one_of_each_of_equal_word_sets(spark):
+    """Texts of the same words in another order have the same SimHashes, but need not be alike; whichever hash is least, B and C are."""
+    rows = []
+    for i in range(12):
+        lines = [prose(100 * i + j, 6) for j in range(20)]
+        b = " ".join(lines)
+        random.Random(i).shuffle(lines)
+        rows += [(3 * i, " ".join(lines)), (3 * i + 1, b), (3 * i + 2, b + " " + " ".join(b.split()[:6]))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = brute_keep(rows)
+    assert len(want) == 24
+    assert {(r["doc_id"], r["text"]) for r in simhash.one_of_each(docs).collect()} == want
+
+
 def test_links_in_groups_reach_every_pair():
     """With sketches that link everything, the last step names each pair of different roots once."""
     import pyarrow as pa
