@@ -3,7 +3,8 @@
 All stages but the last keep the columns of ``documents``: toxic documents go; of each group of equal or similar texts (Jaccard
 similarity of five-word shingles of 0.8 or more) one stays; repeated passages of 50 words or more stay at their first place only;
 sources are mixed to target weights, rows of the mix that it takes twice standing twice; and texts are encoded into the pieces
-of a vocabulary, added as ``piece_ids`` and ``piece_score``.
+of a vocabulary, added as ``piece_ids`` and ``piece_score``, with the N best segmentations (``piece_scores``, ``piece_changes``)
+and whether the ids decode to the text (``piece_decoded``).
 """
 
 from __future__ import annotations

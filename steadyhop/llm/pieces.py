@@ -422,52 +422,57 @@ def _least(values: np.ndarray, n: int) -> np.ndarray:
 RESULT = "doc_id long, ids array<int>, scores array<double>, changes array<array<struct<word:int,ids:array<int>>>>, decoded boolean"
 
 
+CHANGE = pa.list_(pa.list_(pa.struct([("word", pa.int32()), ("ids", pa.list_(pa.int32()))])))
+
+
+def _encoded(encoder: Encoder, texts: list[str | None]) -> list[pa.Array]:
+    """Best ids, n best scores, changes, and whether the ids decode to the text."""
+    found = encoder.encode_all(texts)
+    ok = [encoder.decode(ids) == (t or "") for (ids, _), t in zip(found, texts, strict=True)]
+    sizes = np.r_[0, np.cumsum([len(ids) for ids, _ in found])].astype(np.int32)
+    return [
+        pa.ListArray.from_arrays(pa.array(sizes), pa.array(np.concatenate([ids for ids, _ in found]))),
+        pa.array([[s for s, _ in f] for _, f in found], pa.list_(pa.float64())),
+        pa.array([[[{"word": w, "ids": list(i)} for w, i in c] for _, c in f] for _, f in found], CHANGE), pa.array(ok),
+    ]
+
+
 def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N_BEST, model: str = MODEL) -> DataFrame:
     """(doc_id, ids, scores, changes, decoded) of every row: the best ids, the n best scores, what each of the n changes, and whether decoding the ids gives the text."""
     vocabulary = Vocabulary.read(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder(vocabulary, n)
-        change = pa.list_(pa.list_(pa.struct([("word", pa.int32()), ("ids", pa.list_(pa.int32()))])))
         for batch in batches:
             for at in range(0, batch.num_rows, 1024):
                 b = batch.slice(at, 1024)
-                texts = b.column(1).to_pylist()
-                found = encoder.encode_all(texts)
-                ok = [encoder.decode(ids) == (t or "") for (ids, _), t in zip(found, texts, strict=True)]
-                sizes = np.r_[0, np.cumsum([len(ids) for ids, _ in found])].astype(np.int32)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        b.column(0), pa.ListArray.from_arrays(pa.array(sizes), pa.array(np.concatenate([ids for ids, _ in found]))),
-                        pa.array([[s for s, _ in f] for _, f in found], pa.list_(pa.float64())),
-                        pa.array([[[{"word": w, "ids": list(i)} for w, i in c] for _, c in f] for _, f in found], change), pa.array(ok),
-                    ],
-                    ["doc_id", "ids", "scores", "changes", "decoded"],
-                )
+                yield pa.RecordBatch.from_arrays([b.column(0), *_encoded(encoder, b.column(1).to_pylist())], ["doc_id", "ids", "scores", "changes", "decoded"])
 
     return docs.select(F.col(f"`{key}`").cast("long").alias("doc_id"), F.col(f"`{text}`").cast("string").alias("text")).mapInArrow(run, RESULT)
 
 
-def with_ids(docs: DataFrame, text: str = "text", model: str = MODEL) -> DataFrame:
-    """``docs`` with ``piece_ids`` (the best segmentation) and ``piece_score``; a column of one of these names is replaced."""
+def with_ids(docs: DataFrame, text: str = "text", n: int = N_BEST, model: str = MODEL) -> DataFrame:
+    """``docs`` with what ``encode`` gives: ``piece_ids`` and ``piece_score`` (the best segmentation), ``piece_scores`` and ``piece_changes``
+    (the n best), ``piece_decoded`` (whether the ids decode to the text); a column of one of these names is replaced."""
     vocabulary = Vocabulary.read(model)
-    kept = docs.drop("piece_ids", "piece_score")
+    names = ["piece_ids", "piece_score", "piece_scores", "piece_changes", "piece_decoded"]
+    kept = docs.drop(*names)
     at = kept.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(vocabulary, 1)
+        encoder = Encoder(vocabulary, n)
         for batch in batches:
             for start in range(0, batch.num_rows, 1024):
                 b = batch.slice(start, 1024)
-                found = encoder.encode_all(b.column(at).to_pylist())
-                sizes = np.r_[0, np.cumsum([len(ids) for ids, _ in found])].astype(np.int32)
-                ids = pa.ListArray.from_arrays(pa.array(sizes), pa.array(np.concatenate([ids for ids, _ in found])))
-                yield pa.RecordBatch.from_arrays([*b.columns, ids, pa.array([f[0][0] if f else 0.0 for _, f in found])], [*b.schema.names, "piece_ids", "piece_score"])
+                ids, scores, changes, ok = _encoded(encoder, b.column(at).to_pylist())
+                best = pa.array([s[0] if s else 0.0 for s in scores.to_pylist()], pa.float64())
+                yield pa.RecordBatch.from_arrays([*b.columns, ids, best, scores, changes, ok], [*b.schema.names, *names])
 
-    from pyspark.sql.types import ArrayType, DoubleType, IntegerType, StructField, StructType
+    from pyspark.sql.types import ArrayType, BooleanType, DoubleType, IntegerType, StructField, StructType
 
-    schema = StructType([*kept.schema.fields, StructField("piece_ids", ArrayType(IntegerType())), StructField("piece_score", DoubleType())])
-    return kept.mapInArrow(run, schema)
+    change = StructType([StructField("word", IntegerType()), StructField("ids", ArrayType(IntegerType()))])
+    types = [ArrayType(IntegerType()), DoubleType(), ArrayType(DoubleType()), ArrayType(ArrayType(change)), BooleanType()]
+    return kept.mapInArrow(run, StructType([*kept.schema.fields, *(StructField(c, t) for c, t in zip(names, types, strict=True))]))
 
 
 def decode(encoded: DataFrame, ids: str = "ids", model: str = MODEL) -> DataFrame:

@@ -156,6 +156,20 @@ def test_words_are_forgotten_safely(vocabulary, monkeypatch):
         assert np.array_equal(e.encode(t)[0], f.encode(t)[0]) and e.decode(e.encode(t)[0]) == t
 
 
+def test_pipeline_stage_gives_the_n_best_and_decodes(messy, spark):
+    import corpus_pipeline
+
+    got = corpus_pipeline.encode(spark, messy, "").collect()
+    want = {r["doc_id"]: r for r in pieces.encode(messy.where("doc_id is not null")).collect()}
+    assert len(got) == messy.count() and all(r["piece_decoded"] for r in got)
+    assert max(len(r["piece_scores"]) for r in got) == pieces.N_BEST
+    for r in got:
+        if r["doc_id"] is not None:
+            w = want[r["doc_id"]]
+            assert (r["piece_ids"], r["piece_scores"], r["piece_changes"]) == (w["ids"], w["scores"], w["changes"])
+            assert r["piece_score"] == (w["scores"][0] if w["scores"] else 0.0)
+
+
 def test_pipeline_against_its_parts(spark, sf_dir, docs):
     import collections
     import corpus_pipeline
