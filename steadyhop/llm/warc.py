@@ -5,13 +5,13 @@ others revisit records that refer to it. Every task writes one archive of gzip m
 folder, and returns an index row per record (file, offset, length, URL, digest). The index is written as a table before anything
 reads it. A file name is new for each attempt, so what a lost or repeated task leaves behind is named by no index row.
 
-Reading: index rows are dealt by file and sorted by offset; ranges that lie close together are fetched as one block of bounded
-size, and each record is parsed from its own range.
+Reading: index rows are dealt by file and offset, to as many tasks as the records' bytes need, and sorted; ranges that lie close
+together are fetched as one block of bounded size, and each record is parsed from its own range.
 
 Defined cases: a null page has an empty payload, null URLs are written empty; rows with null ids never get to be the response of
-a group that has an id, refer to its response, and are responses when no row of the group has an id; rows that repeat the
-smallest id of a group are all responses; payloads under ``min_bytes`` are always responses; an empty table gives an empty
-index; other columns are neither read nor returned. Folders of any scheme that pyarrow's file systems open will do.
+a group that has an id, refer to its response, and are responses when no row of the group has an id; of rows that repeat the
+smallest id of a group one with the least URL (null first) is the response; payloads under ``min_bytes`` are always responses; an
+empty table gives an empty index; other columns are neither read nor returned. Folders of any scheme that pyarrow's file systems open will do.
 """
 
 from __future__ import annotations
@@ -31,6 +31,8 @@ from .common import new_path, stored
 INDEX = "file string, offset long, length long, page_id long, url string, digest string, kind string"
 #: A block is at most so many bytes, unless one record is longer; ranges closer than the gap share a block.
 BLOCK_BYTES, GAP_BYTES = 8 << 20, 64 << 10
+#: Bytes of archives that one task reads, about.
+TASK_BYTES = 16 << 20
 DATE = "2000-01-01T00:00:00Z"
 
 
@@ -111,18 +113,27 @@ def _writer(folder: str):
 def write_archives(pages: DataFrame, folder: str | None = None, key: str = "page_id", url: str = "url", payload: str = "html", min_bytes: int = 0) -> tuple[str, DataFrame]:
     """Write all pages; returns the folder and the stored index.
 
-    Only ids and digests are grouped; a hot payload is thus a hot digest of a narrow table that is summed before it is dealt, and
+    Only ids, URLs and digests are grouped; a hot payload is thus a hot digest of a narrow table that is summed before it is dealt, and
     the pages meet the groups that have several rows in one join, whose large partitions Spark splits.
     """
     spark = pages.sparkSession
     folder = folder or new_path(spark, "warc")
     body = F.coalesce(F.col(f"`{payload}`").cast("string"), F.lit(""))
     named = pages.select(F.col(f"`{key}`").cast("long").alias("page_id"), F.col(f"`{url}`").cast("string").alias("url"), body.alias("html"), F.sha1(body.cast("binary")).alias("sha"))
-    groups = named.where(F.octet_length("html") >= min_bytes).groupBy("sha").agg(F.min("page_id").alias("first_id"), F.count("*").alias("n")).where("n > 1").drop("n")
-    marked = named.join(groups, "sha", "left")
-    if min_bytes > 0:
-        marked = marked.withColumn("first_id", F.when(F.octet_length("html") >= min_bytes, F.col("first_id")))
-    marked = marked.withColumn("revisits", F.col("first_id").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first_id")))
+    # the response of a group: the least of (id, URL), nulls of ids last; how many rows are alike in these
+    alike = named.where(F.octet_length("html") >= min_bytes).groupBy("sha", "page_id", "url").agg(F.count("*").alias("n"))
+    least = F.min(F.struct(F.col("page_id").isNull().alias("last"), "page_id", "url", "n")).alias("w")
+    groups = alike.groupBy("sha").agg(least, F.sum("n").alias("n")).where("n > 1 and w.page_id is not null")
+    groups = stored(groups.select(F.col("sha").alias("g"), F.col("w.page_id").alias("first_id"), F.col("w.url").alias("first_url"), F.col("w.n").alias("ties")), "warc-groups")
+    big = F.octet_length("html") >= min_bytes
+    marked = named.join(groups, (F.col("sha") == F.col("g")) & big, "left")
+    own = F.coalesce((F.col("page_id") == F.col("first_id")) & F.col("url").eqNullSafe(F.col("first_url")), F.lit(False))
+    marked = marked.withColumn("revisits", F.col("first_id").isNotNull() & ~own)
+    if not groups.where("ties > 1").isEmpty():
+        # rows that are alike in all that is written: one of them is the response, the rest revisit it
+        tied = marked.where(F.col("first_id").isNotNull() & own & (F.col("ties") > 1)).dropDuplicates(["sha"])
+        again = tied.withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), F.col("ties")))).withColumn("revisits", F.col("k") > 1).drop("k")
+        marked = marked.where(F.col("first_id").isNull() | ~own | (F.col("ties") == 1)).unionByName(again)
     index = marked.select("page_id", "url", "html", "sha", "first_id", "revisits").mapInArrow(_writer(folder), INDEX)
     return folder, stored(index, "warc-index")
 
@@ -183,5 +194,7 @@ def _reader(folder: str, payloads: bool):
 
 def read_records(folder: str, index: DataFrame, payloads: bool = True) -> DataFrame:
     """The records that the index rows name; filter the index first to read a few. A revisit's payload is null: its response has it."""
-    dealt = index.select("file", "offset", "length").repartitionByRange("file", "offset").sortWithinPartitions("file", "offset")
+    total = index.agg(F.sum("length")).first()[0] or 0
+    tasks = max(-(-total // TASK_BYTES), min(index.sparkSession.sparkContext.defaultParallelism, -(-total >> 20)), 1)
+    dealt = index.select("file", "offset", "length").repartitionByRange(tasks, "file", "offset").sortWithinPartitions("file", "offset")
     return dealt.mapInArrow(_reader(folder, payloads), "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload string")

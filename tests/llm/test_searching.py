@@ -54,37 +54,83 @@ def test_components_against_brute_force(docs, texts):
     assert {r["doc_id"]: r["component_id"] for r in got} == {k: u.find(k) for k in ids}
 
 
-@pytest.mark.parametrize("n", [1, 1 << 22, 1 << 30])
-def test_variants_meet_every_pair_within_the_bits(n):
-    r = random.Random(n)
-    for bits in (3, 4, 5):
-        for plan in (simhash.plan(n, bits),):
-            for _ in range(200):
-                d = sum(1 << i for i in r.sample(range(64), bits))
-                assert min(sum(d >> b & 1 for b in u) for u in plan) <= 1
-
-
-def test_links_connect_what_brute_force_connects(spark):
-    r = random.Random(3)
-    base = [r.getrandbits(64) for _ in range(40)]
+def test_segments_meet_every_pair_within_the_bits():
+    r = random.Random(1)
+    for bits in range(1, 9):
+        outer = simhash.segments(bits)
+        assert sorted(b for u in outer for b in u) == list(range(64)) and len(simhash._masks(outer)) == 64
+        for _ in range(200):
+            d = sum(1 << i for i in r.sample(range(64), bits))
+            at = min(outer, key=lambda u: sum(d >> b & 1 for b in u))
+            assert sum(d >> b & 1 for b in at) <= 1
+            rest = tuple(b for b in range(64) if b not in at)
+            assert min(sum(d >> b & 1 for b in u) for u in simhash.segments(bits, rest)) <= 1
+
+
+def connected(fps, pairs):
+    u = Union()
+    for a, b in pairs:
+        u.join(a, b)
+    return {x: u.find(x) for x in fps}
+
+
+def brute_links(fps, bits=4):
+    x = np.array(fps, np.int64).view(np.uint64)
+    pairs = []
+    for i in range(len(x)):
+        pairs += [(fps[i], fps[i + 1 + int(j)]) for j in np.flatnonzero(np.bitwise_count(x[i + 1 :] ^ x[i]) <= bits)]
+    return connected(fps, pairs)
+
+
+def fingerprint_families(r, families, most, common=0):
+    """Random fingerprints, with ``common`` low bits alike, and others a few bits from these or from one another."""
+    base = [r.getrandbits(64) >> common << common for _ in range(families)]
     fps = set(base)
     for x in base:
-        for _ in range(r.randint(0, 60)):
-            y = r.choice(sorted(fps)) if r.random() < 0.3 else x
+        own = [x]
+        for _ in range(r.randint(0, most)):
+            y = r.choice(own) if r.random() < 0.3 else x
             for i in r.sample(range(64), r.randint(1, 4)):
                 y ^= 1 << i
-            fps.add(y)
-    signed = [int(np.uint64(x).astype(np.int64)) for x in fps]
-    for whole in (2, 8):
-        found = simhash.links(spark.createDataFrame([(x,) for x in signed], "fp long"), 4, whole).collect()
-        u, v = Union(), Union()
-        for x in found:
-            u.join(x["a"], x["b"])
-        for i, a in enumerate(signed):
-            for b in signed[i + 1 :]:
-                if ((a ^ b) & (1 << 64) - 1).bit_count() <= 4:
-                    v.join(a, b)
-        assert {x: u.find(x) for x in signed} == {x: v.find(x) for x in signed}
+            own.append(y)
+        fps.update(own)
+    return [int(np.uint64(x).astype(np.int64)) for x in sorted(fps)]
+
+
+@pytest.mark.parametrize("work", (0, 3, 4096))
+def test_links_connect_what_brute_force_connects(spark, monkeypatch, work):
+    """Buckets of every size, and with little work allowed, so that their members go to the second index."""
+    monkeypatch.setattr(simhash, "WORK", work)
+    for seed, families, most, common in ((3, 40, 60, 0), (4, 300, 2, 30), (5, 150, 1, 22)):
+        fps = fingerprint_families(random.Random(seed), families, most, common)
+        found = simhash.links(spark.createDataFrame([(x,) for x in fps], "fp long")).collect()
+        assert connected(fps, [(x["a"], x["b"]) for x in found]) == brute_links(fps)
+
+
+def test_open_members_of_a_bucket_are_indexed_by_other_bits(monkeypatch):
+    """With all work allowed there is no second index; with none, its rows are 43 a member, more than one of them for each near pair."""
+    import pyarrow as pa
+
+    fps = np.array(fingerprint_families(random.Random(8), 200, 1, 22), np.int64).view(np.uint64)
+    masks = simhash._masks(simhash.segments(4))
+    key = simhash._keys(fps[:1], masks)[0]
+    batch = pa.RecordBatch.from_arrays([pa.array(np.full(len(fps), key).view(np.int64)), pa.array(fps.view(np.int64))], ["key", "fp"])
+    for work, some in ((4096, False), (0, True)):
+        monkeypatch.setattr(simhash, "WORK", work)
+        got = pa.Table.from_batches(list(simhash._links(4, False)(iter([batch]))))
+        assert (got.column("key").null_count < got.num_rows) == some
+        if some:
+            assert got.num_rows - got.column("key").null_count == 43 * len(set(got.filter(pa.compute.is_valid(got.column("key"))).column("a").to_pylist()))
+
+
+def test_many_fingerprints_have_as_many_rows_each(spark):
+    """1.2 million fingerprints, over the size at which an index by the number of fingerprints would change its segments."""
+    n = 1_200_000
+    prints = spark.range(n).selectExpr("xxhash64(id) AS fp").repartition(8)
+    near = spark.range(3000).selectExpr("xxhash64(id) ^ shiftleft(1L, cast(id % 63 as int)) ^ shiftleft(1L, cast((id * 7 + 1) % 61 as int)) AS fp")
+    found = simhash.links(prints.union(near).distinct()).count()
+    assert prints.limit(1000).mapInArrow(simhash.variants(4), "key long, fp long").count() == 64_000
+    assert found == sum(i % 63 != (i * 7 + 1) % 61 for i in range(3000))
 
 
 def test_near_duplicates_of_messy_and_empty_tables(messy, empty):
@@ -123,7 +169,7 @@ def test_one_of_each_of_messy_and_empty_tables(messy, empty, spark):
 
 
 def test_one_of_each_of_cut_appended_and_replaced_copies(spark):
-    """Few of these pairs share a SimHash of their word sets within 5 bits."""
+    """Few of these pairs have SimHashes within 4 bits."""
     rows, r = [], random.Random(11)
     for i in range(60):
         w = prose(1000 + i, r.randint(60, 400)).split()
@@ -151,7 +197,7 @@ def test_one_of_each_of_a_family_of_templates(spark, share):
 
 
 def test_one_of_each_of_equal_word_sets(spark):
-    """Texts of the same words in another order have the same SimHashes, but need not be alike; whichever hash is least, B and C are."""
+    """Texts of the same words in another order need not be alike; whichever hash is least, B and C are."""
     rows = []
     for i in range(12):
         lines = [prose(100 * i + j, 6) for j in range(20)]
@@ -260,10 +306,11 @@ def check_pages(rows, pages):
         if k is not None:
             first[h] = min(first.get(h, k), k)
     assert len(rows) == len(pages)
-    want = collections.Counter()
+    want, led = collections.Counter(), set()
     for k, _, h in pages:
         raw = (h or "").encode()
-        kind = "response" if first.get(h or "") in (None, k) else "revisit"
+        kind = "response" if first.get(h or "") is None or first[h or ""] == k and (k, h or "") not in led else "revisit"
+        led.add((k, h or ""))
         want[k, len(raw), base64.b32encode(hashlib.sha1(raw).digest()).decode(), kind, None if kind == "response" else first[h or ""]] += 1
     assert collections.Counter((r["page_id"], r["payload_bytes"], r["payload_digest"], r["record_type"], r["refers_to"]) for r in rows) == want
 
@@ -282,6 +329,7 @@ def test_archives_round_trip(spark, sf_dir):
 
 def test_archives_of_messy_pages(spark):
     rows = [(1, "u", "same"), (0, "u 2", "same"), (2, None, "same"), (3, "x", None), (4, "x", ""), (None, "x", "same"), (None, "x", "lonely"), (5, "y", "\r\n\r\nWARC/1.1 €"), (5, "y", "\r\n\r\nWARC/1.1 €")]
+    rows += [(5, None, "\r\n\r\nWARC/1.1 €"), (8, "a", "twice"), (8, "b", "twice"), (8, "a", "twice"), (9, "z", "twice"), (10, "long", "x€" * 3_000_000)]
     pages = spark.createDataFrame([(*r, 1, "z") for r in rows], "page_id long, url string, html string, file int, digest string").repartition(3)
     folder, index = warc.write_archives(pages)
     check_pages(warc.read_records(folder, index).collect(), rows)
@@ -291,6 +339,17 @@ def test_archives_of_messy_pages(spark):
     assert {r["record_type"] for r in warc.read_records(folder, index).collect() if r["payload_bytes"] < 5} == {"response"}
 
 
+def test_reads_are_dealt_by_bytes(spark, monkeypatch):
+    """Tasks grow with the archives' bytes, not with the index's."""
+    noise = random.Random(2)
+    pages = spark.createDataFrame([(i, "u", noise.randbytes(20_000).hex()) for i in range(64)], "page_id long, url string, html string")
+    folder, index = warc.write_archives(pages)
+    total = index.agg({"length": "sum"}).first()[0]
+    monkeypatch.setattr(warc, "TASK_BYTES", total // 10)
+    back = warc.read_records(folder, index, payloads=False)
+    assert back.rdd.getNumPartitions() >= 10 and back.count() == 64
+
+
 def test_blocks_are_bounded():
     assert warc.blocks([(0, 10), (10, 10), (200_000, 5)], block=100, gap=50) == [(0, 20, 2), (200_000, 200_005, 1)]
     assert warc.blocks([(0, 80), (80, 80)], block=100, gap=50) == [(0, 80, 1), (80, 160, 1)]
