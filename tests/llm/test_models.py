@@ -47,7 +47,7 @@ def test_insults_are_found_gapped_and_altered(model):
 
     base = prose(9, 40)
     for insult in INSULTS:
-        for form in (insult, insult.upper(), "-".join(insult), " ".join(insult), insult[:3] + "." + insult[3:], insult[:2] + "x" + insult[2:]):
+        for form in (insult, insult.upper(), "-".join(insult), " ".join(insult), insult[:3] + "." + insult[3:], insult[:2] + "x" + insult[2:], insult[:4] + " " + insult[4:], insult[:3] + " " + insult[3:5] + " " + insult[5:]):
             assert score(base + " " + form + " " + base) >= 0.7, form
     assert all(score(prose(5000 + i, 80)) < 0.7 for i in range(100))
     assert score("") < 0.7 and score(None) < 0.7
@@ -93,6 +93,35 @@ def test_licences(docs, spark, messy, empty):
     assert licenses.scan(messy).count() == 0 and licenses.scan(empty).count() == 0
 
 
+# Notices as they stand in files.
+MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:"""
+GPL3 = """This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version."""
+GPL2 = """This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License version 2 as published by the Free Software Foundation."""
+BSD = """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:"""
+ISC = """Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies."""
+APACHE = """Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0"""
+
+
+def test_wrapped_notices(docs):
+    import textwrap
+
+    m = licenses.fit(licenses.training_lines(docs))
+    assert 0.25 <= m.temperature <= 0.25 * 1.25**15
+    for width in (40, 60, 72, 78, 100):
+        for family, notice in (("mit", MIT), ("gpl-3.0", GPL3), ("gpl-2.0", GPL2), ("bsd", BSD), ("isc", ISC), ("apache-2.0", APACHE)):
+            for mark in ("", "# ", " * "):
+                lines = [mark + x for x in textwrap.wrap(notice, width)]
+                text = "\n".join([prose(1, 12), prose(2, 9), "", *lines, "", prose(3, 15), prose(4, 10)])
+                found = licenses.findings(m, text)
+                assert [(f[2], f[5]) for f in found] == [(family, True)], (width, family, found)
+                assert found[0][0] in (3, 4) and 2 + len(lines) - 1 <= found[0][1] <= 2 + len(lines)
+    # a mention is not a notice, and a text of licence words in another order confirms nothing
+    assert not any(f[5] for f in licenses.findings(m, "He asked for permission to use the software of the foundation\nand was granted a copy free of charge"))
+    assert not any(f[5] for f in licenses.findings(m, " ".join(sorted(MIT.split()))))
+    long = "\n".join(prose(100 + i, 12) for i in range(3000)) + "\n" + BSD
+    assert [(f[0], f[2], f[5]) for f in licenses.findings(m, long)] == [(3000, "bsd", True)]
+
+
 @pytest.fixture(scope="module")
 def vocabulary():
     return pieces.Vocabulary.read()
