@@ -367,27 +367,43 @@ def _first_links(keys: np.ndarray, nodes: np.ndarray, s0: np.ndarray, s1: np.nda
         yield pa.RecordBatch.from_arrays([pa.array(np.array(marks, np.int64)), pa.nulls(len(marks), pa.int64()), pa.nulls(len(marks), pa.int64())], ["group", "a", "b"])
 
 
-def _more_links(limit: int, every: bool):
-    """Whole groups (group, node, s0, s1, root) -> (a, b): links between roots, of a forest or every one."""
-
-    def make(groups, nodes, s0, s1, roots) -> Iterator[pa.RecordBatch]:
-        s = np.stack([s0, s1], 1).view(np.uint64)
-        first = np.flatnonzero(np.r_[True, groups[1:] != groups[:-1]])
-        for at, end in zip(first, np.r_[first[1:], len(groups)], strict=True):
-            x, own, root = s[at:end], nodes[at:end], roots[at:end]
-            if every:
-                found = ((np.full(end - at - i - 1, i), np.arange(i + 1, end - at)) for i in range(end - at))
-                found = ((i[t], j[t]) for i, j in found for t in [(root[i] != root[j]) & (_far(x, i, j) <= limit)])
-            else:
-                found = iter(_trees(x, limit, root)[0])
-            for i, j in found:
-                if len(i):
-                    a, b = own[i], own[j]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+def _near_in_order(similarity: float):
+    """Whole buckets (x, node, root, n, p) of texts with shingle x at place p of n in the common order -> (a, b): pairs of different roots
+    that may be similar if x is the first shingle they share."""
+
+    def make(keys, nodes, roots, sizes, places) -> Iterator[pa.RecordBatch]:
+        first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+        left, right = [], []
+        for at, end in zip(first, np.r_[first[1:], len(keys)], strict=True):
+            node, root, n, rest = nodes[at:end], roots[at:end], sizes[at:end], (sizes - places)[at:end]
+            for i in range(end - at - 1):
+                m, more = n[i + 1 :], np.minimum(rest[i + 1 :], rest[i])
+                near = (root[i + 1 :] != root[i]) & (np.minimum(m, n[i]) + 1e-9 >= similarity * np.maximum(m, n[i])) & (more + 1e-9 >= similarity / (1 + similarity) * (m + n[i]))
+                if near.any():
+                    met = node[i + 1 :][near]
+                    left.append(np.minimum(met, node[i]))
+                    right.append(np.maximum(met, node[i]))
+        if left:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(left)), pa.array(np.concatenate(right))], ["a", "b"])
 
     return _by_bucket(make)
 
 
+def first_shared(members: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """(node, root) and shingles (node, s) -> (a, b): every pair of different roots whose similarity is at least the one given, and some others.
+
+    Shingles have one order, the rarest among the members first. Of two similar texts the first shared shingle stands so early that
+    enough others can follow it in both; an equality join on the early shingles meets each such pair.
+    """
+    own = members.join(sets, "node").select("node", "root", F.size("s").alias("n"), F.explode("s").alias("x"))
+    counts = own.groupBy("x").agg(F.count("*").alias("df"))
+    ordered = own.join(counts, "x").groupBy("node", "root", "n").agg(F.sort_array(F.collect_list(F.struct("df", "x"))).alias("o"))
+    early = (F.col("n") - F.ceil(F.lit(similarity) * F.col("n") - 1e-9) + 1).cast("int")
+    placed = ordered.select("node", "root", "n", F.posexplode(F.slice("o", F.lit(1), early)).alias("p", "e")).where("e.df > 1")
+    dealt = placed.select(F.col("e.x").alias("x"), "node", "root", F.col("n").cast("long").alias("n"), F.col("p").cast("long").alias("p")).repartition("x").sortWithinPartitions("x", "node")
+    return dealt.mapInArrow(_near_in_order(similarity), "a long, b long").distinct()
+
+
 def signatures(texts: DataFrame) -> DataFrame:
     """(node, text), repeats allowed -> (node, fp, keys, s0, s1) of every different text."""
     once = texts.select("node", F.lower("text").alias("text")).mapInArrow(_signatures, "node long, fp long, keys array<long>, s0 long, s1 long")
@@ -400,12 +416,11 @@ def shingle_candidates(signed: DataFrame) -> DataFrame:
     return stored(dealt.mapInArrow(_by_bucket(_first_links), "group long, a long, b long").distinct(), "bands")
 
 
-def similar_roots(found: DataFrame, pairs: DataFrame, signed: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+def similar_roots(found: DataFrame, pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     """(node, root) of the components of similar texts.
 
-    ``pairs`` are tested first. A group whose close links make up one tree and all hold is settled. In each other group that still
-    holds several components, links between these are tested: of forests of ever looser sketches, and in the end every pair, so no
-    pair of different components stays untested.
+    ``pairs`` are tested first. A group whose close links make up one tree and all hold is settled. The members of the other groups
+    that still hold several components are compared by an exact join, so no similar pair of different components stays untested.
     """
 
     def tested(pairs: DataFrame) -> DataFrame:
@@ -414,21 +429,17 @@ def similar_roots(found: DataFrame, pairs: DataFrame, signed: DataFrame, sets: D
         return stored(both.select("a", "b", (common >= similarity).alias("near")), "tested")
 
     done = tested(pairs)
+    roots = components(done.where("near").select("a", "b"))
     failed = found.where("group is not null and b is not null").join(done.where("not near"), ["a", "b"], "left_semi").select("group")
     unsettled = failed.union(found.where("group is not null and a is null").select("group")).distinct()
     members = found.where("group is not null and a is not null and b is null").join(unsettled, "group", "left_semi").select("group", F.col("a").alias("node"))
-    groups = stored(members.join(signed.select("node", "s0", "s1"), "node").select("group", "node", "s0", "s1"), "groups")
-    for limit, every in ((TIGHT, False), (2 * TIGHT, False), (LOOSE, False), (LOOSE, True)):
-        roots = components(done.where("near").select("a", "b"))
-        now = groups.join(roots, "node", "left").select("group", "node", "s0", "s1", F.coalesce("root", "node").alias("root"))
-        spread = now.groupBy("group").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("group")
-        groups = stored(now.join(spread, "group").select("group", "node", "s0", "s1", "root"), "open")
-        if groups.isEmpty():
-            return roots
-        more = groups.repartition("group").sortWithinPartitions("group", "node").mapInArrow(_more_links(limit, every), "a long, b long").distinct()
-        done = done.union(tested(more.join(done.select("a", "b"), ["a", "b"], "left_anti")))
-        groups = groups.drop("root")
-    return components(done.where("near").select("a", "b"))
+    rooted = stored(members.join(roots, "node", "left").select("group", "node", F.coalesce("root", "node").alias("root")), "groups")
+    spread = rooted.groupBy("group").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low <> high").select("group")
+    open_ = stored(rooted.join(spread, "group", "left_semi").select("node", "root").distinct(), "open")
+    if open_.isEmpty():
+        return roots
+    more = first_shared(open_, sets, similarity).join(done.select("a", "b"), ["a", "b"], "left_anti")
+    return components(done.union(tested(more)).where("near").select("a", "b"))
 
 
 def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = SIMILARITY) -> DataFrame:
@@ -451,7 +462,7 @@ def one_of_each(docs: DataFrame, key: str = "doc_id", text: str = "text", simila
     one = docs.select(node.alias("node"), F.coalesce(k.cast("long"), F.lit(0)).alias("k"), rank.alias("rank"), body.alias("text"))
     sets = one.join(ends, (F.col("node") == F.col("n2")) & (F.col("k") == F.col("k2"))).where(F.col("rank").eqNullSafe(F.col("least"))).select("node", shingles(F.col("text")).alias("s"))
     sets = stored(sets.dropDuplicates(["node"]), "shingles")
-    roots = similar_roots(found, pairs, signed, sets, similarity)
+    roots = similar_roots(found, pairs, sets, similarity)
     rooted = copies.join(roots, "node", "left").where("root is not null or rows > 1").withColumn("root", F.coalesce("root", "node"))
     winners = rooted.groupBy("root").agg(F.min("least").alias("winner"))
     dealt = rooted.join(winners, "root").select(F.col("node").alias("__node"), F.col("winner").alias("__winner"))

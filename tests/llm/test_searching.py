@@ -210,16 +210,21 @@ def test_one_of_each_of_equal_word_sets(spark):
     assert {(r["doc_id"], r["text"]) for r in simhash.one_of_each(docs).collect()} == want
 
 
-def test_links_in_groups_reach_every_pair():
-    """With sketches that link everything, the last step names each pair of different roots once."""
-    import pyarrow as pa
-
-    n = 40
-    z = np.zeros(n, np.int64)
-    batch = pa.RecordBatch.from_arrays([pa.array(x) for x in (z, np.arange(n), z, z, np.arange(n) % 3)], ["group", "node", "s0", "s1", "root"])
-    parts = [batch.slice(0, 7), batch.slice(7)]
-    got = [(a, b) for x in simhash._more_links(36, True)(iter(parts)) for a, b in zip(*(c.to_pylist() for c in x.columns), strict=True)]
-    assert sorted(got) == [(i, j) for i in range(n) for j in range(i + 1, n) if i % 3 != j % 3]
+def test_first_shared_shingles_meet_every_similar_pair(spark):
+    """Random sets of many sizes around the similarity; pairs of one root are left out, and most dissimilar ones too."""
+    r, rows = random.Random(31), []
+    for family in range(6):
+        base = [family * 1000 + i for i in range(r.randint(4, 120))]
+        for _ in range(25):
+            own = set(r.sample(base, max(1, round(len(base) * r.uniform(0.7, 1)))))
+            own |= {r.randrange(10_000, 10_060) for _ in range(r.randint(0, len(base) // 6))}
+            rows.append((len(rows), len(rows) % 3 if family == 0 else len(rows), sorted(own)))
+    sets = spark.createDataFrame([(k, s) for k, _, s in rows], "node long, s array<long>")
+    members = spark.createDataFrame([(k, root) for k, root, _ in rows], "node long, root long")
+    got = {tuple(x) for x in simhash.first_shared(members, sets, 0.8).collect()}
+    want = {(a, b) for a, ra, sa in rows for b, rb, sb in rows if a < b and ra != rb and len(set(sa) & set(sb)) >= 0.8 * len(set(sa) | set(sb)) - 1e-9}
+    assert want <= got and len(want) > 100
+    assert all(rows[a][1] != rows[b][1] for a, b in got) and len(got) < len(rows) ** 2 / 4
 
 
 def test_components_of_long_paths(spark):
