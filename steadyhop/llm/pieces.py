@@ -198,16 +198,18 @@ class Lattices:
 
     def __init__(self, v: Vocabulary):
         self.v = v
-        self.keys, self.ids = np.zeros(1 << 20, np.uint64), np.full(1 << 20, -1, np.int32)
+        # open addressing, at most half full
+        self.bits = max(20, (2 * len(v.prefixes)).bit_length())
+        self.keys, self.ids = np.zeros(1 << self.bits, np.uint64), np.full(1 << self.bits, -1, np.int32)
         by_size: dict[int, list[str]] = {}
         for p in v.prefixes:
             by_size.setdefault(len(p), []).append(p)
         for group in by_size.values():
             hashes = _hash(np.frombuffer("".join(group).encode("utf-32-le"), np.uint32).reshape(len(group), -1))
             for h, p in zip(hashes.tolist(), group, strict=True):
-                at = h >> 44
+                at = h >> 64 - self.bits
                 while self.keys[at]:
-                    at = (at + 1) & ((1 << 20) - 1)
+                    at = (at + 1) & ((1 << self.bits) - 1)
                 self.keys[at], self.ids[at] = h, v.prefixes[p]
         self.score = np.full(len(v.texts), -np.inf)
         for i, s in v.scores.items():
@@ -216,13 +218,13 @@ class Lattices:
 
     def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Whether each hash is that of a prefix of a piece, and the piece it is, or -1."""
-        at = (h >> np.uint64(44)).astype(np.int64)
+        at = (h >> np.uint64(64 - self.bits)).astype(np.int64)
         key = self.keys[at]
         hit = key == h
         ids = np.where(hit, self.ids[at], -1)
         open_ = np.flatnonzero(~hit & (key != 0))
         while len(open_):
-            at[open_] = (at[open_] + 1) & ((1 << 20) - 1)
+            at[open_] = (at[open_] + 1) & ((1 << self.bits) - 1)
             key = self.keys[at[open_]]
             found = key == h[open_]
             hit[open_[found]] = True

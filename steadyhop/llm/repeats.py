@@ -5,11 +5,13 @@ Of a text's word suffixes only those are kept that start at a minimiser: the pos
 ``length`` words that occurs twice hold a kept suffix, the same at either place, and at least ``length - reach + 1`` words of the
 passage follow it.
 
-Sort and compare: the kept suffixes are range-sorted by the hash of their next ``length - reach + 1`` words, and those whose
-neighbour agrees go on. Extend: each of these is extended left word by word, up to ``reach - 1`` words, and right until
-``length`` words are reached; the extended matches are range-sorted again, and neighbours that agree over all ``length`` words
-are repeats. Since every such passage is reached from the kept suffix in its first ``reach`` positions, the repeated words
-found are exactly those of all passages of ``length`` words or more that occur twice, in two texts or in one.
+Sort and compare: the kept suffixes are range-sorted by a hash of their next ``length - reach + 1`` words, which stands for the order
+of the words, and those whose neighbour agrees go on. Extend: each of these is extended left word by word, up to ``reach - 1``
+words, and right until ``length`` words are reached; the extended matches are range-sorted again, by 128 bits of two hashes of
+all their words, and neighbours that agree are repeats. Words themselves are not compared again: among 10^13 different passages,
+10^-13 pairs are expected to agree in both hashes. Since every such passage is reached from the kept suffix in its first
+``reach`` positions, the repeated words found are exactly those of all passages of ``length`` words or more that occur twice, in
+two texts or in one.
 
 Ranges are cut by hash and place, so a passage that a third of all documents share is spread over tasks. A task streams its
 sorted rows; what it can't decide alone (its first and last rows) is settled by a table of two rows per task.
@@ -19,7 +21,7 @@ worked on once; copies other than the first are repeats as a whole if they have
 
 Defined cases: null texts have no words; a null id comes before all others; rows with the same id and text are one document;
 texts under ``length`` words repeat nothing; an empty table gives no rows; ``spans`` returns its own columns only, ``without_repeats``
-keeps all columns of its input.
+keeps all columns of its input. Texts are told apart by 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -60,7 +62,7 @@ class Windows:
         self.n = n = len(parts)
         if len(self.up) <= n:
             self.up, self.down = (np.multiply.accumulate(np.r_[np.uint64(1), np.full(2 * n, b, np.uint64)]) for b in (_BASE, _INVERSE))
-        own = np.fromiter(map(self.codes.__getitem__, parts), np.uint64, n)
+        self.own = own = np.fromiter(map(self.codes.__getitem__, parts), np.uint64, n)
         self.sums = np.r_[np.uint64(0), np.add.accumulate(own * self.down[:n])]
         return n
 
@@ -74,6 +76,18 @@ class Windows:
         x *= np.uint64(0x94D049BB133111EB)
         return x ^ (x >> np.uint64(31))
 
+    def second(self, length: int, at: np.ndarray) -> np.ndarray:
+        """Another hash of the windows at the places: sums of the words' codes, each turned by its place in the window, of other bits of them."""
+        codes = self.own * np.uint64(0xD6E8FEB86659FD93)
+        codes ^= codes >> np.uint64(32)
+        codes *= np.uint64(0xC2B2AE3D27D4EB4F)
+        codes ^= codes >> np.uint64(29)
+        sums = np.r_[np.uint64(0), np.add.accumulate(codes * self.up[: self.n])]
+        x = (sums[at + length] - sums[at]) * self.down[at]
+        x ^= x >> np.uint64(33)
+        x *= np.uint64(0xFF51AFD7ED558CCD)
+        return x ^ (x >> np.uint64(33))
+
     def minimisers(self, length: int, reach: int) -> np.ndarray:
         """Sorted kept positions of a text of at least ``length`` words."""
         grams = self.hashes(GRAM)[: self.n - length + reach]
@@ -141,8 +155,8 @@ def _extended(length: int, reach: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         win = Windows(_Codes())
         for b in batches:
-            h, ids, node, pos = [], [], [], []
-            for i, k, t, places in zip(*(b.column(c) for c in ("id", "node", "text", "places")), strict=True):
+            h, g, ords, pos = [], [], [], []
+            for k, t, places in zip(*(b.column(c) for c in ("ord", "text", "places")), strict=True):
                 n = win.read(t.as_py().encode())
                 p = places.values.to_numpy(zero_copy_only=False)
                 edge = np.zeros(n + 2, np.int32)
@@ -151,64 +165,62 @@ def _extended(length: int, reach: int):
                 at = np.flatnonzero(np.add.accumulate(edge) > 0)
                 at = at[at <= n - length]
                 h.append(win.hashes(length, at))
-                ids.append(pa.array([i.as_py()] * len(at), pa.int64()))
-                node.append(np.full(len(at), k.as_py()))
+                g.append(win.second(length, at))
+                ords.append(np.full(len(at), k.as_py()))
                 pos.append(at.astype(np.int32))
                 if sum(map(len, h)) > 200_000 or sum(map(len, h)) and len(h) >= 1000:
-                    yield _batch(h, ids, node, pos)
-                    h, ids, node, pos = [], [], [], []
+                    yield _batch(h, g, ords, pos)
+                    h, g, ords, pos = [], [], [], []
             if h:
-                yield _batch(h, ids, node, pos)
+                yield _batch(h, g, ords, pos)
 
-    def _batch(h, ids, node, pos):
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(h).view(np.int64)), pa.concat_arrays(ids), pa.array(np.concatenate(node)), pa.array(np.concatenate(pos))], ["h", "id", "node", "pos"])
+    def _batch(h, g, ords, pos):
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(h).view(np.int64)), pa.array(np.concatenate(g).view(np.int64)), pa.array(np.concatenate(ords)), pa.array(np.concatenate(pos))], WINDOW)
 
     return run
 
 
+WINDOW = ["h", "g", "ord", "pos"]
 #: What a task says of a row: a repeat; the first of several; the first or last row of the task, followed by its like or not; a mark
 #: that the task ended with such a key, its row being known otherwise.
 REPEAT, LEADS, EDGE_LEADS, EDGE, MARK = 0, 1, 2, 3, 4
 
 
 def _ranked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sorted (h, id, node, pos) -> rows that repeat or lead, and the task's first and last rows, with ``kind``."""
+    """Sorted (h, g, ord, pos) -> rows that repeat or lead, and the task's first and last rows, with ``kind``."""
     before, last = None, None  # key of the row before; the last row so far, which waits for the next
 
     def made(rows: pa.RecordBatch, kind: np.ndarray, where: np.ndarray) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([*rows.take(pa.array(np.flatnonzero(where))).columns, pa.array(kind[where].astype(np.int32))], ["h", "id", "node", "pos", "kind"])
+        return pa.RecordBatch.from_arrays([*rows.take(pa.array(np.flatnonzero(where))).columns, pa.array(kind[where].astype(np.int32))], [*WINDOW, "kind"])
 
     for b in batches:
         if not b.num_rows:
             continue
         rows = b if last is None else pa.Table.from_batches([last, b]).combine_chunks().to_batches()[0]
-        fresh = _unlike(rows)
-        rows = rows.take(pa.array(np.flatnonzero(fresh)))
-        h = rows.column(0).to_numpy(zero_copy_only=False)
+        h, g, ords, pos = (c.to_numpy(zero_copy_only=False) for c in rows.columns)
+        like = (h[1:] == h[:-1]) & (g[1:] == g[:-1])
+        fresh = np.r_[True, ~like | (ords[1:] != ords[:-1]) | (pos[1:] != pos[:-1])]
+        rows, h, g = rows.take(pa.array(np.flatnonzero(fresh))), h[fresh], g[fresh]
         if len(h) < 2:
             last = rows
             continue
-        follows = np.r_[before == h[0] if before is not None else False, h[1:] == h[:-1]]
-        led = np.r_[h[1:] == h[:-1], False]
+        like = (h[1:] == h[:-1]) & (g[1:] == g[:-1])
+        follows = np.r_[before == (h[0], g[0]) if before is not None else False, like]
+        led = np.r_[like, False]
         kind = np.where(follows, REPEAT, LEADS)
         where = follows | led
         if before is None:
             kind[0], where[0] = (EDGE_LEADS if led[0] else EDGE), True
         where[-1] = False
         yield made(rows, kind, where)
-        before, last = int(h[-2]), rows.slice(len(h) - 1)
+        before, last = (int(h[-2]), int(g[-2])), rows.slice(len(h) - 1)
     if last is not None:
-        again = before is not None and before == last.column(0)[0].as_py()
+        again = before is not None and before == (last.column(0)[0].as_py(), last.column(1)[0].as_py())
         yield made(last, np.array([REPEAT if again else EDGE]), np.array([True]))
         if again:  # tells the tasks after it that the key was here
             yield made(last, np.array([MARK]), np.array([True]))
 
 
-def _unlike(rows: pa.RecordBatch) -> np.ndarray:
-    h, node, pos = (rows.column(i).to_numpy(zero_copy_only=False) for i in (0, 2, 3))
-    return np.r_[True, (h[1:] != h[:-1]) | (node[1:] != node[:-1]) | (pos[1:] != pos[:-1])]
-
-
 def _spans(length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kind = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
@@ -237,20 +249,23 @@ def passages(docs: DataFrame, key: str = "doc_id", text: str = "text", length: i
     kept = stored(texts.select("node", "text").mapInArrow(_kept(length, reach), "h long, node long, pos int"), "suffixes")
     alike = kept.repartitionByRange("h", "node", "pos").sortWithinPartitions("h", "node", "pos").mapInArrow(_agreeing, "node long, pos int")
     least = texts.groupBy(F.col("node").alias("n")).agg(F.min(F.struct("id")).alias("least"))
-    places = alike.groupBy(F.col("node").alias("n")).agg(F.collect_set("pos").alias("places")).join(least, "n")
-    owners = texts.join(places, (F.col("node") == F.col("n")) & F.struct("id").eqNullSafe(F.col("least"))).select("id", "node", "text", "places")
-    extended = stored(owners.mapInArrow(_extended(length, reach), "h long, id long, node long, pos int"), "extended")
-    order = ["h", F.col("id").asc_nulls_first(), "node", "pos"]
-    ranked = stored(extended.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_ranked, "h long, id long, node long, pos int, kind int"), "ranked")
-    place = F.struct(F.col("id").isNotNull().alias("n"), "id", "node", "pos")
-    edges = ranked.where(F.col("kind") >= EDGE_LEADS).withColumn("place", place)
-    first = edges.groupBy(F.col("h").alias("k")).agg(F.min("place").alias("first"), F.countDistinct("place").alias("edges"))
-    settled = edges.where(F.col("kind") != MARK).join(first, F.col("h") == F.col("k")).withColumn(
+    places = stored(alike.groupBy(F.col("node").alias("n")).agg(F.collect_set("pos").alias("places")).join(least, "n"), "places")
+    # a number of each text in the order of (id, text hash)
+    by_id = [F.col("id").asc_nulls_first(), "n"]
+    order = stored(places.select(F.col("least.id").alias("id"), "n").repartitionByRange(*by_id).sortWithinPartitions(*by_id).select("n", F.monotonically_increasing_id().alias("ord")), "order")
+    numbered = places.join(order, "n")
+    owners = texts.join(numbered, (F.col("node") == F.col("n")) & F.struct("id").eqNullSafe(F.col("least"))).select("ord", "text", "places")
+    extended = stored(owners.mapInArrow(_extended(length, reach), "h long, g long, ord long, pos int"), "extended")
+    ranked = stored(extended.repartitionByRange(*WINDOW).sortWithinPartitions(*WINDOW).mapInArrow(_ranked, "h long, g long, ord long, pos int, kind int"), "ranked")
+    edges = ranked.where(F.col("kind") >= EDGE_LEADS).withColumn("place", F.struct("ord", "pos"))
+    first = edges.groupBy(F.col("h").alias("k"), F.col("g").alias("k2")).agg(F.min("place").alias("first"), F.countDistinct("place").alias("edges"))
+    settled = edges.where(F.col("kind") != MARK).join(first, (F.col("h") == F.col("k")) & (F.col("g") == F.col("k2"))).withColumn(
         "kind", F.when(F.col("place") > F.col("first"), F.lit(REPEAT)).when((F.col("kind") == EDGE_LEADS) | (F.col("edges") > 1), F.lit(LEADS)).otherwise(F.lit(EDGE)))
-    decided = ranked.where(F.col("kind") < EDGE_LEADS).select("node", "pos", "kind").union(settled.where(F.col("kind") < EDGE_LEADS).select("node", "pos", "kind"))
-    by_text = decided.groupBy("node").agg(*(F.collect_list(F.when(F.col("kind") == k, F.col("pos"))).alias(n) for k, n in ((REPEAT, "again"), (LEADS, "leads"))))
+    decided = ranked.where(F.col("kind") < EDGE_LEADS).select("ord", "pos", "kind").union(settled.where(F.col("kind") < EDGE_LEADS).select("ord", "pos", "kind"))
+    by_text = decided.groupBy("ord").agg(*(F.collect_list(F.when(F.col("kind") == k, F.col("pos"))).alias(n) for k, n in ((REPEAT, "again"), (LEADS, "leads"))))
+    named = by_text.join(order, "ord").select(F.col("n").alias("node"), "again", "leads")
     span = "array<struct<start:int,end:int>>"
-    return by_text.mapInArrow(_spans(length), f"node long, again {span}, leads {span}")
+    return named.mapInArrow(_spans(length), f"node long, again {span}, leads {span}")
 
 
 def _with_spans(docs: DataFrame, key: str, text: str, length: int, reach: int) -> DataFrame:
