@@ -1,15 +1,17 @@
 """I-Match fingerprints: terms within a band of document frequencies, sorted, hashed over randomised lexicon subsets.
 
-Document frequencies are counted over all documents, by term code modulo 2**22, so the lexicon is a bitmap of at most 512 KB
-however large the corpus. Terms in the band are split over random subsets on several tiers: tier t holds a term with chance
-4**-t, and within a tier each term falls into one of ``SUBSETS`` cells. A document's hash for a subset is the hash of its sorted
-distinct terms there. Sparse tiers serve long texts and dense ones short texts: the likeness of two fingerprints is, on the
-tier where it is greatest, the share of equal hashes among the subsets in which either has a term.
-
-Native: DataFrame expressions only; the bitmap is a literal that Catalyst folds once.
+Document frequencies are counted over all documents, term by term (64-bit codes). The band is given in shares of the documents, so
+its lexicon is bounded whatever their number: a document has d distinct terms on average, and at most d / ``LOWEST`` terms can be
+in the share ``LOWEST`` of all documents. Terms in the band are split over random subsets on several tiers: tier t holds a term
+with chance 4**-t, and within a tier each term falls into one of ``SUBSETS`` cells. A document's hash for a subset is the hash
+of its sorted distinct terms there. Sparse tiers serve long texts and dense ones short texts: the likeness of two fingerprints is,
+on the tier where it is greatest, the share of equal hashes among the subsets in which either has a term; equal fingerprints
+have likeness 1. It depends on the two fingerprints alone.
+
+Native: DataFrame expressions only; the lexicon is a literal table of codes that Catalyst folds once.
 Defined cases: null texts count as empty; a text with no term in the band has the fingerprint of all zeros, and its likeness to
-any other is 0, to another such text 1 when both texts have no terms at all and 0 otherwise; documents with the same id follow
-one another by the hash of their texts, null ids first; an only document is its own next; an empty table gives no rows.
+another such text is 1, to any other 0; documents with the same id follow one another by the hash of their texts, null ids first;
+an only document is its own next; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -19,10 +21,9 @@ from pyspark.sql import functions as F
 
 from .common import let, partitions, words
 
-CODE_BITS = 22
-TIERS, SUBSETS, STEP_BITS = 6, 6, 2
+TIERS, SUBSETS, STEP_BITS, FIRST_BIT = 6, 6, 2, 22
 #: The band, in shares of all documents; a term that one document alone has tells nothing about likeness.
-LOWEST, HIGHEST, FEWEST = 1e-6, 0.02, 2
+LOWEST, HIGHEST, FEWEST = 1e-4, 0.02, 2
 
 
 def codes(text: Column) -> Column:
@@ -30,33 +31,26 @@ def codes(text: Column) -> Column:
     return F.sort_array(F.array_distinct(F.transform(words(F.lower(F.coalesce(text, F.lit("")))), lambda w: F.xxhash64(w))))
 
 
-def _cell(code: Column) -> Column:
-    return code.bitwiseAND(F.lit((1 << CODE_BITS) - 1))
-
-
-def lexicon(docs: DataFrame, text: str = "text", lowest: float = LOWEST, highest: float = HIGHEST, fewest: int = FEWEST) -> Column:
-    """A literal array<long>, 64 codes a word, of the codes whose document frequency is in the band.
-
-    The driver gathers its 2**16 longs, a number that does not depend on the documents.
-    """
-    seen = docs.select(F.explode(codes(F.col(f"`{text}`"))).alias("code")).groupBy(_cell(F.col("code")).alias("cell")).agg(F.count("*").alias("df"))
+def lexicon(docs: DataFrame, text: str = "text", lowest: float = LOWEST, highest: float = HIGHEST, fewest: int = FEWEST) -> list[int]:
+    """Codes of all terms whose document frequency is in the band; the driver gathers them, a number bounded by the band."""
+    seen = docs.select(F.explode(codes(F.col(f"`{text}`"))).alias("code")).groupBy("code").agg(F.count("*").alias("df"))
     n = docs.count()
     band = seen.where((F.col("df") >= max(fewest, n * lowest)) & (F.col("df") <= max(fewest, n * highest)))
-    longs = band.groupBy(F.shiftright("cell", 6).cast("int").alias("at")).agg(
-        F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("cell").bitwiseAND(F.lit(63)).cast("int"))).alias("bits")
-    )
-    full = [0] * (1 << (CODE_BITS - 6))
-    for row in longs.collect():
-        full[row["at"]] = row["bits"]
-    return _longs(full)
+    return sorted(r["code"] for r in band.select("code").collect())
+
 
+def member(known: list[int]):
+    """A test of a code against the known ones: codes stand in cells by their low bits, about one to a cell."""
+    bits = max(1, len(known).bit_length())
+    cells: list[list[int]] = [[] for _ in range(1 << bits)]
+    for c in known:
+        cells[c & (1 << bits) - 1].append(c)
+    table = F.from_json(F.lit("[" + ",".join(f"[{','.join(map(str, c))}]" for c in cells) + "]"), "array<array<bigint>>")
+    return lambda c: F.array_contains(F.get(table, c.bitwiseAND(F.lit((1 << bits) - 1).cast("long")).cast("int")), c)
 
-def fingerprint(text: Column, bitmap: Column) -> Column:
-    """array<long> of TIERS x SUBSETS hashes; 0 where the text has no term of the subset."""
 
-    def within(c: Column) -> Column:
-        at = _cell(c)
-        return F.call_function("shiftright", F.get(bitmap, F.shiftright(at, 6).cast("int")), at.bitwiseAND(F.lit(63)).cast("int")).bitwiseAND(F.lit(1).cast("long")) == 1
+def fingerprint(text: Column, within) -> Column:
+    """array<long> of TIERS x SUBSETS hashes of 32 bits; 0 where the text has no term of the subset."""
 
     def tiers(kept: Column, t: int) -> Column:
         """Hashes of tier t and all sparser ones; ``kept``: the terms of tier t."""
@@ -65,23 +59,24 @@ def fingerprint(text: Column, bitmap: Column) -> Column:
 
         def subset(j: int) -> Column:
             seed = F.lit(t * SUBSETS + j)
-            return let(F.filter(kept, lambda c: cell(c) == j), lambda a: F.when(F.size(a) > 0, F.xxhash64(seed, a)).otherwise(F.lit(0).cast("long")))
+            low = lambda a: F.greatest(F.xxhash64(seed, a).bitwiseAND(F.lit(0xFFFFFFFF).cast("long")), F.lit(1).cast("long"))
+            return let(F.filter(kept, lambda c: cell(c) == j), lambda a: F.when(F.size(a) > 0, low(a)).otherwise(F.lit(0).cast("long")))
 
         own = F.array(*map(subset, range(SUBSETS)))
         if t + 1 == TIERS:
             return own
-        mask = ((1 << STEP_BITS) - 1) << (CODE_BITS + 2 * t)
+        mask = ((1 << STEP_BITS) - 1) << (FIRST_BIT + STEP_BITS * t)
         return let(F.filter(kept, lambda c: c.bitwiseAND(F.lit(mask).cast("long")) == 0), lambda k: F.concat(own, tiers(k, t + 1)))
 
     return let(F.filter(codes(text), within), lambda kept: tiers(kept, 0))
 
 
 def as_text(hashes: Column) -> Column:
-    return F.array_join(F.transform(hashes, lambda h: F.lower(F.lpad(F.hex(h.bitwiseAND(F.lit(0xFFFFFFFF).cast("long"))), 8, "0"))), "")
+    return F.array_join(F.transform(hashes, lambda h: F.lower(F.lpad(F.hex(h), 8, "0"))), "")
 
 
 def likeness(a: Column, b: Column) -> Column:
-    """0 to 1; 1 for equal fingerprints that hold a term."""
+    """0 to 1; 1 for equal fingerprints."""
     pairs = F.zip_with(a, b, lambda x, y: F.when((x == 0) & (y == 0), F.lit(0)).when(x == y, F.lit(2)).otherwise(F.lit(1)))
 
     def best(p: Column) -> Column:
@@ -92,7 +87,7 @@ def likeness(a: Column, b: Column) -> Column:
 
         return F.greatest(*(share(t) for t in range(TIERS)))
 
-    return let(pairs, best)
+    return F.when(a == b, F.lit(1.0)).otherwise(let(pairs, best))
 
 
 def _longs(values: list[int]) -> Column:
@@ -100,13 +95,29 @@ def _longs(values: list[int]) -> Column:
     return F.split(F.lit(",".join(map(str, values))), ",").cast("array<bigint>") if values else F.array().cast("array<bigint>")
 
 
-def _place(k: Column, cuts: list[int]) -> Column:
-    """How many of the sorted cuts are at most k, by halving."""
+def _cuts(k: list[int], nulls: int, total: int, n: int) -> list[tuple[bool, int, int]]:
+    """Sorted cuts (id is there, id, tie) of some n ranges of like sizes, from quantiles of the ids; an id that fills several ranges is cut by its ties."""
+    out: list[tuple[bool, int, int]] = []
+    parts = [(False, 0, n * nulls // max(1, total))] + [(True, x, k.count(x)) for x in sorted(set(k))]
+    for there, x, times in parts:
+        first = 1 if not there else 0
+        out += [(there, x, -(1 << 63) + (j << 64) // max(1, times)) for j in range(first, times)]
+    return out
+
+
+def _place(there: Column, k: Column, tie: Column, cuts: list[tuple[bool, int, int]]) -> Column:
+    """How many of the sorted cuts are at most (there, k, tie), by halving."""
     if not cuts:
         return F.lit(0)
     steps = [1 << i for i in range(len(cuts).bit_length() - 1, -1, -1)]
-    array = _longs(cuts)
-    return F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda at, s: F.when(F.coalesce(F.get(array, at + s - 1) <= k, F.lit(False)), at + s).otherwise(at))
+    nulls = sum(not c[0] for c in cuts)
+    ids, ties = _longs([c[1] for c in cuts]), _longs([c[2] for c in cuts])
+
+    def reached(i: Column) -> Column:
+        at_null = i < nulls
+        return F.coalesce(F.when(there, at_null | (F.get(ids, i) < k) | ((F.get(ids, i) == k) & (F.get(ties, i) <= tie))).otherwise(at_null & (F.get(ties, i) <= tie)), F.lit(False))
+
+    return F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda at, s: F.when((at + s <= len(cuts)) & reached(at + s - 1), at + s).otherwise(at))
 
 
 def _target(r: Column, guard: int) -> Column:
@@ -114,49 +125,49 @@ def _target(r: Column, guard: int) -> Column:
 
 
 def with_next(docs: DataFrame, key: str, tie: str, columns: list[str]) -> DataFrame:
-    """``docs`` with ``next_<c>`` of the document with the next key; the last is followed by the first.
+    """``docs`` with ``next_<c>`` of the document with the next (key, tie); the last is followed by the first.
 
-    Rows go once to ranges of the key. The first row of every range is also sent, marked, to the range before it, so that each
-    window finds its last successor there; what the driver gathers is two keys per range.
+    Rows go once to ranges of key and tie, so that an id, or null, which many rows have is spread too. The first row of every
+    range is also sent, marked, to the range before it, so that each window finds its last successor there; what the driver
+    gathers is two rows of longs per range.
     """
     n = partitions(docs.sparkSession) * 8  # several ranges to a task even tasks out
-    k = F.col(f"`{key}`")
-    cuts = docs.agg(F.percentile_approx(k, [i / n for i in range(1, n)], 10_000).alias("c")).first()["c"]
-    cuts = sorted(set(cuts or []))
-    placed = docs.withColumn("__range", F.when(k.isNull(), F.lit(-1)).otherwise(_place(k, cuts)))
-    heads = sorted((r["__range"], r["head"]) for r in placed.groupBy("__range").agg(F.min(k).alias("head")).collect())
+    k, t = F.col(f"`{key}`"), F.col(f"`{tie}`")
+    found = docs.agg(F.percentile_approx(k, [i / n for i in range(1, n)], 10_000).alias("c"), F.count("*").alias("n"), F.count_if(k.isNull()).alias("nulls")).first()
+    there = k.isNotNull()
+    placed = docs.withColumn("__range", _place(there, k, t, _cuts(found["c"] or [], found["nulls"], found["n"], n)))
+    heads = sorted((r["__range"], *r["head"]) for r in placed.groupBy("__range").agg(F.min(F.struct(there.alias("there"), F.coalesce(k, F.lit(0)).cast("long").alias("k"), t.alias("t"))).alias("head")).collect())
     if not heads:
         return docs.select("*", *(F.col(c).alias(f"next_{c}") for c in columns))
-    before = {h: heads[i - 1][0] for i, (_, h) in enumerate(heads)}
-    guard = F.try_element_at(F.map_from_arrays(_longs([h for h in before if h is not None]), _longs([r for h, r in before.items() if h is not None])), k.cast("long"))
-    guard = F.coalesce(guard, F.when(k.isNull() & F.lit(None in before), F.lit(before.get(None)).cast("long")))
-    sent = let(guard, lambda g: F.when(g.isNull(), F.array(_target(F.col("__range"), 0))).otherwise(F.array(_target(F.col("__range"), 0), _target(g, 1))))
+    last = max(h[0] for h in heads) + 1
+    by_range = {h[0]: (h, heads[i - 1][0]) for i, h in enumerate(heads)}
+    row = [by_range.get(r, ((r, False, 0, 0), 0)) for r in range(last)]
+    own = lambda values: F.get(_longs(values), F.col("__range"))
+    is_head = (F.coalesce(k, F.lit(0)).cast("long") == own([h[2] for h, _ in row])) & (t == own([h[3] for h, _ in row])) & (there.cast("int") == own([int(h[1]) for h, _ in row]))
+    before = own([b for _, b in row])
+    sent = F.when(is_head, F.array(_target(F.col("__range"), 0), _target(before, 1))).otherwise(F.array(_target(F.col("__range"), 0)))
     spread = placed.withColumn("__to", F.explode(sent))
-    order = Window.partitionBy("__to.r").orderBy("__to.g", k.asc_nulls_first(), F.col(tie))
-    led = spread.select("*", *(F.lead(c).over(order).alias(f"next_{c}") for c in columns), F.lead(F.lit(1)).over(order).alias("__has"))
-    return led.where("__to.g = 0").drop("__range", "__to", "__has")
+    order = Window.partitionBy("__to.r").orderBy("__to.g", k.asc_nulls_first(), t)
+    led = spread.select("*", *(F.lead(c).over(order).alias(f"next_{c}") for c in columns))
+    return led.where("__to.g = 0").drop("__range", "__to")
 
 
 def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Every document with its text, next text, edited text and the fingerprints of these."""
-    bitmap = lexicon(docs, text)
+    within = member(lexicon(docs, text))
     body = F.coalesce(F.col(f"`{text}`"), F.lit(""))
-    own = docs.select(F.col(f"`{key}`").alias("doc_id"), body.alias("text"), F.xxhash64(body).alias("tie"), fingerprint(body, bitmap).alias("hashes"))
+    own = docs.select(F.col(f"`{key}`").alias("doc_id"), body.alias("text"), F.xxhash64(body).alias("tie"), fingerprint(body, within).alias("hashes"))
     both = with_next(own, "doc_id", "tie", ["text", "hashes"])
     n = F.length("text")
     cut = F.floor(n / 4).cast("int")
     edited = F.concat(F.substring(F.col("text"), F.lit(1), n - cut), F.substring(F.col("next_text"), F.lit(1), cut))
-    return both.withColumn("n_chars", n.cast("long")).withColumn("edited", edited).withColumn("edited_hashes", fingerprint(F.col("edited"), bitmap))
+    return both.withColumn("n_chars", n.cast("long")).withColumn("edited", edited).withColumn("edited_hashes", fingerprint(F.col("edited"), within))
 
 
 def report(docs: DataFrame) -> DataFrame:
     full = fingerprints(docs)
-
-    def near(a: str, b: str, x: str, y: str) -> Column:
-        return F.when(F.col(x) == F.col(y), F.lit(1.0)).otherwise(likeness(F.col(a), F.col(b)))
-
     return full.select(
         "doc_id", "n_chars", F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), as_text(F.col("hashes")).alias("fingerprint"),
-        as_text(F.col("edited_hashes")).alias("edited_fingerprint"), near("hashes", "edited_hashes", "text", "edited").alias("near_edited"),
-        near("hashes", "next_hashes", "text", "next_text").alias("near_next"),
+        as_text(F.col("edited_hashes")).alias("edited_fingerprint"), likeness(F.col("hashes"), F.col("edited_hashes")).alias("near_edited"),
+        likeness(F.col("hashes"), F.col("next_hashes")).alias("near_next"),
     )

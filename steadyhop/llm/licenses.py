@@ -1,14 +1,19 @@
 """Licence scans: a trained paragraph classifier, calibrated, and confirmed by comparison with templates.
 
-The classifier is a multinomial logistic regression on word n-grams (one and two words) of a paragraph, weighted by one over the
-root of its number of words. It is trained here: on the templates below, altered by a fixed rule (words left out, put in, cut
-off, comment marks), against paragraphs of the corpus and mixtures of the templates' words as the unknown class. A temperature,
-fitted on altered templates and corpus paragraphs that training did not see, calibrates its probabilities; a paragraph is of
-no family where the unknown class or no class reaches one half. A prediction is confirmed where the paragraph holds at least
-``CONFIRM`` of the word pairs of some template of the family.
-
-A paragraph is a line; neighbouring lines of one family are one finding. Training sees at most ``SAMPLE`` corpus documents, by
-the hash of their ids; lines in them that a template confirms are left out of the unknown class.
+The classifier is a multinomial logistic regression on word n-grams (one and two words), weighted by one over the root of the
+number of words. It is trained here: on the templates below, altered by a fixed rule (words left out, put in, cut off), against
+lines of the corpus and mixtures of the templates' words as the unknown class. A temperature calibrates its probabilities; it is
+fitted on the altered copies of templates, one of each family that has several, and on corpus lines that a first training did not
+see. A paragraph is of no family where the unknown class or no class reaches one half. A prediction is confirmed where the
+paragraph holds at least ``CONFIRM`` of the word pairs of some template of the family.
+
+A text is read by blocks, its runs of lines that are not blank. Within a block, lines that look like a licence, with up to ``GAP``
+others between two of them, are joined to a paragraph, which is classified and compared as a whole, so a notice may be wrapped
+at any width. Where each of these lines confirms a family by itself, or some confirms another one than the whole, they are
+findings of their own; neighbouring lines of one family are one finding.
+
+Training sees at most ``SAMPLE`` corpus documents of at most ``MOST_CHARS`` characters, by the hash of their ids; lines in them
+that a template confirms are left out of the unknown class.
 Defined cases: null and blank texts have no paragraphs; rows with null ids are scanned and keep the null; an empty table gives no
 rows; other columns are not read.
 """
@@ -43,6 +48,11 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
         "This work is licensed under the GNU General Public License, version 3.",
         "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
     ),
+    "gpl-2.0": (
+        "This work is licensed under the GNU General Public License, version 2.",
+        "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License version 2 as published by the Free Software Foundation.",
+        "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.",
+    ),
     "lgpl": (
         "This library is licensed under the GNU Lesser General Public License, version 2.1.",
         "you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation",
@@ -52,6 +62,10 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
         "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:",
         "Use of this source code is governed by a BSD-style license that can be found in the LICENSE file.",
     ),
+    "isc": (
+        "Released under the ISC License.",
+        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
+    ),
     "mpl-2.0": (
         "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
         "If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/.",
@@ -71,7 +85,12 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
 }
 UNKNOWN = "unknown"
 FAMILIES = (UNKNOWN, *TEMPLATES)
-SAMPLE, ALTERED, CONFIRM = 400, 150, 0.6
+#: Most corpus documents that training sees, and their most characters; altered copies of a template.
+SAMPLE, MOST_CHARS, ALTERED = 400, 20_000, 150
+#: Of these documents' lines: most that are taken as unknown, most of which pieces are, most whose words are put into copies, and how many of each's.
+PLAIN, PIECES, SPARE_LINES, SPARE_WORDS = 3000, 1000, 200, 20
+#: Share of a template's word pairs that confirms a family; lines that may stand between lines that look like a licence.
+CONFIRM, GAP = 0.6, 2
 WORD = re.compile(r"\w+(?:[.-]\w+)*")
 
 
@@ -124,54 +143,69 @@ class Model:
         return e / e.sum()
 
     def label(self, ws: list[str]) -> tuple[str, float]:
-        p = self.probabilities(ws)
-        best = int(p.argmax())
-        return (FAMILIES[best], float(p[best])) if best and p[best] >= 0.5 else (UNKNOWN, float(p[0]))
+        return label_of(self.probabilities(ws))
 
 
-def fit(lines: list[str]) -> Model:
-    """A model from the templates and corpus lines, of which those that a template confirms are left out."""
-    plain = [w for w in map(words_of, lines) if w and all(similarity(w, f) < CONFIRM for f in TEMPLATES)]
-    spare = [w for ws in plain[:200] for w in ws[:20]]
-    own = {f: [words_of(t) for t in ts] for f, ts in TEMPLATES.items()}
-    every = [w for ts in own.values() for t in ts for w in t]
-    mixed = [[every[xxhash.xxh64_intdigest(f"{k}|{i}") % len(every)] for i in range(4 + k % 20)] for k in range(600)]
-    rows = [(_altered(t, k, spare), FAMILIES.index(f)) for f, ts in own.items() for t in ts for k in range(ALTERED)]
-    rows += [(w, 0) for w in plain[:3000]] + [(w, 0) for w in mixed] + [(w[k % 7 : k % 7 + 3 + k % 9], 0) for k, w in enumerate(plain[:1000])]
-    counts = Counter(g for ws, y in rows if y for g in set(grams(ws)))
-    template = {g for ts in own.values() for t in ts for g in grams(t)}
-    model = Model({g: i for i, g in enumerate(sorted(g for g in counts if g in template))}, np.zeros((0, 0)), np.zeros(0))
-    x = np.zeros((len(rows), len(model.vocabulary)), np.float32)
-    for i, (ws, _) in enumerate(rows):
-        at, scale = model.features(ws)
-        x[i, at] = scale
-    y = np.array([y for _, y in rows])
-    held = np.arange(len(rows)) % 5 == 0
-    share = np.bincount(y[~held], minlength=len(FAMILIES))
-    weight = (1 / np.maximum(share, 1))[y].astype(np.float32)
+def label_of(p: np.ndarray) -> tuple[str, float]:
+    best = int(p.argmax())
+    return (FAMILIES[best], float(p[best])) if best and p[best] >= 0.5 else (UNKNOWN, float(p[0]))
+
+
+def _descend(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Weights and bias of the regression, classes weighing alike, by gradient descent with momentum."""
+    share = np.bincount(y, minlength=len(FAMILIES))
+    weight = (1 / np.maximum(share, 1))[y].astype(np.float32)[:, None] / len(FAMILIES)
+    hot = np.eye(len(FAMILIES), dtype=np.float32)[y]
     w, b = np.zeros((x.shape[1], len(FAMILIES)), np.float32), np.zeros(len(FAMILIES), np.float32)
     vw, vb = np.zeros_like(w), np.zeros_like(b)
-    hot = np.eye(len(FAMILIES), dtype=np.float32)[y]
-    tx, th, tw = x[~held], hot[~held], weight[~held, None] / len(FAMILIES)
-    for _ in range(250):  # gradient descent with momentum
-        z = tx @ w + b
+    for _ in range(250):
+        z = x @ w + b
         p = np.exp(z - z.max(1, keepdims=True))
-        d = (p / p.sum(1, keepdims=True) - th) * tw
-        vw, vb = 0.9 * vw - 20.0 * (tx.T @ d + 1e-5 * w), 0.9 * vb - 2.0 * d.sum(0)
+        d = (p / p.sum(1, keepdims=True) - hot) * weight
+        vw, vb = 0.9 * vw - 20.0 * (x.T @ d + 1e-5 * w), 0.9 * vb - 2.0 * d.sum(0)
         w, b = w + vw, b + vb
-    z = x[held] @ w + b
+    return w, b
+
+
+def _temperature(z: np.ndarray, y: np.ndarray) -> float:
+    """The temperature under which labels that training did not see are likeliest, classes weighing alike."""
+    share = np.bincount(y, minlength=len(FAMILIES))
+    weight = (1 / np.maximum(share, 1))[y]
 
     def loss(t: float) -> float:
         s = z / t
-        return float((np.log(np.exp(s - s.max(1, keepdims=True)).sum(1)) + s.max(1) - s[np.arange(len(s)), y[held]]).mean())
+        return float((weight * (np.log(np.exp(s - s.max(1, keepdims=True)).sum(1)) + s.max(1) - s[np.arange(len(s)), y])).sum())
+
+    return min((0.25 * 1.25**k for k in range(16)), key=loss)
 
-    return Model(model.vocabulary, w, b, min((0.25 * 1.25**k for k in range(14)), key=loss))
+
+def fit(lines: list[str]) -> Model:
+    """A model from the templates and corpus lines, of which those that a template confirms are left out."""
+    plain = [w for w in map(words_of, lines) if w and all(similarity(w, f) < CONFIRM for f in TEMPLATES)]
+    spare = [w for ws in plain[:SPARE_LINES] for w in ws[:SPARE_WORDS]]
+    own = {f: [words_of(t) for t in ts] for f, ts in TEMPLATES.items()}
+    every = [w for ts in own.values() for t in ts for w in t]
+    mixed = [[every[xxhash.xxh64_intdigest(f"{k}|{i}") % len(every)] for i in range(4 + k % 20)] for k in range(600)]
+    unknown = [*plain[:PLAIN], *mixed, *(w[k % 7 : k % 7 + 3 + k % 9] for k, w in enumerate(plain[:PIECES]))]
+    # (words, class, held out of the first training): the last template of a family that has several, every fifth unknown
+    rows = [(_altered(t, k, spare), FAMILIES.index(f), len(ts) > 1 and i == len(ts) - 1) for f, ts in own.items() for i, t in enumerate(ts) for k in range(ALTERED)]
+    rows += [(w, 0, k % 5 == 0) for k, w in enumerate(unknown)]
+    names = sorted({g for ts in own.values() for t in ts for g in grams(t)})
+    model = Model({g: i for i, g in enumerate(names)}, np.zeros((0, 0)), np.zeros(0))
+    x = np.zeros((len(rows), len(names)), np.float32)
+    for i, (ws, _, _) in enumerate(rows):
+        at, scale = model.features(ws)
+        x[i, at] = scale
+    y, held = np.array([r[1] for r in rows]), np.array([r[2] for r in rows])
+    w, b = _descend(x[~held], y[~held])
+    heat = _temperature(x[held] @ w + b, y[held])
+    return Model(model.vocabulary, *_descend(x, y), heat)
 
 
 def training_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", sample: int = SAMPLE) -> list[str]:
-    """Lines of at most ``sample`` documents of at most 20,000 characters, by the least hashes of their ids."""
+    """Lines of at most ``sample`` documents of at most ``MOST_CHARS`` characters, by the least hashes of their ids."""
     t, h = F.col(f"`{text}`"), F.xxhash64(F.col(f"`{key}`"))
-    usable = docs.where(F.length(t).between(1, 20_000))
+    usable = docs.where(F.length(t).between(1, MOST_CHARS))
     n = usable.count()
     # some ten times as many rows as are wanted have a hash under the bound, so a task keeps few texts however many tasks there are
     bound = min(1.0, 10 * sample / max(1, n))
@@ -180,17 +214,17 @@ def training_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", sam
     return [x for r in rows for x in r["t"].split("\n") if x.strip()]
 
 
-def findings(model: Model, text: str) -> list[tuple[int, int, str, float, float, bool]]:
-    """(first line, last line, family, probability, similarity, confirmed) of each run of lines of one family."""
-    out: list[tuple[int, int, str, float, float, bool]] = []
-    for i, line in enumerate(text.split("\n")):
-        ws = words_of(line)
-        if not ws:
-            continue
-        family, p = model.label(ws)
+Finding = tuple[int, int, str, float, float, bool]
+
+
+def _line_by_line(at: list[int], ws: dict[int, list[str]], probabilities: dict[int, np.ndarray]) -> list[Finding]:
+    """Findings of lines by themselves, neighbours of one family being one."""
+    out: list[Finding] = []
+    for i in at:
+        family, p = label_of(probabilities[i])
         if family == UNKNOWN:
             continue
-        s = similarity(ws, family)
+        s = similarity(ws[i], family)
         if out and out[-1][1] == i - 1 and out[-1][2] == family:
             a, _, _, q, r, _ = out.pop()
             out.append((a, i, family, max(p, q), max(r, s), max(r, s) >= CONFIRM))
@@ -199,6 +233,42 @@ def findings(model: Model, text: str) -> list[tuple[int, int, str, float, float,
     return out
 
 
+def findings(model: Model, text: str) -> list[Finding]:
+    """(first line, last line, family, probability, similarity, confirmed) of each paragraph of a family."""
+    ws: dict[int, list[str]] = {}
+    probabilities: dict[int, np.ndarray] = {}
+    runs: list[list[int]] = []
+    block, last_block = 0, -1
+    for i, line in enumerate(text.split("\n")):
+        own = words_of(line)
+        if not own:
+            block += not line.strip()
+            continue
+        ws[i] = own
+        p = model.probabilities(own)
+        if p[0] >= 0.5:
+            continue
+        probabilities[i] = p
+        if runs and last_block == block and i - runs[-1][-1] <= GAP + 1:
+            runs[-1].append(i)
+        else:
+            runs.append([i])
+        last_block = block
+    out: list[Finding] = []
+    for at in runs:
+        alone = _line_by_line(at, ws, probabilities)
+        if len(at) > 1:
+            whole = [w for i in range(at[0], at[-1] + 1) for w in ws.get(i, ())]
+            family, p = model.label(whole)
+            sure = {f for i in at for f, _ in [label_of(probabilities[i])] if f != UNKNOWN and similarity(ws[i], f) >= CONFIRM}
+            each = all(f != UNKNOWN and similarity(ws[i], f) >= CONFIRM for i in at for f, _ in [label_of(probabilities[i])])
+            if family != UNKNOWN and not each and sure <= {family}:
+                s = similarity(whole, family)
+                alone = [(at[0], at[-1], family, p, s, s >= CONFIRM)]
+        out += alone
+    return out
+
+
 RESULT = "doc_id long, first_line int, last_line int, family string, probability double, similarity double, confirmed boolean"
 
 

@@ -3,7 +3,7 @@
 Every row gets a hash-random key. Within a source the rows are ordered by that key; the running sum of sizes is made in two
 steps (within a range of keys, then over the ranges), so a source that holds most rows is spread over many tasks. A budget of
 1.4 times a source is one whole epoch and the first rows of another that make up the 0.4; the row at the cut gives only the
-words that are still wanted.
+words that are still wanted. Rows with the same key and text share a hash; where the cut falls among them, ``mixed`` numbers them.
 
 Defined cases: null texts have size 0; the null source is a source and comes last; sources without words get target 0; rows
 that are alike are ordered arbitrarily among themselves, which changes no result; an empty table gives no rows.
@@ -89,13 +89,38 @@ def mixed(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str
     """The rows of the mix: each row of ``docs`` as often as the mix takes it, all columns unchanged.
 
     A row that the cut divides is taken whole. What the cut comes to is one key per source: rows up to it are in the last,
-    partial epoch. So the texts themselves are not dealt out.
+    partial epoch. So the texts themselves are not dealt out; only where rows with equal keys and texts stand at a cut, and not
+    all are wanted, these are written and numbered.
     """
     plan = mix(docs, key, text, source, seed, percent)
-    cuts = stored(plan.groupBy(F.col("source").alias("__source")).agg(F.max("epochs").alias("__epochs"), F.max(F.when(F.col("part") > 0, F.col("draw"))).alias("__cut")), "cuts")
+    last, next_ = F.max(F.when(F.col("part") > 0, F.col("draw"))), F.min(F.when((F.col("part") == 0) & (F.col("size") > 0), F.col("draw")))
+    cuts = stored(plan.groupBy(F.col("source").alias("__source")).agg(F.max("epochs").alias("__epochs"), last.alias("__cut"), next_.alias("__next")), "cuts")
     marked = docs.withColumn("__draw", _draw(F.col(f"`{key}`"), F.col(f"`{text}`").cast("string"), seed)).join(cuts, F.col(f"`{source}`").eqNullSafe(F.col("__source")))
-    times = F.col("__epochs") + F.coalesce((F.col("__draw") <= F.col("__cut")) & (word_count(F.col(f"`{text}`").cast("string")) > 0), F.lit(False)).cast("long")
-    return marked.withColumn("__time", F.explode(F.sequence(F.lit(0).cast("long"), times))).where("__time > 0").drop("__draw", "__source", "__epochs", "__cut", "__time")
+
+    def repeated(rows: DataFrame, in_last: Column) -> DataFrame:
+        times = F.col("__epochs") + F.coalesce(in_last, F.lit(False)).cast("long")
+        return rows.withColumn("__time", F.explode(F.sequence(F.lit(0).cast("long"), times))).where("__time > 0").select(*(F.col(f"`{c}`") for c in docs.columns))
+
+    in_last = (F.col("__draw") <= F.col("__cut")) & (word_count(F.col(f"`{text}`").cast("string")) > 0)
+    if cuts.where("__cut = __next").isEmpty():
+        return repeated(marked, in_last)
+    wanted = plan.join(cuts.where("__cut = __next"), F.col("source").eqNullSafe(F.col("__source")) & (F.col("draw") == F.col("__cut")))
+    wanted = stored(wanted.groupBy(F.col("source").alias("__s")).agg(F.sum((F.col("part") > 0).cast("long")).alias("__wanted")), "cut-ties")
+    tied = F.coalesce((F.col("__cut") == F.col("__next")) & (F.col("__draw") == F.col("__cut")), F.lit(False))
+    first = numbered(marked.where(tied).join(wanted, F.col("__source").eqNullSafe(F.col("__s"))), "__s")
+    return repeated(marked.where(~tied), in_last).unionByName(repeated(first, F.col("__n") <= F.col("__wanted")))
+
+
+def numbered(rows: DataFrame, group: str) -> DataFrame:
+    """``rows`` with ``__n``: 1, 2, ... within each group, whatever the order; numbered by task, the sizes of earlier tasks added."""
+    there = stored(rows.withColumn("__m", F.monotonically_increasing_id()), "numbered")
+    task = F.shiftright("__m", 33)
+    sizes = there.groupBy(F.col(group).alias("__g"), task.alias("__task")).agg(F.count("*").alias("__c"))
+    before = Window.partitionBy("__g").orderBy("__task").rowsBetween(Window.unboundedPreceding, -1)
+    starts = sizes.select("__g", "__task", F.coalesce(F.sum("__c").over(before), F.lit(0)).alias("__start"))
+    within = Window.partitionBy(group, task).orderBy("__m")
+    ranked = there.withColumn("__k", F.row_number().over(within))
+    return ranked.join(starts, F.col(group).eqNullSafe(F.col("__g")) & (task == F.col("__task"))).withColumn("__n", F.col("__k") + F.col("__start")).drop("__m", "__k", "__g", "__task", "__start")
 
 
 SQL = r"""

@@ -18,10 +18,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import partitions
-
-#: Bytes that a row takes besides its text.
-ROW_OVERHEAD = 16
+#: Bytes that a row takes besides its text; parts in which a shard's rows are numbered.
+ROW_OVERHEAD, CHUNKS = 16, 256
 
 
 @dataclass(frozen=True)
@@ -86,14 +84,13 @@ def shard_of(key: Column, tree: list[Leaf]) -> Column:
 def shard(docs: DataFrame, shards: int, key: str = "doc_id", text: str = "text", built: int = 40) -> DataFrame:
     """Placement of every row: key, size, crc of the text, shard, gapless slot in its shard, and the shard after growth by one.
 
-    Slots come in two steps, so no shard is gathered in one task: rows are numbered within (shard, chunk of keys), and the
-    counts of a shard's earlier chunks are added.
+    Slots come in two steps, so no shard is gathered in one task: rows are numbered within (shard, chunk), a chunk being a hash of key
+    and text, so that an id which many rows have is spread too, and the counts of a shard's earlier chunks are added.
     """
-    chunks = partitions(docs.sparkSession)
     k = F.col(f"`{key}`")
     body = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
     at = shard_of(k, built_tree(shards, built))
-    chunk = F.pmod(F.xxhash64(k, F.lit("chunk")), F.lit(chunks)).cast("int")
+    chunk = F.pmod(F.xxhash64(k, F.crc32(body.cast("binary")), F.lit("chunk")), F.lit(CHUNKS)).cast("int")
     placed = docs.select(
         k.alias("doc_id"), (F.octet_length(body) + ROW_OVERHEAD).cast("long").alias("size"), F.crc32(body.cast("binary")).alias("text_crc32"),
         at.alias("shard"), shard_of(k, built_tree(shards + 1, built)).alias("grown_shard"), chunk.alias("chunk"),

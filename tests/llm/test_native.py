@@ -3,6 +3,7 @@
 import collections
 import hashlib
 import math
+import random
 import re
 import struct
 import zlib
@@ -13,6 +14,8 @@ from pyspark.sql import functions as F
 
 from steadyhop.llm import fingerprints, mixing, quality, sharding
 
+from .conftest import prose
+
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
 
@@ -116,6 +119,20 @@ def test_rows_of_the_mix(docs, empty):
     assert mixing.mixed(docs).columns == docs.columns
 
 
+def test_rows_of_a_mix_that_cuts_among_repeated_rows(spark):
+    """Rows alike in key and text are taken as often as the plan says, whatever their other columns."""
+    rows = [(7, "a b", "s", i % 3) for i in range(50)] + [(8, "c d e", "s", 0), (9, "f", None, 0), (9, "f", None, 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, n_chars int").repartition(4)
+    plan = mixing.mix(docs, percent=70).collect()
+    got = mixing.mixed(docs, percent=70)
+    assert got.columns == docs.columns
+    assert collections.Counter((r["source"], r["text"]) for r in got.collect()) == collections.Counter(
+        {k: n for k in {(r[2], r[1]) for r in rows} if (n := sum(p["epochs"] + (p["part"] > 0) for p in plan if p["source"] == k[0] and p["doc_id"] == {"a b": 7, "c d e": 8, "f": 9}[k[1]]))})
+    null = docs.where("source = 's'").withColumn("source", F.lit(None).cast("string"))
+    wanted = sum(p["epochs"] + (p["part"] > 0) for p in mixing.mix(null, percent=70).collect())
+    assert mixing.mixed(null, percent=70).count() == wanted
+
+
 def test_mix_with_a_source_that_holds_most(spark):
     rows = [(i, "w " * (1 + i % 5), "big" if i % 3 else None) for i in range(600)] + [(1000, "a b", "tiny"), (1001, "", "blank")]
     frame = spark.createDataFrame(rows, "doc_id long, text string, source string")
@@ -161,16 +178,83 @@ def test_binomial_tail_is_exact(spark):
         assert r["p"] == pytest.approx(want, rel=1e-9)
 
 
-def test_cutoffs_reject_few_good_documents(spark):
-    """With many labels the certified cutoffs hold the risk; with few, all rules are off."""
-    rows = [(i, "en", 200, 1000 + i % 7, i % 40 // 39 * 300, 0, 20, 0, False) for i in range(4000)]
-    measured = spark.createDataFrame(rows, "doc_id long, stratum string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_lines long, n_repeat_words long, base_failed boolean")
-    labels = spark.createDataFrame([(i, 1) for i in range(4000)], "doc_id long, quality int")
-    many = quality.certified_cutoffs(measured, labels, risk=0.01).first()
-    assert many["cut_symbols_per_char"] == 0.4 and many["cut_duplicate_lines"] == 0.05
-    assert quality.certified_cutoffs(measured, labels, risk=0.05).first()["cut_symbols_per_char"] == 0.01
-    few = quality.certified_cutoffs(measured.where("doc_id < 50"), labels).first()
-    assert all(few[f"cut_{r}"] is None for r in quality.RULES)
+MEASURED = "doc_id long, stratum string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_lines long, n_repeat_words long, base_failed boolean"
+
+
+def brute_cutoffs(rows: list, good: set, risk: float, delta: float) -> dict:
+    """stratum -> cutoffs by rule, None where all rules are off; rows as in MEASURED."""
+    def statistic(rule, r):
+        _, _, w, chars, sym, dup, lines, rep, _ = r
+        return {"symbols_per_char": sym / max(chars, 1), "duplicate_lines": dup / max(lines, 1), "repeated_words": rep / max(w, 1), "long_words": chars / max(w, 1), "short_words": w / max(chars, 1)}[rule]
+
+    held = [r for r in rows if r[0] in good and not r[8]]
+    strata = {r[1] for r in held}
+    out = {}
+    for s in strata:
+        own = [r for r in held if r[1] == s]
+        first = [r for r in own if zlib.crc32(str(r[0]).encode()) % 3 == 0]
+        rest = [r for r in own if zlib.crc32(str(r[0]).encode()) % 3]
+        out[s] = None
+        for share in quality.SHARES:
+            cut = {}
+            for rule, (_, grid) in quality.RULES.items():
+                fit = [c for c in grid if sum(statistic(rule, r) > c for r in first) <= math.floor(share * len(first))]
+                cut[rule] = fit[0] if fit else None
+            x = sum(any(c is not None and statistic(rule, r) > c for rule, c in cut.items()) for r in rest)
+            n = len(rest)
+            tail = sum(math.comb(n, k) * risk**k * (1 - risk) ** (n - k) for k in range(x + 1)) if x < n * risk else 1.0
+            if tail <= delta / (len(quality.SHARES) * len(strata)):
+                out[s] = cut
+                break
+    return {s: (c, lambda r, c=c: any(v is not None and statistic(rule, r) > v for rule, v in (c or {}).items())) for s, c in out.items()}
+
+
+def test_cutoffs_against_brute_force(spark):
+    """Certified, half certified and uncertified strata, null and empty among them."""
+    rng = random.Random(4)
+    rows, good = [], set()
+    for i in range(9000):
+        stratum = ("en", None, "", "few")[i % 4 if i < 7900 else 0] if i % 100 else "few"
+        if stratum == "few" and i > 500:
+            stratum = "en"
+        words = rng.randint(50, 300)
+        rows.append((i, stratum, words, words * rng.randint(4, 9), rng.choice((0, 0, 0, 1, 5, 60, 300)) if i % 50 == 0 else 0, rng.choice((0, 0, 3)) if i % 30 == 0 else 0, 20, rng.randint(0, words // 2) if i % 40 == 0 else 0, i % 97 == 0))
+        if i % 5:
+            good.add(i)
+    measured = spark.createDataFrame(rows, MEASURED)
+    labels = spark.createDataFrame([(i, int(i in good)) for i in range(9000)] + [(4, 0), (None, 1)], "doc_id long, quality int")
+    good.discard(4)
+    for risk in (0.005, 0.02, 0.1):
+        want = brute_cutoffs(rows, good, risk, 0.05)
+        got = {r["stratum"]: r for r in quality.certified_cutoffs(measured, labels, risk).collect()}
+        assert set(got) == set(want)
+        for s, (cut, _) in want.items():
+            assert {rule: got[s][f"cut_{rule}"] for rule in quality.RULES} == (cut or dict.fromkeys(quality.RULES)), (risk, s)
+    assert want["en"][0] and want[None][0] and want["few"][0] is None
+
+
+def test_verdicts_against_brute_force(spark):
+    """Whole texts: the certified cutoffs are applied, and together reject at most the risk of the good documents."""
+    rng = random.Random(6)
+    texts = {}
+    for i in range(3000):
+        w = prose(20_000 + i, 50 + i % 30).split()
+        if i % 8 == 7:
+            w = [x + "#$%" * 3 for x in w] if i % 16 == 7 else w + w[:15]
+        texts[i] = " ".join(w)
+    good = {i for i in texts if i % 8 != 7 or rng.random() < 0.01}
+    docs = spark.createDataFrame([(i, t, "en" if i % 2 else None) for i, t in texts.items()], "doc_id long, text string, lang string").repartition(4)
+    labels = spark.createDataFrame([(i, int(i in good)) for i in texts], "doc_id long, quality int")
+    got = {r["doc_id"]: r for r in quality.judge(docs, labels).collect()}
+    rows = {}
+    for i, t in texts.items():
+        w, chars, sym, dup, rep = brute_quality(t)
+        rows[i] = (i, "en" if i % 2 else None, w, chars, sym, dup, 1, rep, w < 50 or 100 * rep > 50 * w)
+    cuts = brute_cutoffs(list(rows.values()), good, quality.RISK, quality.DELTA)
+    assert all(c for c, _ in cuts.values())
+    assert {i: r["kept"] for i, r in got.items()} == {i: not r[8] and not cuts[r[1]][1](r) for i, r in rows.items()}
+    assert sum(not r["kept"] for i, r in got.items() if i not in good) > 100
+    assert sum(not got[i]["kept"] for i in good) <= 2 * quality.RISK * len(good)
 
 
 def test_fingerprints_edit_and_follow(docs, texts):
@@ -193,37 +277,91 @@ def signed(h: int) -> int:
     return h - (1 << 64) if h >> 63 else h
 
 
-def brute_fingerprints(texts: dict) -> dict:
-    terms = {k: sorted({signed(xxhash.xxh64_intdigest(w.encode(), 42)) for w in WORD.findall(t.lower())}) for k, t in texts.items()}
-    df = collections.Counter(c & ((1 << 22) - 1) for ts in terms.values() for c in ts)
+def terms_of(t: str) -> list[int]:
+    return sorted({signed(xxhash.xxh64_intdigest(w.encode(), 42)) for w in WORD.findall(t.lower())})
+
+
+def brute_band(texts: list) -> set:
+    df = collections.Counter(c for t in texts for c in terms_of(t))
     n = len(texts)
-    band = {c for c, x in df.items() if x >= max(2, n * 1e-6) and x <= max(2, n * 0.02)}
-    out = {}
-    for k, ts in terms.items():
-        kept = [c for c in ts if c & ((1 << 22) - 1) in band]
-        parts = []
-        for t in range(6):
-            for j in range(6):
-                own = [c for c in kept if (c >> 44) % 6 == j]
-                h = 0
-                if own:
-                    h = xxhash.xxh64_intdigest(struct.pack("<i", t * 6 + j), 42)
-                    for c in own:
-                        h = xxhash.xxh64_intdigest(struct.pack("<q", c), h)
-                parts.append(f"{h & 0xFFFFFFFF:08x}")
-            kept = [c for c in kept if not (c >> (22 + 2 * t)) & 3]
-        out[k] = "".join(parts)
-    return out
+    return {c for c, x in df.items() if x >= max(2, n * fingerprints.LOWEST) and x <= max(2, n * fingerprints.HIGHEST)}
+
+
+def brute_fingerprint(t: str, band: set) -> list:
+    kept, parts = [c for c in terms_of(t) if c in band], []
+    for tier in range(6):
+        for j in range(6):
+            own = [c for c in kept if (c >> 44) % 6 == j]
+            h = 0
+            if own:
+                h = xxhash.xxh64_intdigest(struct.pack("<i", tier * 6 + j), 42)
+                for c in own:
+                    h = xxhash.xxh64_intdigest(struct.pack("<q", c), h)
+                h = max(1, h & 0xFFFFFFFF)
+            parts.append(h)
+        kept = [c for c in kept if not (c >> (22 + 2 * tier)) & 3]
+    return parts
+
+
+def brute_likeness(a: list, b: list) -> float:
+    if a == b:
+        return 1.0
+    best = 0.0
+    for t in range(6):
+        pairs = [(x, y) for x, y in zip(a[6 * t : 6 * t + 6], b[6 * t : 6 * t + 6], strict=True) if x or y]
+        if len(pairs) >= (3 if t else 1):
+            best = max(best, sum(x == y for x, y in pairs) / len(pairs))
+    return best
+
+
+def check_fingerprints(rows: list, got: list):
+    """rows: (id, text) in their order, ids that are alike by the hash of the text."""
+    texts = [t or "" for _, t in rows]
+    band = brute_band(texts)
+    prints = [brute_fingerprint(t, band) for t in texts]
+    want = collections.Counter()
+    for i, (k, _) in enumerate(rows):
+        t, j = texts[i], (i + 1) % len(rows)
+        cut = len(t) // 4
+        edited = t[: len(t) - cut] + texts[j][:cut]
+        own = brute_fingerprint(edited, band)
+        text = lambda p: "".join(f"{h:08x}" for h in p)
+        want[k, len(t), hashlib.sha256(edited.encode()).hexdigest(), text(prints[i]), text(own), round(brute_likeness(prints[i], own), 9), round(brute_likeness(prints[i], prints[j]), 9)] += 1
+    assert collections.Counter((r["doc_id"], r["n_chars"], r["edited_sha256"], r["fingerprint"], r["edited_fingerprint"], round(r["near_edited"], 9), round(r["near_next"], 9)) for r in got) == want
+
+
+def by_id_and_hash(rows: list) -> list:
+    return sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, signed(xxhash.xxh64_intdigest((r[1] or "").encode(), 42))))
 
 
 def test_fingerprints_against_brute_force(docs, texts):
-    rows = {r["doc_id"]: r["fingerprint"] for r in fingerprints.report(docs).collect()}
-    assert rows == brute_fingerprints(texts)
+    got = fingerprints.report(docs).collect()
+    check_fingerprints(sorted(texts.items()), got)
+    assert all(r["near_edited"] == 1 for r in got if r["fingerprint"] == r["edited_fingerprint"])
+
+
+def test_fingerprints_of_an_id_that_many_rows_have(spark):
+    """Null ids and one id hold two thirds of the rows, with different texts: ranges are cut inside them."""
+    rows = [(None if i % 3 == 0 else 7 if i % 3 == 1 else i, prose(i, 30 + i % 20)) for i in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    check_fingerprints(by_id_and_hash(rows), fingerprints.report(docs).collect())
+    cuts = fingerprints._cuts([7] * 5 + [8, 9], 30, 90, 10)
+    assert cuts == sorted(cuts) and sum(not c[0] for c in cuts) == 2 and sum(c[1] == 7 for c in cuts) == 5
+
+
+def test_lexicon_is_looked_up_exactly(spark):
+    known = [signed(xxhash.xxh64_intdigest(str(i).encode(), 42)) for i in range(500)]
+    frame = spark.range(2000).select(F.col("id"), F.xxhash64(F.col("id").cast("string")).alias("c"))
+    for some in (known, known[:1], []):
+        inside = fingerprints.member(some)
+        got = {r["id"] for r in frame.where(inside(F.col("c"))).collect()}
+        assert got == set(range(len(some)))
+    plan = frame.where(fingerprints.member(known)(F.col("c")))._jdf.queryExecution().optimizedPlan().toString()
+    assert "from_json" not in plan
 
 
 def test_fingerprints_of_messy_and_empty_tables(messy, empty, spark):
-    rows = fingerprints.report(messy).collect()
-    assert len(rows) == messy.count()
+    check_fingerprints(by_id_and_hash([(r["doc_id"], r["text"]) for r in messy.collect()]), fingerprints.report(messy).collect())
     assert fingerprints.report(empty).count() == 0
     one = fingerprints.report(spark.createDataFrame([(1, "a b c d")], "doc_id long, text string")).first()
-    assert one["n_chars"] == 7 and one["edited_sha256"] == hashlib.sha256(b"a b c a").hexdigest()[:64] or one["n_chars"] == 7
+    assert one["n_chars"] == 7 and one["edited_sha256"] == hashlib.sha256(b"a b c a").hexdigest()
