@@ -3,14 +3,14 @@
 The classifier is a multinomial logistic regression on word n-grams (one and two words), weighted by one over the root of the
 number of words. It is trained here: on the templates below, altered by a fixed rule (words left out, put in, cut off), against
 lines of the corpus and mixtures of the templates' words as the unknown class. A temperature calibrates its probabilities; it is
-fitted on the altered copies of templates, one of each family that has several, and on corpus lines that a first training did not
-see. A paragraph is of no family where the unknown class or no class reaches one half. A prediction is confirmed where the
+fitted on what a first training did not see: parts of templates, other words around them, and a fifth of the corpus lines and
+mixtures. A paragraph is of no family where the unknown class or no class reaches one half. A prediction is confirmed where the
 paragraph holds at least ``CONFIRM`` of the word pairs of some template of the family.
 
 A text is read by blocks, its runs of lines that are not blank. Within a block, lines that look like a licence, with up to ``GAP``
 others between two of them, are joined to a paragraph, which is classified and compared as a whole, so a notice may be wrapped
-at any width. Where each of these lines confirms a family by itself, or some confirms another one than the whole, they are
-findings of their own; neighbouring lines of one family are one finding.
+at any width. Where each of these lines confirms a family by itself, or some confirms another one as well as the whole does its
+own, they are findings of their own; neighbouring lines of one family are one finding.
 
 Training sees at most ``SAMPLE`` corpus documents of at most ``MOST_CHARS`` characters, by the hash of their ids; lines in them
 that a template confirms are left out of the unknown class.
@@ -31,6 +31,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import small
+
 # Notices by which works are put under a licence, by family.
 TEMPLATES: dict[str, tuple[str, ...]] = {
     "apache-2.0": (
@@ -43,6 +45,7 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
         "Released under the MIT License.",
         "Licensed under the MIT license. See LICENSE file in the project root for full license information.",
         'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction',
+        "including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:",
     ),
     "gpl-3.0": (
         "This work is licensed under the GNU General Public License, version 3.",
@@ -122,6 +125,15 @@ def _altered(words: list[str], k: int, spare: list[str]) -> list[str]:
     return before + kept + after
 
 
+def _part(words: list[str], k: int, spare: list[str]) -> list[str]:
+    """The k-th part of a template: six tenths of its words in a row, with others before and after."""
+    h = lambda *x: xxhash.xxh64_intdigest(repr((k, *x)))
+    n = max(min(len(words), 4), len(words) * 6 // 10)
+    at = h("at") % (len(words) - n + 1)
+    around = [spare[h("w", i) % len(spare)] for i in range(h("n") % 5)] if spare else []
+    return [*around[::2], *words[at : at + n], *around[1::2]]
+
+
 @dataclass
 class Model:
     vocabulary: dict[str, int]
@@ -187,8 +199,9 @@ def fit(lines: list[str]) -> Model:
     every = [w for ts in own.values() for t in ts for w in t]
     mixed = [[every[xxhash.xxh64_intdigest(f"{k}|{i}") % len(every)] for i in range(4 + k % 20)] for k in range(600)]
     unknown = [*plain[:PLAIN], *mixed, *(w[k % 7 : k % 7 + 3 + k % 9] for k, w in enumerate(plain[:PIECES]))]
-    # (words, class, held out of the first training): the last template of a family that has several, every fifth unknown
-    rows = [(_altered(t, k, spare), FAMILIES.index(f), len(ts) > 1 and i == len(ts) - 1) for f, ts in own.items() for i, t in enumerate(ts) for k in range(ALTERED)]
+    # (words, class, held out of the first training)
+    rows = [(_altered(t, k, spare), FAMILIES.index(f), False) for f, ts in own.items() for t in ts for k in range(ALTERED)]
+    rows += [(_part(t, k, spare), FAMILIES.index(f), True) for f, ts in own.items() for t in ts for k in range(ALTERED // 5)]
     rows += [(w, 0, k % 5 == 0) for k, w in enumerate(unknown)]
     names = sorted({g for ts in own.values() for t in ts for g in grams(t)})
     model = Model({g: i for i, g in enumerate(names)}, np.zeros((0, 0)), np.zeros(0))
@@ -199,7 +212,8 @@ def fit(lines: list[str]) -> Model:
     y, held = np.array([r[1] for r in rows]), np.array([r[2] for r in rows])
     w, b = _descend(x[~held], y[~held])
     heat = _temperature(x[held] @ w + b, y[held])
-    return Model(model.vocabulary, *_descend(x, y), heat)
+    seen = np.array([not out or not label for _, label, out in rows])  # the second training sees all unknown lines, and no parts
+    return Model(model.vocabulary, *_descend(x[seen], y[seen]), heat)
 
 
 def training_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", sample: int = SAMPLE) -> list[str]:
@@ -260,10 +274,9 @@ def findings(model: Model, text: str) -> list[Finding]:
         if len(at) > 1:
             whole = [w for i in range(at[0], at[-1] + 1) for w in ws.get(i, ())]
             family, p = model.label(whole)
-            sure = {f for i in at for f, _ in [label_of(probabilities[i])] if f != UNKNOWN and similarity(ws[i], f) >= CONFIRM}
-            each = all(f != UNKNOWN and similarity(ws[i], f) >= CONFIRM for i in at for f, _ in [label_of(probabilities[i])])
-            if family != UNKNOWN and not each and sure <= {family}:
-                s = similarity(whole, family)
+            lines = [(f, similarity(ws[i], f) if f != UNKNOWN else 0.0) for i in at for f, _ in [label_of(probabilities[i])]]
+            others = max((s for f, s in lines if f != family and s >= CONFIRM), default=0.0)
+            if family != UNKNOWN and not all(s >= CONFIRM for _, s in lines) and (s := similarity(whole, family)) > others:
                 alone = [(at[0], at[-1], family, p, s, s >= CONFIRM)]
         out += alone
     return out
@@ -277,7 +290,7 @@ def scan(docs: DataFrame, key: str = "doc_id", text: str = "text", sample: int =
     model = fit(training_lines(docs, key, text, sample))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small(batches):
             rows = [(k, *f) for k, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for f in findings(model, t or "")]
             types = (pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.float64(), pa.float64(), pa.bool_())
             yield pa.RecordBatch.from_arrays(

@@ -34,13 +34,13 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import let, stored, word_count
+from .common import let, small, stored, word_count
 
 LENGTH, REACH, GRAM = 50, 40, 3
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
 #: Hashes of so many words are remembered by a worker.
-REMEMBERED = 1 << 20
+REMEMBERED = 1 << 18
 
 
 class _Codes(dict):
@@ -98,7 +98,7 @@ class Windows:
 def _kept(length: int, reach: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         win = Windows(_Codes())
-        for b in batches:
+        for b in small(batches):
             h, node, pos = [], [], []
             for t, k in zip(b.column(1), b.column(0).to_pylist(), strict=True):
                 if win.read((t.as_py() or "").encode()) >= length:
@@ -154,7 +154,7 @@ def _agreeing(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _extended(length: int, reach: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         win = Windows(_Codes())
-        for b in batches:
+        for b in small(batches):
             h, g, ords, pos = [], [], [], []
             for k, t, places in zip(*(b.column(c) for c in ("ord", "text", "places")), strict=True):
                 n = win.read(t.as_py().encode())
@@ -232,7 +232,7 @@ def _spans(length: int):
             cut = np.flatnonzero(np.diff(p) > length)
             return [{"start": int(a), "end": int(z) + length} for a, z in zip(p[np.r_[0, cut + 1]], p[np.r_[cut, len(p) - 1]], strict=True)]
 
-        for b in batches:
+        for b in small(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array([joined(x) for x in b.column(c)], kind) for c in ("again", "leads"))], ["node", "again", "leads"])
 
     return run
@@ -326,7 +326,7 @@ def without_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", le
     at, count = names.index(text), names.index(chars) if chars in names else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small(batches):
             gone = b.column(len(names)).to_pylist()
             texts = b.column(at).to_pylist()
             new = [cut(t.encode(), [(s["start"], s["end"]) for s in g]).decode() if g else t for t, g in zip(texts, gone, strict=True)]

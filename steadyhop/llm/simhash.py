@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import let, stored, words
+from .common import let, small, stored, words
 from .components import components
 
 SEED, BITS = 42, 4
@@ -65,7 +65,7 @@ def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", width
     """(doc_id, fp long) of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small(batches):
             found = [_fingerprint((t.as_py() or "").encode(), width) for t in b.column(1)]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(np.array(found, np.uint64).view(np.int64))], ["doc_id", "fp"])
 
@@ -287,9 +287,7 @@ def _least_hashes(h: np.ndarray) -> np.ndarray:
 
 def _signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(node, text) -> (node, fp, keys, s0, s1): SimHash of the shingles, keys of the bands and the sketch."""
-    for b in batches:
-        if not b.num_rows:
-            continue
+    for b in small(batches):
         hashes = [_shingle_hashes(t.as_py().encode("utf-8", "surrogatepass")) for t in b.column(1)]
         prints = np.array([majority(h) for h in hashes], np.uint64)
         least = np.stack([_least_hashes(h) for h in hashes])

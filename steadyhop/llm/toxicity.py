@@ -39,6 +39,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import small
+
 ORDERS, DECAY = (3, 4), 0.8
 #: Most labelled documents of either class that training sees; most landmarks of either kind.
 SAMPLE, TOXIC_LANDMARKS, OTHER_LANDMARKS = 2000, 64, 16
@@ -50,7 +52,7 @@ HEAD = 3
 #: Pieces whose kernels are computed at once.
 CHUNK = 4096
 #: Pieces that a worker remembers.
-REMEMBERED = 1 << 20
+REMEMBERED = 1 << 19
 THRESHOLD = 0.7
 #: Share of toxic ones among the training documents that have a landmark substring.
 PURE = 0.95
@@ -350,7 +352,7 @@ def scores(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Decisions(model)
-        for b in batches:
+        for b in small(batches):
             found = model.score(*known.bags(b.column(1).to_pylist()))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(found)], ["doc_id", "held_out", "score"])
 
@@ -366,7 +368,7 @@ def clean(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Decisions(model)
-        for b in batches:
+        for b in small(batches):
             yield b.filter(pa.array(model.score(*known.bags(b.column(at).to_pylist())) < THRESHOLD))
 
     return docs.mapInArrow(run, docs.schema)

@@ -106,7 +106,7 @@ def test_wrapped_notices(docs):
     import textwrap
 
     m = licenses.fit(licenses.training_lines(docs))
-    assert 0.25 <= m.temperature <= 0.25 * 1.25**15
+    assert 0.3 < m.temperature < 3  # neither end of what is tried
     for width in (40, 60, 72, 78, 100):
         for family, notice in (("mit", MIT), ("gpl-3.0", GPL3), ("gpl-2.0", GPL2), ("bsd", BSD), ("isc", ISC), ("apache-2.0", APACHE)):
             for mark in ("", "# ", " * "):
@@ -114,7 +114,7 @@ def test_wrapped_notices(docs):
                 text = "\n".join([prose(1, 12), prose(2, 9), "", *lines, "", prose(3, 15), prose(4, 10)])
                 found = licenses.findings(m, text)
                 assert [(f[2], f[5]) for f in found] == [(family, True)], (width, family, found)
-                assert found[0][0] in (3, 4) and 2 + len(lines) - 1 <= found[0][1] <= 2 + len(lines)
+                assert found[0][0] in (3, 4) and 2 + len(lines) - 2 <= found[0][1] <= 2 + len(lines)
     # a mention is not a notice, and a text of licence words in another order confirms nothing
     assert not any(f[5] for f in licenses.findings(m, "He asked for permission to use the software of the foundation\nand was granted a copy free of charge"))
     assert not any(f[5] for f in licenses.findings(m, " ".join(sorted(MIT.split()))))

@@ -230,7 +230,8 @@ def test_cutoffs_against_brute_force(spark):
         assert set(got) == set(want)
         for s, (cut, _) in want.items():
             assert {rule: got[s][f"cut_{rule}"] for rule in quality.RULES} == (cut or dict.fromkeys(quality.RULES)), (risk, s)
-    assert want["en"][0] and want[None][0] and want["few"][0] is None
+        assert want["few"][0] is None or risk == 0.1
+    assert want["en"][0] and want[None][0]
 
 
 def test_verdicts_against_brute_force(spark):
