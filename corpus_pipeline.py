@@ -42,7 +42,7 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 STAGES: list[tuple[str, Stage]] = [
     ("toxicity", drop_toxic), ("simhash", drop_near_duplicates), ("suffixes", cut_repeats), ("mixing", mix_sources), ("pieces", encode),
 ]
-#: SQL can't express the trained and searching stages; tests/llm/test_pipeline.py checks run() against a brute-force version.
+#: SQL can't express the trained and searching stages; tests/llm/test_models.py checks the stages against brute-force versions.
 ORACLE_SQL = None
 
 
