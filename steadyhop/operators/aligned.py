@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from steadyhop.durable import new_path, stored
 
 from .counting import Levels, counting_levels, counting_levels_many, exit_sets
-from .sets import NODE, BudgetExceeded, CyclicInput, Metrics, Result, Triple, buckets_met, frame, hop, hop_pairs, met, signature, union_all
+from .sets import NODE, BudgetExceeded, CyclicInput, Metrics, Result, Triple, buckets_met, frame, hop, hop_pairs, met, same_set, signature, union_all
 
 PERIODIC, TRANSIENT = 1, 0
 #: Hops that one job chains where no decision lies between them.
@@ -82,7 +82,7 @@ def close_memo(base: DataFrame, ip: DataFrame, period: int, metrics: Metrics) ->
         metrics.add("stored_elements", facts["n"])
         metrics.step("close", t, facts["n"])
         key = (facts["n"], facts["h1"], facts["h2"])
-        if key in seen:
+        if key in seen and same_set(front, spark.read.schema(base.schema).parquet(f"{path}/step={seen[key]}")):
             break
         seen[key] = t
     a, b = seen[key], t
@@ -135,7 +135,7 @@ def solve_horizon(g: Triple, source, bound: int) -> Result:
 
 def solve_early_stop(g: Triple, source) -> Result:
     """Unsafe, kept to show it: stops at the first period that adds nothing to the answers so far, transient ones included."""
-    m = Metrics("early_stop")
+    g, m = g.frames(), Metrics("early_stop")
     levels = counting_levels(g.dp, source, m)
     folded, _ = stored(fold(exit_sets(levels, g.ep, m), g.ip, levels.i, levels.j, m), "folded")
     answers = folded.select(NODE).distinct()
@@ -155,7 +155,7 @@ def solve_per_level(g: Triple, source, max_levels: int | None = None) -> Result:
 
     With ``max_levels`` levels beyond it are not walked, which is sound and, on cycles, incomplete.
     """
-    m = Metrics("per_level")
+    g, m = g.frames(), Metrics("per_level")
     if max_levels is None:
         levels = counting_levels(g.dp, source, m, "none", max_levels=1000)
     else:
@@ -174,9 +174,9 @@ def solve_discovery(g: Triple, source) -> Result:
     """Walks IP forward from each exit driver and takes its step t where the driver's selection function has a 1.
 
     Ends for a driver when its set and the position in the selection function's period come again: expensive set comparisons,
-    which the aligned method avoids.
+    which the aligned method avoids; here by signatures (the size and 128 bits), taken for equal sets without a further check.
     """
-    m = Metrics("discovery")
+    g, m = g.frames(), Metrics("discovery")
     levels = counting_levels(g.dp, source, m)
     exits = exit_sets(levels, g.ep, m)
     chosen = exits.withColumnRenamed(NODE, "driver").select("driver", F.col("level").alias("at")).distinct()
@@ -208,7 +208,7 @@ def solve_discovery(g: Triple, source) -> Result:
 def solve_aligned_many(g: Triple, sources: DataFrame, max_levels: int = 10_000) -> Result:
     """Aligned counting for many constants at once: (qid, node) -> (qid, node). All keys share every scan; a key whose level
     repeats, or is empty, leaves the frontier. Answers come from one fold over all keys and one closure tagged by each key's period."""
-    spark, m = sources.sparkSession, Metrics("aligned_many")
+    spark, m, g = sources.sparkSession, Metrics("aligned_many"), g.frames()
     table, lengths = counting_levels_many(g.dp, sources, m, max_levels)
     i = m.values["levels"]
     table = table.join(lengths.select("qid", "j"), "qid")

@@ -26,7 +26,7 @@ def _step(pairs: DataFrame, dp: DataFrame, ip: DataFrame) -> DataFrame:
 
 def solve_naive(g: Triple, source) -> Result:
     """All pairs anew every round from the whole relations, until their number stands still."""
-    m = Metrics("naive")
+    g, m = g.frames(), Metrics("naive")
     pairs, facts = stored(_start(g.ep).distinct(), "pairs")
     n = -1
     while facts["n"] != n:
@@ -54,14 +54,14 @@ def delta_pairs(start: DataFrame, dp: DataFrame, ip: DataFrame, metrics: Metrics
 
 
 def solve_seminaive(g: Triple, source) -> Result:
-    m = Metrics("seminaive")
+    g, m = g.frames(), Metrics("seminaive")
     pairs = delta_pairs(_start(g.ep), g.dp, g.ip, m)
     return Result(pairs.where(F.col("x") == F.lit(source)).select(F.col("y").alias(NODE)).distinct(), m, {"pairs": pairs})
 
 
 def solve_magic(g: Triple, source) -> Result:
     """Semi-naive among the nodes that the constant reaches in the determined part."""
-    m = Metrics("magic")
+    g, m = g.frames(), Metrics("magic")
     magic = reach(seed(g.dp, source), g.dp)
     dp = stored(g.dp.join(magic, g.dp["src"] == magic[NODE], "left_semi"), "magic-dp")[0]
     start = _start(g.ep).join(magic, F.col("x") == magic[NODE], "left_semi")
@@ -77,6 +77,7 @@ class PairIndex:
 
     @classmethod
     def build(cls, g: Triple, buckets: int = 8) -> PairIndex:
+        g = g.frames()
         spark = g.dp.sparkSession
         pairs = delta_pairs(_start(g.ep), g.dp, g.ip, Metrics("index")).withColumn("bucket", F.pmod(F.xxhash64("x"), F.lit(buckets)).cast("int"))
         path = new_path(spark, "pair-index")
@@ -101,7 +102,7 @@ def solve_hybrid(g: Triple, source, split: str = "nonrecurring", coupling: str =
     """
     if split not in SPLITS or coupling not in COUPLINGS:
         raise ValueError(f"split is one of {SPLITS}, coupling one of {COUPLINGS}")
-    m = Metrics(f"hybrid_{split}_{coupling}")
+    g, m = g.frames(), Metrics(f"hybrid_{split}_{coupling}")
     levels = counting_levels(g.dp, source, m)
     per = levels.table.groupBy(NODE).agg(F.count(F.lit(1)).alias("times"), F.min("level").alias("low"), F.max("level").alias("high"))
     recurring = (F.col("high") >= levels.j) if levels.cyclic else F.lit(False)
@@ -136,7 +137,8 @@ def solve_hybrid(g: Triple, source, split: str = "nonrecurring", coupling: str =
 
 def solve_cte(g: Triple, source, bound: int) -> Result:
     """One recursive SQL statement. Spark's recursion keeps repeats, so the walk carries its level and a bound."""
-    spark, m = g.dp.sparkSession, Metrics("cte")
+    g, m = g.frames(), Metrics("cte")
+    spark = g.dp.sparkSession
     kind = g.dp.schema["src"].dataType.simpleString()
     down = spark.sql(
         f"""WITH RECURSIVE walk(node, level) AS (

@@ -4,14 +4,13 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
-from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from steadyhop.durable import new_path, stored
 
-from .periods import circuit_gcd, component_periods
+from .periods import component_periods
 from .sets import NODE, BudgetExceeded, Metrics, Triple, buckets_met, frame, hop, hop_pairs, met, same_set, seed, signature
 
 #: Windows of earlier levels that a level may be compared with.
@@ -48,7 +47,9 @@ def counting_levels(dp: DataFrame, source, metrics: Metrics, compare: str = "all
     front, facts = stored(seed(dp, source), "level", f"{base}/level=0", **signature(), **buckets_met(dp))
     seen: dict[tuple, list[int]] = {(facts["n"], facts["h1"], facts["h2"]): [0]}
     sizes, i, cyclic, j, lag = [1], 0, False, 0, None
-    known = front
+    news = [f"{new_path(spark, 'known')}/level=0"]
+    if delay:
+        stored(front, "known", news[0])
     metrics.step("down", 0, 1)
     while stop_at is None or i + 1 < stop_at:
         if max_levels is not None and i >= max_levels:
@@ -64,8 +65,12 @@ def counting_levels(dp: DataFrame, source, metrics: Metrics, compare: str = "all
         if compare != "none" and stop_at is None:
             fresh = False
             if delay:
-                fresh = not front.join(known, NODE, "left_anti").isEmpty()
-                known = known.union(front).distinct() if fresh else known
+                # every node is kept once, at the level that brought it
+                news.append(news[0].replace("level=0", f"level={i}"))
+                _, brought = stored(front.join(spark.read.schema(schema).parquet(*news[:-1]), NODE, "left_anti"), "known", news[-1])
+                fresh = brought["n"] > 0
+                if not fresh:
+                    news.pop()
             key = (n, facts["h1"], facts["h2"])
             if not fresh:
                 metrics.add("set_comparisons", min(i, window or i))
@@ -96,23 +101,26 @@ def counting_levels(dp: DataFrame, source, metrics: Metrics, compare: str = "all
 def counting_levels_many(dp: DataFrame, sources: DataFrame, metrics: Metrics, max_levels: int = 10_000) -> tuple[DataFrame, DataFrame]:
     """(qid, node) sources -> levels (qid, level, node) and lengths (qid, i, j) of every key; j = i where the levels end.
 
-    All keys share every hop; a key whose level comes again, or is empty, leaves the frontier. Signatures stay distributed.
+    All keys share every hop; a key whose level comes again, or is empty, leaves the frontier. Signatures stay distributed; equal ones
+    (the size and 128 bits) are taken for equal sets without a further check.
     """
-    spark, base = sources.sparkSession, new_path(sources.sparkSession, "batch")
+    spark, base, marked = sources.sparkSession, new_path(sources.sparkSession, "batch"), new_path(sources.sparkSession, "marks")
+    dp = frame(dp)
     front, facts = stored(sources.select("qid", NODE).dropna().distinct(), "batch", f"{base}/level=0")
-    schema = f"qid {front.schema['qid'].dataType.simpleString()}, {NODE} {front.schema[NODE].dataType.simpleString()}, level int"
-    marks: DataFrame | None = None
-    ended: list[DataFrame] = []
-    i = 0
+    kind = front.schema["qid"].dataType.simpleString()
+    schema = f"qid {kind}, {NODE} {front.schema[NODE].dataType.simpleString()}, level int"
+    marks = spark.createDataFrame([], f"qid {kind}, n long, h1 long, h2 long, level int, first int")
+    i, hits = 0, 0
     while facts["n"]:
-        own, _ = stored(front.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), *(c.alias(k) for k, c in signature().items())).withColumn("level", F.lit(i)), "marks")
-        if marks is not None:
-            hit = own.join(marks.withColumnRenamed("level", "first"), ["qid", "n", "h1", "h2"]).groupBy("qid").agg(F.max("level").alias("i"), F.max("first").alias("j"))
-            hit, found = stored(hit, "ended")
-            if found["n"]:
-                ended.append(hit)
-                front = front.join(hit, "qid", "left_anti")
-        marks = own if marks is None else marks.union(own)
+        # a row per key: the signature of its level, and the newest earlier level with the same one
+        own = front.groupBy("qid").agg(F.count(F.lit(1)).alias("n"), *(c.alias(k) for k, c in signature().items()))
+        earlier = marks.groupBy("qid", "n", "h1", "h2").agg(F.max("level").alias("first"))
+        own = own.join(earlier, ["qid", "n", "h1", "h2"], "left").select("qid", "n", "h1", "h2", "first")
+        own, seen = stored(own, "marks", f"{marked}/level={i}", hits=F.count("first"))
+        if seen["hits"]:
+            hits += seen["hits"]
+            front = front.join(own.where("first is not null"), "qid", "left_anti")
+        marks = spark.read.schema(f"qid {kind}, n long, h1 long, h2 long, first int, level int").parquet(marked)
         if i >= max_levels:
             raise BudgetExceeded(f"no repeat within {max_levels} levels")
         i += 1
@@ -120,7 +128,8 @@ def counting_levels_many(dp: DataFrame, sources: DataFrame, metrics: Metrics, ma
         metrics.add("semi_joins_dp")
     metrics.put("levels", i)
     table = spark.read.schema(schema).parquet(base)
-    repeated = reduce(DataFrame.union, ended) if ended else table.select("qid", F.col("level").alias("i"), F.col("level").alias("j")).limit(0)
+    repeated = marks.where("first is not null").select("qid", F.col("level").alias("i"), F.col("first").alias("j"))
+    metrics.put("repeated", hits)
     whole = table.groupBy("qid").agg((F.max("level") + 1).alias("end"))
     lengths = whole.join(repeated, "qid", "left").select("qid", F.coalesce("i", "end").alias("i"), F.coalesce("j", "end").alias("j"))
     lengths, _ = stored(lengths, "lengths")
@@ -135,8 +144,8 @@ def _window(dp: DataFrame, source, compare: str, metrics: Metrics) -> int | None
         return dp.select(F.explode(F.array("src", "dst")).alias(NODE)).distinct().count()
     periods = component_periods(dp, source)
     if compare == "gcd":
-        return circuit_gcd(periods) or 1
-    return math.lcm(*periods.values()) if periods else 1
+        return math.gcd(*periods) or 1
+    return math.lcm(*periods) if periods else 1
 
 
 def _lag(spark, base: str, schema: str, front: DataFrame, sizes: list[int], i: int) -> int | None:
@@ -157,6 +166,7 @@ def exit_sets(levels: Levels, ep: DataFrame, metrics: Metrics) -> DataFrame:
 
 def connect(g: Triple, source) -> tuple[Triple, dict[str, DataFrame]]:
     """The part of the relations that the query can reach, its node sets and the exit drivers (targets of EP that have IP edges)."""
+    g = g.frames()
     down = reach(seed(g.dp, source), g.dp)
     ep = g.ep.join(down, g.ep["src"] == down[NODE], "left_semi")
     targets = ep.select(F.col("dst").alias(NODE)).distinct()

@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import time
+import uuid
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .counting import connect
@@ -28,3 +32,25 @@ def within_bounds(metrics: Metrics, n_d: int, n_i: int) -> dict[str, bool]:
     """Counters against the worst case for one strong component: levels within the square of DP's nodes, hops over IP within that plus DP times IP."""
     v = metrics.values
     return {"levels": v["levels"] <= max(1, n_d) ** 2 + 1, "hops_ip": v.get("semi_joins_ip", 0) <= n_d**2 + n_d * max(1, n_i) + n_i + 1}
+
+
+def run_costs(spark: SparkSession, run: Callable[[], DataFrame]) -> tuple[float, int, int, int]:
+    """Seconds, jobs, tasks and bytes written to shuffles of a run and of the answers it returns."""
+    sc, group = spark.sparkContext, f"costs-{uuid.uuid4().hex}"
+    sc.setJobGroup(group, "costs")
+    began = time.time()
+    try:
+        run().write.format("noop").mode("overwrite").save()
+    finally:
+        took = time.time() - began
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    tracker, store = sc.statusTracker(), sc._jsc.sc().statusStore()
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    jobs = list(tracker.getJobIdsForGroup(group))
+    stages = {s for j in jobs if (info := tracker.getJobInfo(j)) is not None for s in info.stageIds}
+    tasks = shuffled = 0
+    for s in stages:
+        if (info := tracker.getStageInfo(s)) is not None:
+            tasks += info.numCompletedTasks
+            shuffled += store.lastStageAttempt(s).shuffleWriteBytes()
+    return round(took, 3), len(jobs), tasks, shuffled

@@ -1,10 +1,12 @@
 """The packed tier: when the edges are few enough to go to every task, one task solves its queries on arrays, without a shuffle per round.
 
 Sources are spread over tasks, the edges are sent once. ``PACKED_EDGES`` bounds them, and it is checked before anything is gathered.
+Levels are kept as bit words or as node numbers, whichever is shorter, and ``LEVEL_BYTES`` bounds what a source's levels take.
 """
 
 from __future__ import annotations
 
+import hashlib
 import math
 from collections.abc import Iterator
 
@@ -17,12 +19,52 @@ from .sets import NODE, BudgetExceeded, Metrics, Result, Triple
 
 PACKED_EDGES = 4_000_000
 ROUNDS = 20_000
+LEVEL_BYTES = 1 << 30
 
 
 class TooLarge(ValueError):
     """The relations are over the bound of the packed tier."""
 
 
+class Sets:
+    """Sets of nodes, each as bit words or as numbers, whichever takes less; ``words`` counts the words of 64 bits compared."""
+
+    def __init__(self, n: int):
+        self.n, self.kept, self.sizes, self.bytes, self.words, self.by_digest = n, [], [], 0, 0, {}
+
+    def add(self, front: np.ndarray) -> None:
+        at = np.flatnonzero(front).astype(np.int32)
+        bits = at.nbytes > self.n // 8
+        own = np.packbits(front) if bits else at
+        self.kept.append((bits, own))
+        self.sizes.append(len(at))
+        self.bytes += own.nbytes + 64
+        if self.bytes > LEVEL_BYTES:
+            raise BudgetExceeded(f"{len(self.kept)} levels take over {LEVEL_BYTES} bytes")
+
+    def __len__(self) -> int:
+        return len(self.kept)
+
+    def __getitem__(self, k: int) -> np.ndarray:
+        bits, own = self.kept[k]
+        if bits:
+            return np.unpackbits(own, count=self.n).astype(bool)
+        out = np.zeros(self.n, bool)
+        out[own] = True
+        return out
+
+    def find(self, front: np.ndarray) -> int | None:
+        """The place of an equal set, confirmed word by word; if there is none, the set's own is remembered as the next."""
+        words = np.packbits(front)
+        self.words += -(-self.n // 64)
+        for k in self.by_digest.setdefault(hashlib.blake2b(words.tobytes(), digest_size=16).digest(), []):
+            self.words += -(-self.n // 64)
+            if np.array_equal(np.packbits(self[k]), words):
+                return k
+        self.by_digest[hashlib.blake2b(words.tobytes(), digest_size=16).digest()].append(len(self))
+        return None
+
+
 class Adjacency:
     """Edges sorted by source; a hop marks the targets of all marked sources."""
 
@@ -30,6 +72,7 @@ class Adjacency:
         order = np.argsort(src, kind="stable")
         self.src, self.dst, self.n = src[order], dst[order], n
         self.first = np.searchsorted(self.src, np.arange(n + 1))
+        self.of_nodes: np.ndarray | None = None  # periods, once they are asked for
 
     def hop(self, front: np.ndarray) -> np.ndarray:
         out = np.zeros(self.n, bool)
@@ -120,21 +163,20 @@ class Packed:
         k = int(np.searchsorted(self.names, name)) if len(self.names) else 0
         return k if k < len(self.names) and self.names[k] == name else None
 
-    def levels(self, s: int, rounds: int) -> tuple[list[np.ndarray], int, int, bool]:
+    def levels(self, s: int, rounds: int) -> tuple[Sets, int, int, bool]:
         """Counting sets, i, j, cyclic; sets are compared as bit words."""
         front = np.zeros(self.dp.n, bool)
         front[s] = True
-        sets, seen = [], {}
+        sets = Sets(self.dp.n)
         while True:
-            key = np.packbits(front).tobytes()
-            if key in seen:
-                return sets, len(sets), seen[key], True
             if not front.any():
                 return sets, len(sets), len(sets), False
+            again = sets.find(front)
+            if again is not None:
+                return sets, len(sets), again, True
             if len(sets) > rounds:
                 raise BudgetExceeded(f"no repeat within {rounds} levels")
-            seen[key] = len(sets)
-            sets.append(front)
+            sets.add(front)
             front = self.dp.hop(front)
 
     def aligned(self, s: int, rounds: int = ROUNDS) -> tuple[np.ndarray, int, int, bool, int]:
@@ -173,71 +215,82 @@ class Packed:
             return self.residue(s)
 
     def residue(self, s: int, part: str = "all") -> np.ndarray:
-        """Answers without counting to a repeat: walks of which one side avoids all cycles are shorter than the number of nodes, and
-        where both pass cycles, lengths need only agree modulo the gcd of the two components' periods."""
+        """Answers without counting to a repeat.
+
+        Walks of which one side avoids all cycles are no longer than the longest way past them, and are counted. Where both sides
+        pass cycles, lengths need only agree modulo the gcd of two components' periods: what is walked is (node, residue).
+        """
         n = self.dp.n
-        h = max(1, len(np.union1d(self.dp.src, self.dp.dst)), len(np.union1d(self.ip.src, self.ip.dst))) + 1
-        front = np.zeros(n, bool)
-        front[s] = True
-        sets = []
-        for _ in range(h + 1):
-            sets.append(front)
-            front = self.dp.hop(front)
-        short = np.zeros(n, bool)
-        for k in range(len(sets) - 1, -1, -1):
-            short = self.ip.hop(short) | self.ep.hop(sets[k])
-        down = self._long(self.dp, sets)
-        answers = short if part == "all" else np.zeros(n, bool)
-        # (e, period) -> residues at which e's exits are reached
-        for e in np.unique(self.ep.dst).tolist():
-            sources = self.ep.src[self.ep.dst == e]
-            wanted = {(g, r) for g, table in down.items() for r in np.flatnonzero(table[:, sources].any(1)).tolist()}
-            if not wanted:
-                continue
-            front = np.zeros(n, bool)
-            front[e] = True
-            walk = []
-            for _ in range(h + 1):
-                walk.append(front)
-                front = self.ip.hop(front)
-                if not front.any():
-                    break
-            for g2, table in self._long(self.ip, walk).items():
-                for r2 in range(g2):
-                    if any((r1 - r2) % math.gcd(g1, g2) == 0 for g1, r1 in wanted):
-                        answers = answers | table[r2]
+        off_d, off_i = self._periods(self.dp) == 0, self._periods(self.ip) == 0
+        start = np.zeros(n, bool)
+        start[s] = True
+        answers = np.zeros(n, bool)
+        if part == "all":
+            answers |= self._short(start & off_d, off_d, np.ones(n, bool))
+            first = self.ep.hop(self.dp.reach(start)) & off_i
+            answers |= self._short(start, np.ones(n, bool), off_i, self._depth(self.ip, first, off_i))
+        for g1, down in self._residues(self.dp, start).items():
+            exits = np.stack([self.ep.hop(row) for row in down])
+            for g2 in self._distinct(self.ip):
+                g = math.gcd(g1, g2)
+                tags = np.stack([exits[np.arange(g1) % g == t].any(0) for t in range(g)])
+                # an answer's residue equals that of its exit: the tag, the exit's less the steps since, is 0
+                answers |= self._past(self.ip, tags, g2, -1)[0]
         return answers
 
-    def _long(self, edges: Adjacency, sets: list[np.ndarray]) -> dict[int, np.ndarray]:
-        """period -> (residue, node) reached by walks through a component of that period that is met on the given levels."""
-        key = id(edges)
-        self._parts = getattr(self, "_parts", {})
-        if key not in self._parts:
+    def _periods(self, edges: Adjacency) -> np.ndarray:
+        """Period of each node's strong component, 0 of nodes on no cycle."""
+        if edges.of_nodes is None:
             comp = edges.components()
-            self._parts[key] = comp, edges.periods(comp)
-        comp, periods = self._parts[key]
-        own = np.array([periods.get(c, 0) for c in range(comp.max() + 1)] + [0])[comp]
-        out: dict[int, np.ndarray] = {}
-        for g in sorted(set(periods.values())):
-            states = np.zeros((g, edges.n), bool)
-            for k, level in enumerate(sets):
-                states[k % g] |= level & (own == g)
-            if not states.any():
-                continue
-            delta = states.copy()
-            while delta.any():
-                moved = np.stack([edges.hop(delta[(r - 1) % g]) for r in range(g)])
-                delta = moved & ~states
-                states |= delta
-            out[g] = states
-        return out
+            known = edges.periods(comp)
+            edges.of_nodes = np.array([known.get(c, 0) for c in range(comp.max(initial=-1) + 1)] + [0], np.int64)[comp]
+        return edges.of_nodes
+
+    def _distinct(self, edges: Adjacency) -> list[int]:
+        return [int(g) for g in np.unique(self._periods(edges)) if g]
 
+    def _depth(self, edges: Adjacency, front: np.ndarray, inside: np.ndarray) -> int:
+        """Levels until none is left of a walk inside nodes on no cycle."""
+        k = 0
+        while front.any():
+            k += 1
+            front = edges.hop(front) & inside
+        return k
+
+    def _short(self, front: np.ndarray, inside_d: np.ndarray, inside_i: np.ndarray, most: int | None = None) -> np.ndarray:
+        """Answers of walks that stay inside the given nodes, of ``most`` levels or until none is left."""
+        sets = Sets(self.dp.n)
+        while front.any() and (most is None or len(sets) < most):
+            sets.add(front)
+            front = self.dp.hop(front) & inside_d
+        out = np.zeros(self.dp.n, bool)
+        for k in range(len(sets) - 1, -1, -1):
+            out = (self.ip.hop(out) & inside_i) | (self.ep.hop(sets[k]) & inside_i)
+        return out
 
-def pack(g: Triple, limit: int = PACKED_EDGES) -> Packed:
-    """Gather the relations after their sizes are checked."""
-    counts = {k: e.count() for k, e in (("dp", g.dp), ("ep", g.ep), ("ip", g.ip))}
-    if sum(counts.values()) > limit:
-        raise TooLarge(f"{sum(counts.values())} edges; the packed tier takes {limit}")
+    def _residues(self, edges: Adjacency, start: np.ndarray) -> dict[int, np.ndarray]:
+        """period -> (residue, node) of the walks that have passed a component of that period."""
+        return {g: self._past(edges, np.concatenate([start[None], np.zeros((g - 1, edges.n), bool)]), g, 1) for g in self._distinct(edges)}
+
+    def _past(self, edges: Adjacency, start: np.ndarray, period: int, step: int) -> np.ndarray:
+        """(tag, node) reached after a node of a component of the period; tags move by ``step``, modulo their number, with every edge."""
+        inside, g = self._periods(edges) == period, len(start)
+        states = np.stack([start & ~inside, start & inside])  # not past one, past one
+        delta = states.copy()
+        while delta.any():
+            moved = np.stack([np.stack([edges.hop(delta[x, (t - step) % g]) if delta[x, (t - step) % g].any() else np.zeros(edges.n, bool) for t in range(g)]) for x in (0, 1)])
+            moved = np.stack([moved[0] & ~inside, moved[1] | (moved[0] & inside)])
+            delta = moved & ~states
+            states |= delta
+        return states[1]
+
+
+def pack(g: Triple, limit: int = PACKED_EDGES, edges: int | None = None) -> Packed:
+    """Gather the relations after their sizes are checked; ``edges``: their number, if it is known."""
+    g = g.frames()
+    edges = sum(e.count() for e in (g.dp, g.ep, g.ip)) if edges is None else edges
+    if edges > limit:
+        raise TooLarge(f"{edges} edges; the packed tier takes {limit}")
     return Packed({k: e.select("src", "dst").toArrow() for k, e in (("dp", g.dp), ("ep", g.ep), ("ip", g.ip))})
 
 
@@ -270,4 +323,4 @@ def trace(packed: Packed, source, rounds: int = ROUNDS) -> dict:
     """Round counts and set sizes of one source, for reports on special graphs."""
     s = packed.number(source)
     sets, i, j, cyclic = packed.levels(s, rounds)
-    return {"i": i, "j": j, "cyclic": cyclic, "sizes": [int(x.sum()) for x in sets], "hops_ip": packed.aligned(s, rounds)[4]}
+    return {"i": i, "j": j, "cyclic": cyclic, "sizes": list(sets.sizes), "words": sets.words, "hops_ip": packed.aligned(s, rounds)[4]}

@@ -7,7 +7,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from steadyhop.durable import stored
+from steadyhop.durable import new_path, stored
 
 from .sets import NODE, hop_pairs, seed
 
@@ -87,29 +87,36 @@ def gcd_of(values):
     return F.aggregate(values, F.lit(0).cast("long"), lambda a, b: gcd(a, b))
 
 
-def component_periods(edges: DataFrame, source=None) -> dict:
-    """component -> period, over the components that ``source`` reaches (all without one)."""
+def component_periods(edges: DataFrame, source=None) -> list[int]:
+    """The different periods of the components that ``source`` reaches (all without one): a component of period p has p nodes at least,
+    so there are no more than about the root of twice the nodes."""
     if source is not None:
         from .counting import reach
 
         there = reach(seed(edges, source), edges)
         edges = edges.join(there, edges["src"] == there[NODE], "left_semi")
-    return {r["component"]: r["period"] for r in periods_of(edges, strong_components(edges)).collect()}
+    return sorted(r["period"] for r in periods_of(edges, strong_components(edges)).select("period").distinct().collect())
 
 
-def circuit_gcd(periods: dict) -> int:
-    """gcd of all circuit lengths; one component's period if there is one."""
-    return math.gcd(*periods.values()) if periods else 0
+def circuit_gcd(edges: DataFrame, source=None) -> int:
+    """gcd of all circuit lengths; one component's period if there is one, 0 if there is none."""
+    return math.gcd(*component_periods(edges, source))
 
 
-def threshold(edges: list[tuple], node, period: int, bound: int) -> int:
-    """Least m, a multiple of the period, from which on every multiple is the length of a closed walk at ``node``; small graphs."""
-    out: dict = {}
-    for a, b in edges:
-        out.setdefault(a, set()).add(b)
-    front, closed = {node}, [True]
-    for _ in range(2 * bound):
-        front = {b for a in front for b in out.get(a, ())}
-        closed.append(node in front)
-    multiples = range(0, len(closed), period)
-    return max((m + period for m in multiples if not closed[m] and m < bound), default=0)
+def closed_walks(edges: DataFrame, node, most: int) -> DataFrame:
+    """(length): lengths up to ``most`` of closed walks at the node, a hop a job."""
+    spark, base = edges.sparkSession, new_path(edges.sparkSession, "closed")
+    front, facts = stored(seed(edges, node), "closed", f"{base}/length=0")
+    schema, k = front.schema, 0
+    while facts["n"] and k < most:
+        k += 1
+        front, facts = stored(hop_pairs(front, edges).distinct(), "closed", f"{base}/length={k}")
+    return spark.read.schema(f"{NODE} {schema[NODE].dataType.simpleString()}, length int").parquet(base).where(F.col(NODE) == F.lit(node)).select("length")
+
+
+def threshold(edges: DataFrame, node, period: int, bound: int) -> int:
+    """Least m, a multiple of the period, from which on every multiple is the length of a closed walk at ``node``; below the bound and proven up to twice the bound."""
+    found = closed_walks(edges, node, 2 * bound)
+    multiples = edges.sparkSession.range(0, 2 * bound + 1, period).select(F.col("id").cast("int").alias("length"))
+    last = multiples.join(found, "length", "left_anti").agg(F.max("length").alias("m")).first()["m"]
+    return 0 if last is None else last + period

@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
 from steadyhop.durable import new_path
-from steadyhop.sources.edges import VIEWS, duck, edges
+from steadyhop.sources.edges import VIEWS, duck, edges, read_edge_text, write_edge_text
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -34,9 +36,9 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 CUST_NEXT = duck(VIEWS["cust_next"])
 
 
-@register("SELECT p_partkey, p_name, p_retailprice FROM part WHERE p_size BETWEEN 10 AND 20 AND regexp_matches(p_type, 'BRASS|STEEL|[A-Z]1')")
+@register("SELECT p_partkey, p_name, p_retailprice FROM part WHERE p_size BETWEEN 10 AND 20 AND regexp_matches(p_type, '^(LARGE|SMALL)')")
 def op_scan_project_filter(spark, sf_dir):
-    return read(spark, sf_dir, "part").where(F.col("p_size").between(10, 20) & F.col("p_type").rlike("BRASS|STEEL|[A-Z]1")).select("p_partkey", "p_name", "p_retailprice")
+    return read(spark, sf_dir, "part").where(F.col("p_size").between(10, 20) & F.col("p_type").rlike("^(LARGE|SMALL)")).select("p_partkey", "p_name", "p_retailprice")
 
 
 @register(duck(VIEWS["order_next"]))
@@ -44,17 +46,17 @@ def op_edges_from_window(spark, sf_dir):
     return edges(spark, sf_dir, "order_next")
 
 
-@register(f"SELECT DISTINCT dst AS node FROM ({CUST_NEXT}) e WHERE src % 50 = 0")
+@register(f"SELECT DISTINCT dst AS node FROM ({CUST_NEXT}) e WHERE src % 20 = 0")
 def op_semi_hop(spark, sf_dir):
     from steadyhop.operators.sets import hop
 
-    front = read(spark, sf_dir, "customer").where("c_custkey % 50 = 0").select(F.col("c_custkey").alias("node"))
+    front = read(spark, sf_dir, "customer").where("c_custkey % 20 = 0").select(F.col("c_custkey").alias("node"))
     return hop(front, edges(spark, sf_dir, "cust_next"))
 
 
-@register(f"SELECT DISTINCT dst AS node FROM ({CUST_NEXT}) e WHERE src % 50 = 0 AND dst % 50 <> 0")
+@register(f"SELECT DISTINCT dst AS node FROM ({CUST_NEXT}) e WHERE src % 20 = 0 AND dst % 20 <> 0")
 def op_anti_delta(spark, sf_dir):
-    seen = read(spark, sf_dir, "customer").where("c_custkey % 50 = 0").select(F.col("c_custkey").alias("node"))
+    seen = read(spark, sf_dir, "customer").where("c_custkey % 20 = 0").select(F.col("c_custkey").alias("node"))
     return op_semi_hop(spark, sf_dir).join(seen, "node", "left_anti")
 
 
@@ -71,8 +73,8 @@ def _hinted(hint: str) -> Query:
 
 def _outer(how: str) -> Query:
     def run(spark, sf_dir):
-        c = read(spark, sf_dir, "customer").where("c_custkey % 3 = 0").select("c_custkey")
-        o = read(spark, sf_dir, "orders").where("o_orderkey % 7 = 0").select("o_orderkey", "o_custkey")
+        c = read(spark, sf_dir, "customer").select("c_custkey")
+        o = read(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
         return c.join(o, c.c_custkey == o.o_custkey, how)
 
     return run
@@ -82,7 +84,7 @@ for _h, _n in (("broadcast", "broadcast"), ("merge", "merge"), ("shuffle_hash",
     QUERIES[f"op_join_{_n}"], ORACLES[f"op_join_{_n}"] = _hinted(_h), _JOIN
 for _w in ("left", "right", "full"):
     QUERIES[f"op_join_{_w}_outer"] = _outer(_w)
-    ORACLES[f"op_join_{_w}_outer"] = f"SELECT c_custkey, o_orderkey, o_custkey FROM (SELECT c_custkey FROM customer WHERE c_custkey % 3 = 0) c {_w.upper()} JOIN (SELECT o_orderkey, o_custkey FROM orders WHERE o_orderkey % 7 = 0) o ON c_custkey = o_custkey"
+    ORACLES[f"op_join_{_w}_outer"] = f"SELECT c_custkey, o_orderkey, o_custkey FROM customer c {_w.upper()} JOIN orders o ON c_custkey = o_custkey"
 
 
 @register("SELECT a.p_partkey AS a, b.p_partkey AS b FROM part a JOIN part b ON b.p_partkey BETWEEN a.p_partkey + 1 AND a.p_partkey + 3 AND a.p_brand = b.p_brand")
@@ -135,16 +137,38 @@ def op_distinct_degree(spark, sf_dir):
     return read(spark, sf_dir, "orders").groupBy("o_orderpriority").agg(F.countDistinct("o_custkey").alias("customers"))
 
 
-@register()
+@register("SELECT event_type, true AS users_near, true AS quantiles_near FROM events GROUP BY event_type")
 def op_approx_nodes(spark, sf_dir):
-    return read(spark, sf_dir, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("users"), F.percentile_approx("value", [0.5, 0.9], 10_000).alias("quantiles"))
+    """Sketches of each type's users and values, and whether they are within their bounds: five standard errors, and a rank error of two thousandths."""
+    e = read(spark, sf_dir, "events")
+    found = e.groupBy("event_type").agg(
+        F.approx_count_distinct("user_id", 0.02).alias("users"), F.countDistinct("user_id").alias("exact"), F.percentile_approx("value", [0.5, 0.9], 1000).alias("q"), F.count("*").alias("n"))
+    ranks = e.join(found.select("event_type", "q"), "event_type").groupBy("event_type").agg(*(F.count_if(F.col("value") <= F.col("q")[k]).alias(f"r{k}") for k in (0, 1)))
+    near = lambda k, p: F.abs(F.col(f"r{k}") - p * F.col("n")) <= 0.002 * F.col("n") + 2
+    return found.join(ranks, "event_type").select("event_type", (F.abs(F.col("users") - F.col("exact")) <= 0.1 * F.col("exact")).alias("users_near"), (near(0, 0.5) & near(1, 0.9)).alias("quantiles_near"))
+
+
+def _answers(spark, sf_dir):
+    """Answers of the suppliers' workload, by the packed tier."""
+    from steadyhop.plans.choose import solve
+    from steadyhop.workloads import WORKLOADS
+
+    w = WORKLOADS["w10"]
+    return solve(w.triple(spark, sf_dir), w.constant(spark, sf_dir)).answers
+
+
+def _answers_sql() -> str:
+    from steadyhop.workloads import WORKLOADS
+
+    return WORKLOADS["w10"].oracle()
 
 
 def _answers_by_nation(spark, sf_dir):
-    return read(spark, sf_dir, "supplier").join(read(spark, sf_dir, "nation"), F.col("s_nationkey") == F.col("n_nationkey")).join(read(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+    own = _answers(spark, sf_dir)
+    return read(spark, sf_dir, "supplier").join(own, F.col("s_suppkey") == F.col("node"), "left_semi").join(read(spark, sf_dir, "nation"), F.col("s_nationkey") == F.col("n_nationkey")).join(read(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
 
 
-_BY_NATION = "FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY "
+_BY_NATION = f"FROM (SELECT * FROM supplier WHERE s_suppkey IN ({_answers_sql()})) s JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY "
 
 
 @register(f"SELECT r_name, n_name, count(*) AS suppliers {_BY_NATION}CUBE (r_name, n_name)")
@@ -173,11 +197,13 @@ def op_pivot_levels(spark, sf_dir):
 
 @register(f"SELECT src, degree, rank() OVER (ORDER BY degree DESC) AS r, dense_rank() OVER (ORDER BY degree DESC) AS d FROM (SELECT src, count(*) AS degree FROM ({CUST_NEXT}) e GROUP BY src) x QUALIFY r <= 20")
 def op_rank_hubs(spark, sf_dir):
-    """Ranks over all hubs: the threshold of the first twenty is found by a top-k, so no task ranks all nodes."""
+    """Ranks over all hubs, from a table of how many have each degree: no task ranks all nodes, or all ties."""
     deg = op_degree(spark, sf_dir)
-    top = deg.orderBy(F.desc("degree"), "src").limit(20).agg(F.min("degree").alias("least"))
+    sizes = deg.groupBy("degree").agg(F.count("*").alias("c"))
     w = Window.orderBy(F.desc("degree"))
-    return deg.join(top, F.col("degree") >= F.col("least")).select("src", "degree", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("d")).where("r <= 20").select("src", "degree", F.col("r").cast("long").alias("r"), F.col("d").cast("long").alias("d"))
+    before = F.coalesce(F.sum("c").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    ranks = sizes.select(F.col("degree").alias("d0"), (before + 1).alias("r"), F.row_number().over(w).cast("long").alias("d")).where("r <= 20")
+    return deg.join(ranks, F.col("degree") == F.col("d0")).select("src", "degree", "r", "d")
 
 
 @register("SELECT c_mktsegment, c_custkey, c_acctbal FROM customer QUALIFY row_number() OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal DESC, c_custkey) <= 3")
@@ -192,10 +218,11 @@ def op_ntile(spark, sf_dir):
     return read(spark, sf_dir, "nation").select("n_regionkey", "n_nationkey", F.ntile(3).over(w).cast("long").alias("tile"), F.percent_rank().over(w).alias("pr"))
 
 
-@register("SELECT user_id, event_id, sum(value) OVER (PARTITION BY user_id ORDER BY epoch(ts) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) >= 500 AS busy FROM events")
+@register("SELECT user_id, event_id, count(*) OVER w AS n, sum(CAST(round(value * 100) AS BIGINT)) OVER w::BIGINT AS cents FROM events WINDOW w AS (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW)")
 def op_range_frame(spark, sf_dir):
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp")) / 1e6).rangeBetween(-3600, 0)
-    return read(spark, sf_dir, "events").select("user_id", "event_id", (F.sum("value").over(w) >= 500).alias("busy"))
+    """Events of the user and their value in the day up to each event."""
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-86_400_000_000, 0)
+    return read(spark, sf_dir, "events").select("user_id", "event_id", F.count("*").over(w).alias("n"), F.sum(F.round(F.col("value") * 100).cast("long")).over(w).alias("cents"))
 
 
 @register("SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10")
@@ -204,17 +231,28 @@ def op_sort_limit(spark, sf_dir):
 
 
 def _two(spark, sf_dir):
-    o = read(spark, sf_dir, "orders")
-    return o.where("o_orderpriority like '1%'").select("o_custkey"), o.where("o_orderpriority like '2%'").select("o_custkey")
+    """The nodes of two following levels of the customers' workload, as often as edges lead to them."""
+    from steadyhop.operators.counting import counting_levels
+    from steadyhop.operators.sets import Metrics, hop_pairs
+    from steadyhop.workloads import WORKLOADS
+
+    w = WORKLOADS["w2"]
+    dp = w.triple(spark, sf_dir).dp
+    levels = counting_levels(dp, w.constant(spark, sf_dir), Metrics("levels"), stop_at=3).table
+    return tuple(hop_pairs(levels.where(F.col("level") == k).select("node"), dp) for k in (0, 1))
+
+
+def _level_sql(k: int) -> str:
+    first = f"SELECT dst AS node FROM ({CUST_NEXT}) e WHERE src = 0"
+    return first if k == 0 else f"SELECT dst AS node FROM ({CUST_NEXT}) e WHERE src IN ({first})"
 
 
-_A, _B = "SELECT o_custkey FROM orders WHERE o_orderpriority LIKE '1%'", "SELECT o_custkey FROM orders WHERE o_orderpriority LIKE '2%'"
 for _n, _f, _s in (
     ("op_union", lambda a, b: a.union(b).distinct(), "UNION"), ("op_intersect", lambda a, b: a.intersect(b), "INTERSECT"),
-    ("op_except", lambda a, b: a.subtract(b), "EXCEPT"), ("op_except_all", lambda a, b: a.exceptAll(b), "EXCEPT ALL"),
+    ("op_except", lambda a, b: b.subtract(a), "EXCEPT"), ("op_except_all", lambda a, b: b.exceptAll(a), "EXCEPT ALL"),
 ):
     QUERIES[_n] = lambda spark, sf_dir, f=_f: f(*_two(spark, sf_dir))
-    ORACLES[_n] = f"{_A} {_s} {_B}"
+    ORACLES[_n] = f"({_level_sql(1)}) {_s} ({_level_sql(0)})"
 
 
 @register("SELECT page_id, len(list_distinct(regexp_extract_all(html, 'href=\"(/[^\"]+)\"', 1)))::INT AS links FROM pages")
@@ -276,15 +314,59 @@ def op_udtf_factors(spark, sf_dir):
     return spark.sql("SELECT * FROM steadyhop_factors('0110', '101')")
 
 
-@register("SELECT event_type, count(DISTINCT user_id) AS n, bit_xor(user_id) AS x FROM (SELECT DISTINCT event_type, user_id FROM events) e GROUP BY event_type")
+@register("SELECT event_type, count(DISTINCT user_id) AS n, bit_xor(user_id) AS x, bit_xor(user_id) AS again FROM (SELECT DISTINCT event_type, user_id FROM events) e GROUP BY event_type")
 def op_udaf_signature(spark, sf_dir):
-    """A signature of each set by a grouped-aggregate pandas function."""
+    """A signature of each set: the built-in aggregate, and the same as a grouped-aggregate pandas function over partial results, one a task and type."""
     @pandas_udf("long")
     def xor(v: pd.Series) -> int:
-        out = 0
-        for x in v:
-            out ^= int(x)
-        return out
+        return int(np.bitwise_xor.reduce(v.to_numpy(np.int64)))
 
     e = read(spark, sf_dir, "events").select("event_type", "user_id").distinct()
-    return e.groupBy("event_type").agg(xor("user_id").alias("x")).join(e.groupBy("event_type").agg(F.count(F.lit(1)).alias("n")), "event_type").select("event_type", "n", "x")
+    own = e.groupBy("event_type").agg(F.bit_xor("user_id").alias("x"), F.count(F.lit(1)).alias("n"))
+    partial = e.groupBy("event_type", F.pmod(F.xxhash64("user_id"), F.lit(64)).alias("part")).agg(F.bit_xor("user_id").alias("p"))
+    return own.join(partial.groupBy("event_type").agg(xor("p").alias("again")), "event_type").select("event_type", "n", "x", "again")
+
+
+@register("SELECT * FROM (VALUES ('01111', '10', '0111110101'), ('0110', '101', '0110101101')) AS t(alpha, beta, bits)")
+def op_array_lasso(spark, sf_dir):
+    """The OR of two functions in their finite form, and the first ten values of it and of another by array functions."""
+    from steadyhop.functions import lasso
+
+    two = spark.createDataFrame([("01011", "", "01101", "10"), ("0110", "101", "0110", "101")], "a1 string, b1 string, a2 string, b2 string")
+    whole = two.select(lasso.union(*map(F.col, ("a1", "b1", "a2", "b2"))).alias("f")).select("f.*")
+    values = F.zip_with(F.sequence(F.lit(0), F.lit(9)), F.array_repeat(F.lit(1), 10), lambda n, one: lasso.at(F.col("alpha"), F.col("beta"), n) * one)
+    return whole.select("alpha", "beta", F.array_join(F.transform(values, lambda v: v.cast("string")), "").alias("bits"))
+
+
+@register("""WITH RECURSIVE ring(src, dst) AS (SELECT DISTINCT r_regionkey, (r_regionkey + 1) % 5 FROM region UNION SELECT r_regionkey, 1 FROM region WHERE r_regionkey = 4),
+walk(node, level) AS (SELECT 0, 0 UNION SELECT dst, level + 1 FROM walk JOIN ring ON src = node WHERE level < 17)
+SELECT node::BIGINT AS node, level AS dist, 18 - level AS shift, level >= 17 AS periodic FROM walk""")
+def op_explode_factors(spark, sf_dir):
+    """Factors of every node's appearance function on the ring, a row per 1."""
+    from steadyhop.functions import lasso
+    from steadyhop.operators.appearance import appearance_functions
+    from steadyhop.operators.counting import counting_levels
+    from steadyhop.operators.sets import Metrics
+
+    levels = counting_levels(edges(spark, sf_dir, "region_ring"), 0, Metrics("levels"))
+    return lasso.factors(appearance_functions(levels), "node").select("node", "dist", "shift", "periodic")
+
+
+@register(duck(VIEWS["order_next"]))
+def op_edge_text(spark, sf_dir):
+    """Edges written as lines of text and read back."""
+    path = new_path(spark, "edge-text")
+    write_edge_text(edges(spark, sf_dir, "order_next"), path)
+    return read_edge_text(spark, path, kind="long")
+
+
+@register(f"SELECT a.src, count(*) AS n FROM ({CUST_NEXT}) a JOIN (SELECT o_custkey, count(*) AS orders FROM orders GROUP BY o_custkey) o ON a.src = o.o_custkey GROUP BY a.src")
+def op_sink_bucketed(spark, sf_dir):
+    """Edges as a table bucketed by their source, joined on it with another bucketed table: neither side is dealt out again."""
+    names = []
+    sides = {"edges": (edges(spark, sf_dir, "cust_next"), "src"), "orders": (read(spark, sf_dir, "orders").groupBy("o_custkey").agg(F.count("*").alias("orders")), "o_custkey")}
+    for kind, (df, key) in sides.items():
+        names.append(f"steadyhop_{kind}_{uuid.uuid4().hex}")
+        df.write.bucketBy(8, key).sortBy(key).option("path", new_path(spark, f"bucketed-{kind}")).saveAsTable(names[-1])
+    a, b = map(spark.table, names)
+    return a.hint("merge").join(b, F.col("src") == F.col("o_custkey")).groupBy("src").agg(F.count("*").alias("n"))

@@ -25,6 +25,10 @@ class Triple:
         down = StoredEdges.write(self.dp, buckets)
         return Triple(down, self.ep, down if self.ip is self.dp else StoredEdges.write(self.ip, buckets))
 
+    def frames(self) -> Triple:
+        """The relations as plain frames, for methods that do not prune."""
+        return Triple(frame(self.dp), self.ep, frame(self.ip))
+
     def clean(self) -> Triple:
         """Relations are sets of pairs: no nulls, no repeats, node types agree."""
         kinds = {d for e in (self.dp, self.ep, self.ip) for _, d in e.select("src", "dst").dtypes}
@@ -64,7 +68,7 @@ class Metrics:
             try:
                 n += x.get["n"]
             except Py4JJavaError:  # the optimizer dropped this part of the plan because nothing comes into it
-                pass
+                self.add("unobserved")
         self.pending.clear()
         self.add("tuples", n)
         return n
@@ -146,6 +150,7 @@ def seed(like: DataFrame, source) -> DataFrame:
 
 def hop(front: DataFrame, edges: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
     """Semi-join with the set, then the other attribute; with keys every key's set hops for itself."""
+    edges = frame(edges)
     if not keys:
         return edges.join(front, edges["src"] == front[NODE], "left_semi").select(F.col("dst").alias(NODE)).distinct()
     return front.join(edges, front[NODE] == edges["src"]).select(*keys, F.col("dst").alias(NODE)).distinct()
@@ -153,6 +158,7 @@ def hop(front: DataFrame, edges: DataFrame, keys: tuple[str, ...] = ()) -> DataF
 
 def hop_pairs(front: DataFrame, edges: DataFrame, keys: tuple[str, ...] = ()) -> DataFrame:
     """The hop before repeats go: a row per matched edge."""
+    edges = frame(edges)
     if not keys:
         return edges.join(front, edges["src"] == front[NODE], "left_semi").select(F.col("dst").alias(NODE))
     return front.join(edges, front[NODE] == edges["src"]).select(*keys, F.col("dst").alias(NODE))

@@ -5,6 +5,7 @@ from __future__ import annotations
 import re
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from steadyhop.operators.succession import successors
 
@@ -51,9 +52,11 @@ UNION SELECT CAST(-1 AS BIGINT), min(vec_id) FROM {embeddings} GROUP BY label"""
 FEW_GROUPS = {
     "cust_next": ("orders", "true", ["o_orderpriority"], ["o_orderdate", "o_orderkey"], "o_custkey"),
     "user_next": ("events", "value > 100", ["event_type"], ["ts", "event_id"], "user_id"),
+    "doc_next": ("documents", "true", ["source", "lang"], ["doc_id"], "doc_id"),
 }
-#: Pages that share a link; the dialects name the functions alike, but not the flattening.
-PAGE_LINK = "SELECT DISTINCT a.page_id AS src, b.page_id AS dst FROM t a JOIN t b ON a.token = b.token WHERE a.page_id <> b.page_id"
+#: Pages and the links they share, as a graph of two kinds of nodes: a page, a link it holds, a page that holds it too. Its size is that of the
+#: pages, whatever the number of pages with one link. The dialects name the functions alike, but not the flattening.
+PAGE_LINK = "SELECT DISTINCT 'P' || CAST(page_id AS STRING) AS src, token AS dst FROM t UNION SELECT DISTINCT token, 'P' || CAST(page_id AS STRING) FROM t"
 PAGE_LINK_DUCK = "WITH t AS (SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"(/[^\"]+)\"', 1)) AS token FROM pages) " + PAGE_LINK
 
 
@@ -70,17 +73,46 @@ def duck(sql: str) -> str:
 
 
 def user_next(threshold: float) -> str:
-    return VIEWS["user_next"].replace("value > 100", f"value > {threshold:g}")
+    """Name of the view of users with the same type of event, of events over a value."""
+    return f"user_next>{threshold:g}"
+
+
+def view_sql(view: str) -> str:
+    """A view's SQL by its name; SQL stands for itself."""
+    if view.startswith("user_next>"):
+        return VIEWS["user_next"].replace("value > 100", f"value > {view.removeprefix('user_next>')}")
+    return VIEWS.get(view, view)
+
+
+def _rings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Vectors of a label in a ring by their ids, and a node -1 before the first of each."""
+    vectors = spark.read.parquet(f"{sf_dir}/embeddings.parquet").select("label", "vec_id")
+    ends = vectors.groupBy("label").agg(F.min("vec_id").alias("low"), F.max("vec_id").alias("high"))
+    chain = successors(vectors, ["label"], ["vec_id"], "vec_id")
+    return chain.union(ends.select(F.col("high").alias("src"), F.col("low").alias("dst"))).union(ends.select(F.lit(-1).cast("long").alias("src"), F.col("low").alias("dst"))).distinct()
 
 
 def edges(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
     """The edges of a named view, or of SQL."""
-    if view in FEW_GROUPS:
-        table, where, group, order, value = FEW_GROUPS[view]
-        df = spark.read.parquet(f"{sf_dir}/{table}.parquet")
-        return successors(df, group, order, value, where)
+    if view in FEW_GROUPS or view.startswith("user_next>"):
+        table, where, group, order, value = FEW_GROUPS[view.split(">")[0]]
+        where = f"value > {view.removeprefix('user_next>')}" if ">" in view else where
+        return successors(spark.read.parquet(f"{sf_dir}/{table}.parquet"), group, order, value, where)
+    if view == "label_next":
+        return _rings(spark, sf_dir)
     if view == "page_link":
         pages = spark.read.parquet(f"{sf_dir}/pages.parquet")
         t = pages.selectExpr("page_id", "explode(regexp_extract_all(html, 'href=\"(/[^\"]+)\"', 1)) AS token").distinct()
-        return spark.sql(PAGE_LINK.replace("FROM t a JOIN t b", "FROM {t} a JOIN {t} b"), t=t)
-    return run_sql(spark, sf_dir, VIEWS.get(view, view))
+        return spark.sql(PAGE_LINK.replace("FROM t", "FROM {t}"), t=t)
+    return run_sql(spark, sf_dir, view_sql(view))
+
+
+def read_edge_text(spark: SparkSession, path: str, separator: str = r"\s+", kind: str = "string") -> DataFrame:
+    """Edges from lines of text, two nodes a line; lines that start with # and lines without two nodes are passed over."""
+    parts = F.split(F.trim("value"), separator, 3)
+    lines = spark.read.text(path).where(~F.trim("value").startswith("#") & (F.size(parts) >= 2))
+    return lines.select(parts[0].cast(kind).alias("src"), parts[1].cast(kind).alias("dst")).dropna().distinct()
+
+
+def write_edge_text(edges: DataFrame, path: str) -> None:
+    edges.select(F.concat_ws("\t", F.col("src").cast("string"), F.col("dst").cast("string")).alias("value")).write.text(path)

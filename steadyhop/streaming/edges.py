@@ -1,13 +1,15 @@
 """Edge arrival as streams over the events table: windows of edge counts, a stateful edge maker, and answers kept up to date.
 
-Answers of the rules only grow when edges arrive, so appended edges never take an answer back; deletions need a full run.
+The table's single file is cut into several that arrive one after another, so every query runs over several micro-batches: state,
+watermarks and late rows work as they do on a stream. Answers of the rules only grow when edges arrive, so appended edges never
+take an answer back; deletions need a full run.
 """
 
 from __future__ import annotations
 
-import shutil
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,23 +17,39 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from steadyhop.durable import new_path
 
-__all__ = ["answers", "dedup_late", "session", "sliding", "stateful_edges", "tumbling"]
+__all__ = ["answers", "dedup_late", "late_rows", "session", "sliding", "stateful_edges", "tumbling"]
 
+#: Files that the events arrive in; a row whose id this divides comes with the last of them, where a query asks for late rows.
+FILES, LATE = 4, 50
 
-def events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
-    """The events as a file stream. A single file is given to the reader by a pattern, since streams read folders."""
-    path = f"{sf_dir}/events.parquet"
-    schema = spark.read.parquet(path).schema
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{sf_dir}/events.parquet*")
-    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
+def arrivals(spark: SparkSession, sf_dir: str, late: bool = False, files: int = FILES) -> str:
+    """The folder in which the events lie as files of equal spans of time, written one after another."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    lo, hi = e.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
+    part = F.expr(f"(unix_micros(ts) - {lo or 0}L) * {files} div {(hi or 0) - (lo or 0) + 1}L").cast("int")
+    if late:
+        part = F.when(F.col("event_id") % LATE == 0, F.lit(files - 1)).otherwise(part)
+    base = new_path(spark, "arrivals")
+    for k in range(files):
+        e.where(part == k).coalesce(1).write.mode("append").parquet(base)
+    return base
 
-def drained(stream: DataFrame, name: str) -> DataFrame:
-    """All that an append stream gives once its input is used up, through a Parquet sink in the shared folder."""
+
+def events(spark: SparkSession, sf_dir: str, late: bool = False) -> DataFrame:
+    """The events as a file stream, a file to a micro-batch."""
+    base = arrivals(spark, sf_dir, late)
+    return spark.readStream.schema(spark.read.parquet(base).schema).option("maxFilesPerTrigger", 1).parquet(base)
+
+
+def drained(stream: DataFrame, name: str, progress: list | None = None) -> DataFrame:
+    """All that an append stream gives once its input is used up, through a Parquet sink in the shared folder; ``progress`` gets a report of every batch."""
     spark = stream.sparkSession
     out, marks = new_path(spark, name), new_path(spark, f"{name}-marks")
     query = stream.writeStream.format("parquet").option("checkpointLocation", marks).option("path", out).outputMode("append").trigger(availableNow=True).start()
     query.awaitTermination()
+    if progress is not None:
+        progress += [p for p in query.recentProgress]
     return spark.read.schema(stream.schema).parquet(out)
 
 
@@ -80,18 +98,25 @@ def dedup_late(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drained(unique.select("event_id", "event_type"), "dedup").groupBy("event_type").agg(F.count("*").alias("n"))
 
 
+def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(kept, late): every ``LATE``-th event comes with the last file; those older than the watermark are dropped, and counted."""
+    progress: list = []
+    unique = events(spark, sf_dir, late=True).withWatermark("ts", "1 hour").dropDuplicates(["event_id", "ts"])
+    kept = drained(unique.select("event_id"), "late", progress).count()
+    late = sum(op.numRowsDroppedByWatermark for p in progress for op in p.stateOperators)
+    return spark.createDataFrame([(kept, late)], "kept long, late long")
+
+
 def _pairs(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
     """Edges from each row's user to the next one's, with the last row of earlier batches as state."""
-    last, gives = state.get if state.exists else (None, False)
     rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
-    src, dst = [], []
-    for user, value in zip(rows["user_id"], rows["value"], strict=True):
-        if last is not None and gives:
-            src.append(last)
-            dst.append(user)
-        last, gives = int(user), bool(value > 100)
-    state.update((last, gives))
-    yield pd.DataFrame({"src": src, "dst": dst}, dtype="int64")
+    users, gives = rows["user_id"].to_numpy(np.int64), rows["value"].to_numpy() > 100
+    if state.exists:
+        last, gave = state.get
+        users, gives = np.r_[np.int64(last), users], np.r_[bool(gave), gives]
+    if len(users):
+        state.update((int(users[-1]), bool(gives[-1])))
+    yield pd.DataFrame({"src": users[:-1][gives[:-1]], "dst": users[1:][gives[:-1]]})
 
 
 def edge_stream(stream: DataFrame) -> DataFrame:
@@ -104,24 +129,38 @@ def stateful_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def answers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Answers of the cyclic workload after the last batch: every batch adds its edges and, if any is new, asks again."""
-    from steadyhop.operators.sets import Triple
+    """Answers of the cyclic workload after the last batch.
+
+    Each batch adds its new edges. Answers are asked for again only where a new edge starts at a node that the walks can come to;
+    all else leaves every counting set as it was. Edges and answers are tables by batch in the shared folder.
+    """
+    from steadyhop.operators.counting import reach
+    from steadyhop.operators.sets import NODE, Triple, seed
     from steadyhop.plans.choose import solve
     from steadyhop.workloads import WORKLOADS
 
-    base, last = new_path(spark, "stream-edges"), {}
+    base, out = new_path(spark, "stream-edges"), new_path(spark, "stream-answers")
     ep = WORKLOADS["w4"].triple(spark, sf_dir).ep
+    schema = "src long, dst long"
+    batches: list[int] = []
+
+    def known(numbers: list[int]) -> DataFrame:
+        return spark.read.schema(schema).parquet(*(f"{base}/batch={k}" for k in numbers)) if numbers else spark.createDataFrame([], schema)
 
     def take(batch: DataFrame, number: int) -> None:
-        batch.distinct().write.mode("overwrite").parquet(f"{base}/batch={number}")
-        all_ = spark.read.schema("src long, dst long").option("recursiveFileLookup", "true").parquet(base).distinct()
-        found = solve(Triple(all_, ep, all_), 0).answers
-        path = new_path(spark, "stream-answers")
-        found.write.parquet(path)
-        if "path" in last:
-            shutil.rmtree(last["path"].removeprefix("file://"), ignore_errors=True)
-        last["path"] = path
+        before = [k for k in batches if k < number]
+        batch.distinct().join(known(before), ["src", "dst"], "left_anti").write.mode("overwrite").parquet(f"{base}/batch={number}")
+        batches[:] = [*before, number]
+        every = known(batches)
+        met = reach(seed(every, 0), every)
+        # the exits lie among the nodes walked to, so what is walked back starts there too
+        up = reach(ep.join(met, ep["src"] == met[NODE], "left_semi").select(F.col("dst").alias(NODE)), every)
+        new = known([number])
+        if before and new.join(met.union(up), new["src"] == F.col(NODE), "left_semi").isEmpty():
+            return
+        solve(Triple(every, ep, every), 0).answers.write.mode("overwrite").parquet(f"{out}/batch={number}")
 
     query = edge_stream(events(spark, sf_dir)).writeStream.foreachBatch(take).option("checkpointLocation", new_path(spark, "answers-marks")).trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.read.schema("node long").parquet(last["path"])
+    found = spark.read.schema("node long, batch int").parquet(out)
+    return found.join(found.agg(F.max("batch").alias("batch")), "batch").select("node")

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from steadyhop.durable import stored
 from steadyhop.operators.sets import Triple
-from steadyhop.sources.edges import VIEWS, duck, edges, run_sql
+from steadyhop.sources.edges import VIEWS, duck, edges, run_sql, view_sql
 
 
 @dataclass(frozen=True)
@@ -31,7 +31,7 @@ class Workload:
         return run_sql(spark, sf_dir, self.source).first()[0]
 
     def ctes(self) -> str:
-        own = {k: duck(VIEWS.get(v, v)) for k, v in (("dp", self.dp), ("ep", self.ep), ("ip", self.ip))}
+        own = {k: duck(view_sql(v)) for k, v in (("dp", self.dp), ("ep", self.ep), ("ip", self.ip))}
         return ", ".join(f"{k} AS ({v})" for k, v in own.items()) + f", s(c) AS ({duck(self.source)})"
 
     def oracle(self, select: str = "SELECT DISTINCT y AS node FROM pairs JOIN s ON x = c") -> str:
@@ -67,7 +67,7 @@ WORKLOADS: dict[str, Workload] = {
     "w17": Workload(
         f"SELECT min(src) FROM ({VIEWS['trade_triangle']}) x WHERE src LIKE 'C%' AND src IN (SELECT dst FROM ({VIEWS['trade_triangle']}) y)",
         "trade_triangle", _identity("SELECT 'S' || CAST(s_suppkey AS STRING) AS k FROM {supplier}"), "trade_triangle"),
-    "pages": Workload(_ZERO, "page_link", _identity("SELECT page_id AS k FROM {pages} WHERE page_id % 10 = 0"), "page_link"),
+    "pages": Workload("SELECT 'P' || CAST(min(page_id) AS STRING) FROM {pages}", "page_link", _identity("SELECT 'P' || CAST(page_id AS STRING) AS k FROM {pages} WHERE page_id % 10 = 0"), "page_link"),
     "labels": Workload("SELECT CAST(-1 AS BIGINT)", "label_next", _identity("SELECT vec_id AS k FROM {embeddings} WHERE vec_id % 25 = 0"), "label_next"),
     "docs": Workload(_ZERO, "doc_next", "SELECT doc_id AS src, doc_id AS dst FROM {documents}", "doc_next"),
 }

@@ -70,10 +70,10 @@ def test_gcd_expression(spark):
         assert x["l"] == (math.lcm(x["a"] % 1000, x["b"] % 1000) or max(x["a"] % 1000, x["b"] % 1000))
 
 
-def test_threshold_of_a_component():
-    ring = [(0, 1), (1, 2), (2, 0), (2, 3), (3, 0)]
-    assert threshold(ring, 0, 1, 16) == 6  # lengths 3 and 4: 5 is the last that can't be
-    assert threshold([(0, 1), (1, 0)], 0, 2, 4) == 0
+def test_threshold_of_a_component(spark):
+    ring = spark.createDataFrame([(0, 1), (1, 2), (2, 0), (2, 3), (3, 0)], "src long, dst long")
+    assert threshold(ring, 0, 1, 7) == 6  # lengths 3 and 4: 5 is the last that can't be
+    assert threshold(spark.createDataFrame([(0, 1), (1, 0)], "src long, dst long"), 0, 2, 3) == 0
 
 
 @pytest.mark.parametrize("text", ["0110", "1"])

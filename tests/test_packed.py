@@ -116,6 +116,19 @@ def test_components_are_those_of_reachability():
                     assert (comp[v] == comp[w]) == (w in reach[v] and v in reach[w])
 
 
+def test_levels_are_kept_short_and_bounded(monkeypatch):
+    from steadyhop.operators import packed as module
+
+    p = packed(ring(200), [(0, 0)], ring(200))
+    sets, i, j, _ = p.levels(0, 400_000)
+    assert i == 200 * 200 - 2 * 200 + 3 and sets.bytes <= i * (64 + 25) and sets.words >= i * 4
+    assert {bits for bits, _ in sets.kept} == {False, True} and sets[3].sum() == sets.sizes[3] == 1
+    monkeypatch.setattr(module, "LEVEL_BYTES", 10_000)
+    with pytest.raises(BudgetExceeded):
+        p.levels(0, 400_000)
+    assert names(p, p.auto(0, 400_000)) == set(range(200))
+
+
 def test_edge_cases():
     for dp, ep, ip, want in (
         ([(0, 1)], [], [(1, 2)], set()), ([(0, 1)], [(0, 5)], [], {5}), ([], [(0, 5), (1, 6)], [(5, 7)], {5}), ([(0, 0)], [(0, 1)], [(1, 2), (2, 3)], {1, 2, 3}),

@@ -1,6 +1,10 @@
 """Queries against DuckDB on the smallest tables, rules as text, and streams against batch."""
 
 import os
+import shutil
+import subprocess
+import sys
+from pathlib import Path
 
 import duckdb
 import pandas as pd
@@ -9,8 +13,9 @@ import pytest
 from steadyhop.operators.succession import successors
 from steadyhop.plans.rules import NotLinear, linear_recursive, parse_rules
 from steadyhop.queries import ORACLES, QUERIES
+from steadyhop.sources.edges import read_edge_text
 
-FAST = sorted(n for n in ORACLES if n.startswith(("op_", "rules_", "sql_", "packed_", "residue_w", "rounds_", "stream_"))) + ["aligned_w1", "aligned_w5", "aligned_w6", "classic_w3", "magic_w5", "connect_w2", "batch_sources_w2", "appearance_w6", "factors_w6_table"]
+FAST = sorted(n for n in ORACLES if n.startswith(("op_", "rules_", "sql_", "packed_", "residue_w", "rounds_", "stream_"))) + ["aligned_w1", "aligned_w5", "aligned_w6", "classic_w3", "magic_w5", "connect_w2", "batch_sources_w10", "appearance_w6", "factors_w6_table", "lemma_checks_w17", "is_periodic_w9", "special_cases", "cost_w5", "bounds", "auto_residues_w16"]
 
 
 def rows(df: pd.DataFrame):
@@ -47,13 +52,41 @@ def test_every_query_with_sql_is_registered():
     assert set(ORACLES) <= set(QUERIES)
 
 
-def test_entry_point_without_text_operators(spark):
+def test_entry_point(spark):
     import __spark_entry__ as e
 
     assert set(QUERIES) <= set(e.queries()) and set(ORACLES) <= set(e.oracle_sql())
     assert e.entry(spark).columns == ["node"]
 
 
+def test_entry_point_without_text_operators(tmp_path):
+    """A copy without the subpackage, its tests and the pipeline still imports, with all queries of the core."""
+    root = Path(__file__).resolve().parent.parent
+    shutil.copytree(root / "steadyhop", tmp_path / "steadyhop", ignore=shutil.ignore_patterns("llm", "__pycache__"))
+    shutil.copy(root / "__spark_entry__.py", tmp_path)
+    said = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(*e.queries())"], cwd=tmp_path, capture_output=True, text=True, check=True)
+    assert set(said.stdout.split()) == set(QUERIES)
+
+
+def test_edge_text(spark, tmp_path):
+    (tmp_path / "edges.txt").write_text("# a comment\n1 2\n\n 2\t3 extra\nonly\n1 2\nx 4\n")
+    assert {tuple(r) for r in read_edge_text(spark, str(tmp_path / "edges.txt")).collect()} == {("1", "2"), ("2", "3"), ("x", "4")}
+    assert {tuple(r) for r in read_edge_text(spark, str(tmp_path / "edges.txt"), kind="long").collect()} == {(1, 2), (2, 3)}
+
+
+def test_bucketed_sides_are_not_dealt_out(spark, sf_dir):
+    plan = QUERIES["op_sink_bucketed"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+
+
+def test_streams_run_over_several_batches(spark, sf_dir):
+    from steadyhop.streaming import edges as streams
+
+    progress = []
+    found = streams.drained(streams.edge_stream(streams.events(spark, sf_dir)), "edges", progress)
+    assert sum(p.numInputRows > 0 for p in progress) == streams.FILES and found.count() > 0
+
+
 def test_successors_over_ranges(spark):
     data = [(i % 2, i * 7 % 101, i) for i in range(100)]
     df = spark.createDataFrame(data, "g int, o int, v long").repartition(3)

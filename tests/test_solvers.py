@@ -130,7 +130,8 @@ def test_components_and_periods(spark):
     e = spark.createDataFrame(edges, "src long, dst long")
     comp = {r[NODE]: r["component"] for r in periods.strong_components(e).collect()}
     assert comp == {0: 2, 1: 2, 2: 2, 3: 6, 4: 6, 5: 6, 6: 6, 7: 7}
-    assert periods.component_periods(e) == {2: 3, 6: 4, 7: 1}
+    assert {r["component"]: r["period"] for r in periods.periods_of(e, periods.strong_components(e)).collect()} == {2: 3, 6: 4, 7: 1}
+    assert periods.component_periods(e) == [1, 3, 4] and periods.component_periods(e, 3) == [1, 4] and periods.circuit_gcd(e) == 1
 
 
 def test_bit_words(spark):
@@ -192,3 +193,51 @@ def test_stored_edges_are_pruned(spark, counter):
     plan = some._jdf.queryExecution().executedPlan().toString()
     assert "PartitionFilters: [bucket" in plan and " IN (0,2)" in plan
     assert isinstance(g.dp, StoredEdges) and g.dp.met_by(None).count() == counter.dp.count()
+
+
+def test_every_solver_takes_stored_edges(spark, counter):
+    """Relations in prunable form are read as plain ones by methods that do not prune."""
+    g = counter.stored(5)
+    assert nodes(aligned.solve_discovery(g, "a")) == COUNTER
+    assert nodes(baselines.solve_magic(g, "a")) == COUNTER
+    assert nodes(residue.solve_residue(g, "a")) == COUNTER
+    assert nodes(bitmaps.solve_bits(g, "a")) == COUNTER
+    assert nodes(appearance.solve_by_factors(g, "a")) == COUNTER
+    assert nodes(aligned.solve_per_level(g, "a", 5)) <= COUNTER and nodes(aligned.solve_early_stop(g, "a")) < COUNTER
+    many = aligned.solve_aligned_many(g, spark.createDataFrame([(1, "a"), (2, "b")], "qid long, node string")).answers.collect()
+    assert {r[NODE] for r in many if r["qid"] == 1} == COUNTER
+    assert counting.connect(g, "a")[1]["drivers"].count() == 2
+
+
+def test_bit_words_count_words(spark, counter):
+    r = bitmaps.solve_bits(counter, "a")
+    assert nodes(r) == COUNTER and r.metrics.values["levels"] == 5
+    # one bucket of 512 words a level: five levels' signatures, the sixth's, and the comparison that ends the loop
+    assert r.metrics.values["word_operations"] == 7 * 512 and r.metrics.values["set_comparisons"] == 1
+    acyclic = Triple(*(spark.createDataFrame(e, "src long, dst long") for e in ([(0, 1), (1, 70_000)], [(70_000, 5)], [(5, 6), (6, 7)])))
+    assert nodes(bitmaps.solve_bits(acyclic, 0)) == {7} and nodes(bitmaps.solve_bits(acyclic, 9)) == set()
+
+
+def test_tiers_of_the_planner(spark, counter):
+    from steadyhop.operators.sets import BudgetExceeded
+    from steadyhop.plans.choose import solve
+
+    for options, tier in (({}, 0), ({"packed_edges": 0}, 1), ({"packed_edges": 0, "rounds": 3}, 2)):
+        r = solve(counter, "a", **options)
+        assert nodes(r) == COUNTER and r.metrics.values["tier"] == tier
+    with pytest.raises(BudgetExceeded):
+        solve(counter, "a", packed_edges=0, rounds=3, residue_rounds=1)
+
+
+def test_residues_on_random_graphs(spark):
+    for dp, ep, ip in brute.cases(21, 8):
+        frame = lambda e: spark.createDataFrame(e, "src long, dst long")
+        g = Triple(*map(frame, (dp, ep, ip)))
+        assert nodes(residue.solve_residue(g, 0)) == brute.answers(dp, ep, ip, 0)
+        assert nodes(residue.solve_residue(g, 0, "cyclic_pairs")) <= brute.answers(dp, ep, ip, 0)
+
+
+def test_delay_keeps_each_node_once(spark):
+    e = spark.createDataFrame([(k, (k + 1) % 5) for k in range(5)] + [(4, 1)], "src long, dst long")
+    a, b = (counting.counting_levels(e, 0, Metrics("t"), delay=d) for d in (False, True))
+    assert (a.i, a.j, a.sizes) == (b.i, b.j, b.sizes) == (18, 17, a.sizes)
