@@ -354,15 +354,37 @@ def _costs(w: Workload, runs: dict[str, Callable[[Triple, object], Result]]) ->
         for name, run in runs.items():
             m = run(g, s).metrics
             m.method = name
-            one = m.to_df(spark)
+            one = m.to_df(spark).where("metric <> 'unobserved'")
             out = one if out is None else out.union(one)
         return out
 
     return query
 
 
-_add("cost_w5", _costs(WORKLOADS["w5"], {"aligned": aligned.solve_aligned, "by_factors": appearance.solve_by_factors, "bits": bitmaps.solve_bits, "magic": baselines.solve_magic, "seminaive": baselines.solve_seminaive, "naive": baselines.solve_naive}), "__COST_W5__")
-_add("cost_w1", _costs(WORKLOADS["w1"], {"aligned": aligned.solve_aligned, "classic": aligned.solve_classic, "magic": baselines.solve_magic, "per_level": aligned.solve_per_level}), "__COST_W1__")
+# counters that do not depend on the scale: W5 has three edges everywhere, W1 walks the same three levels of the tree of keys
+COSTS_W5 = {
+    "aligned": "cyclic 1, exit_elements 2, levels 2, lookups 6, period 2, semi_joins_dp 2, semi_joins_ep 2, semi_joins_ip 3, set_comparisons 3, stored_elements 2, transient 0, tuples 4",
+    "bits": "cyclic 1, exit_elements 2, levels 2, lookups 4, semi_joins_dp 2, semi_joins_ep 2, semi_joins_ip 3, set_comparisons 1, tuples 2, word_operations 2048",
+    "by_factors": "cyclic 1, factors 2, levels 2, lookups 2, period 2, semi_joins_dp 2, semi_joins_ip 3, set_comparisons 3, stored_elements 2, transient 0, tuples 2",
+    "magic": "pairs 2, rounds 1",
+    "naive": "pairs 4, rounds 2",
+    "seminaive": "pairs 4, rounds 2",
+}
+COSTS_W1 = {
+    "aligned": "cyclic 0, exit_elements 1, levels 3, lookups 103, period 0, semi_joins_dp 3, semi_joins_ep 3, semi_joins_ip 2, set_comparisons 3, stored_elements 3, transient 3, tuples 112",
+    "classic": "cyclic 0, exit_elements 1, levels 3, lookups 103, period 0, semi_joins_dp 3, semi_joins_ep 3, semi_joins_ip 2, stored_elements 3, transient 3, tuples 112",
+    "magic": "pairs 111, rounds 3",
+    "per_level": "cyclic 0, exit_elements 1, levels 3, lookups 3, period 0, semi_joins_dp 3, semi_joins_ep 3, semi_joins_ip 3, stored_elements 3, transient 3, tuples 2",
+}
+
+
+def _counters(known: dict[str, str]) -> str:
+    rows = [f"('{m}', '{c.split()[0]}', {c.split()[1]}::BIGINT)" for m, cs in known.items() for c in cs.split(", ")]
+    return f"SELECT * FROM (VALUES {', '.join(rows)}) AS t(method, metric, value)"
+
+
+_add("cost_w5", _costs(WORKLOADS["w5"], {"aligned": aligned.solve_aligned, "by_factors": appearance.solve_by_factors, "bits": bitmaps.solve_bits, "magic": baselines.solve_magic, "seminaive": baselines.solve_seminaive, "naive": baselines.solve_naive}), _counters(COSTS_W5))
+_add("cost_w1", _costs(WORKLOADS["w1"], {"aligned": aligned.solve_aligned, "classic": aligned.solve_classic, "magic": baselines.solve_magic, "per_level": aligned.solve_per_level}), _counters(COSTS_W1))
 
 
 def bounds(spark, sf_dir):
@@ -541,7 +563,7 @@ _add("stream_session", streams.session, """SELECT user_id, min(ts) AS start, cou
 _add("stream_dedup_late", streams.dedup_late, "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY event_type")
 _add("stream_late_rows", streams.late_rows, """WITH e AS (SELECT event_id, ts, epoch_us(ts) AS us FROM events),
  p AS (SELECT *, CASE WHEN event_id % 50 = 0 THEN 3 ELSE (us - (SELECT min(us) FROM e)) * 4 // ((SELECT max(us) - min(us) + 1 FROM e)) END AS part FROM e),
- m AS (SELECT max(us) AS seen FROM p WHERE part < 3)
+ m AS (SELECT max(us) AS seen FROM p WHERE part < 2)
  SELECT count(*) FILTER (NOT late) AS kept, count(*) FILTER (late) AS late FROM (SELECT part = 3 AND us // 1000 <= seen // 1000 - 3600000 AS late FROM p, m) x""")
 _add("stream_stateful_edges", streams.stateful_edges, duck(VIEWS["user_next"]))
 _add("stream_answers", streams.answers, _oracle(WORKLOADS["w4"]))

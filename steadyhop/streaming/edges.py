@@ -99,7 +99,8 @@ def dedup_late(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(kept, late): every ``LATE``-th event comes with the last file; those older than the watermark are dropped, and counted."""
+    """(kept, late): every ``LATE``-th event comes with the last file; those older than the watermark that the batch before ran with, an
+    hour behind the newest event of the batches before that one, are dropped, and counted."""
     progress: list = []
     unique = events(spark, sf_dir, late=True).withWatermark("ts", "1 hour").dropDuplicates(["event_id", "ts"])
     kept = drained(unique.select("event_id"), "late", progress).count()

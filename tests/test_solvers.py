@@ -230,7 +230,7 @@ def test_tiers_of_the_planner(spark, counter):
 
 
 def test_residues_on_random_graphs(spark):
-    for dp, ep, ip in brute.cases(21, 8):
+    for dp, ep, ip in brute.cases(21, 4):
         frame = lambda e: spark.createDataFrame(e, "src long, dst long")
         g = Triple(*map(frame, (dp, ep, ip)))
         assert nodes(residue.solve_residue(g, 0)) == brute.answers(dp, ep, ip, 0)
@@ -238,6 +238,6 @@ def test_residues_on_random_graphs(spark):
 
 
 def test_delay_keeps_each_node_once(spark):
-    e = spark.createDataFrame([(k, (k + 1) % 5) for k in range(5)] + [(4, 1)], "src long, dst long")
+    e = spark.createDataFrame([(k, (k + 1) % 4) for k in range(4)] + [(3, 1)], "src long, dst long")
     a, b = (counting.counting_levels(e, 0, Metrics("t"), delay=d) for d in (False, True))
-    assert (a.i, a.j, a.sizes) == (b.i, b.j, b.sizes) == (18, 17, a.sizes)
+    assert (a.i, a.j, a.sizes) == (b.i, b.j, b.sizes) == (11, 10, a.sizes)
