@@ -60,4 +60,4 @@ def op10_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_weighted_hash_tree, op2_simhash_variants, op3_sparse_suffix_repeats, op4_warc_index, op5_toxicity_string_kernel, op6_imatch_fingerprints, op7_risk_controlled_rules, op8_licence_classifier, op9_nbest_pieces, op10_source_mix)}
-ORACLES: dict[str, str] = {"op10_source_mix": mixing.SQL}
+ORACLES: dict[str, str] = {"op4_warc_index": warc.SQL, "op10_source_mix": mixing.SQL}

@@ -198,3 +198,15 @@ def read_records(folder: str, index: DataFrame, payloads: bool = True) -> DataFr
     tasks = max(-(-total // TASK_BYTES), min(index.sparkSession.sparkContext.defaultParallelism, -(-total >> 20)), 1)
     dealt = index.select("file", "offset", "length").repartitionByRange(tasks, "file", "offset").sortWithinPartitions("file", "offset")
     return dealt.mapInArrow(_reader(folder, payloads), "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload string")
+
+
+#: The records of all pages; the digest's 160 bits, five to a letter.
+SQL = """
+WITH p AS (SELECT page_id, coalesce(html, '') AS h, sha1(coalesce(html, '')) AS s FROM pages),
+g AS (SELECT s, min(page_id) AS first, (SELECT string_agg(substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', 1 + 16 * substr(b, 5 * i + 1, 1)::INT + 8 * substr(b, 5 * i + 2, 1)::INT
+    + 4 * substr(b, 5 * i + 3, 1)::INT + 2 * substr(b, 5 * i + 4, 1)::INT + substr(b, 5 * i + 5, 1)::INT, 1), '' ORDER BY i) FROM range(32) t(i)) AS digest
+  FROM (SELECT *, unhex(s)::BIT::VARCHAR AS b FROM p) q GROUP BY s, b)
+SELECT p.page_id, strlen(p.h)::BIGINT AS payload_bytes, g.digest AS payload_digest, CASE WHEN p.page_id = g.first THEN 'response' ELSE 'revisit' END AS record_type,
+  CASE WHEN p.page_id <> g.first THEN g.first END AS refers_to
+FROM p JOIN g ON p.s = g.s
+"""
