@@ -16,6 +16,9 @@ an only document is its own next; an empty table gives no rows.
 
 from __future__ import annotations
 
+from io import StringIO
+from itertools import groupby
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -36,17 +39,19 @@ def lexicon(docs: DataFrame, text: str = "text", lowest: float = LOWEST, highest
     seen = docs.select(F.explode(codes(F.col(f"`{text}`"))).alias("code")).groupBy("code").agg(F.count("*").alias("df"))
     n = docs.count()
     band = seen.where((F.col("df") >= max(fewest, n * lowest)) & (F.col("df") <= max(fewest, n * highest)))
-    return sorted(r["code"] for r in band.select("code").collect())
+    return sorted(band.agg(F.collect_list("code").alias("codes")).first()["codes"])
 
 
 def member(known: list[int]):
     """A test of a code against the known ones: codes stand in cells by their low bits, about one to a cell."""
-    bits = max(1, len(known).bit_length())
-    cells: list[list[int]] = [[] for _ in range(1 << bits)]
-    for c in known:
-        cells[c & (1 << bits) - 1].append(c)
-    table = F.from_json(F.lit("[" + ",".join(f"[{','.join(map(str, c))}]" for c in cells) + "]"), "array<array<bigint>>")
-    return lambda c: F.array_contains(F.get(table, c.bitwiseAND(F.lit((1 << bits) - 1).cast("long")).cast("int")), c)
+    cells = 1 << max(1, len(known).bit_length())
+    text, at = StringIO(), 0  # written as it goes: lists of lists would take many times the text
+    for cell, own in groupby(sorted(known, key=lambda c: c % cells), key=lambda c: c % cells):
+        text.write("[]," * (cell - at) + f"[{','.join(map(str, own))}],")
+        at = cell + 1
+    text.write("[]," * (cells - at))
+    table = F.from_json(F.lit(f"[{text.getvalue()[:-1]}]"), "array<array<bigint>>")
+    return lambda c: F.array_contains(F.get(table, c.bitwiseAND(F.lit(cells - 1).cast("long")).cast("int")), c)
 
 
 def fingerprint(text: Column, within) -> Column:
@@ -66,7 +71,7 @@ def fingerprint(text: Column, within) -> Column:
         if t + 1 == TIERS:
             return own
         mask = ((1 << STEP_BITS) - 1) << (FIRST_BIT + STEP_BITS * t)
-        return let(F.filter(kept, lambda c: c.bitwiseAND(F.lit(mask).cast("long")) == 0), lambda k: F.concat(own, tiers(k, t + 1)))
+        return let(F.filter(kept, lambda c: c.bitwiseAND(F.lit(cells - 1).cast("long")) == 0), lambda k: F.concat(own, tiers(k, t + 1)))
 
     return let(F.filter(codes(text), within), lambda kept: tiers(kept, 0))
 
