@@ -108,7 +108,7 @@ def edges(spark: SparkSession, sf_dir: str, view: str) -> DataFrame:
 
 
 def read_edge_text(spark: SparkSession, path: str, separator: str = r"\s+", kind: str = "string") -> DataFrame:
-    """Edges from lines of text, two nodes a line; lines that start with # and lines without two nodes are passed over."""
+    """Edges from lines of text, two nodes a line; lines that start with # and lines without two nodes of the kind are passed over."""
     parts = F.split(F.trim("value"), separator, 3)
     lines = spark.read.text(path).where(~F.trim("value").startswith("#") & (F.size(parts) >= 2))
     return lines.select(F.get(parts, F.lit(0)).try_cast(kind).alias("src"), F.get(parts, F.lit(1)).try_cast(kind).alias("dst")).dropna().distinct()
