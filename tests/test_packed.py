@@ -148,3 +148,33 @@ def test_sources_are_spread(spark):
     assert got == {(k, v) for k in range(20) for v in brute.answers(dp, ep, dp, k)}
     with pytest.raises(TooLarge):
         pack(g, 10)
+
+
+def test_pairs_on_words_equal_pairs_on_rows(spark):
+    """Same pairs and rounds on bit words, on rows, and over edges kept as two halves."""
+    from steadyhop.operators import baselines
+    from steadyhop.operators.sets import NODE, Through
+
+    from . import brute
+
+    f = lambda e, *c: spark.createDataFrame(e, f"{c[0]} long, {c[1]} long")
+    plain, into, out = [(0, 1), (1, 2), (2, 3), (3, 0), (5, 0)], [(2, 100), (3, 100), (7, 100), (8, 101)], [(100, 4), (100, 0), (100, 3)]
+    whole = plain + [(a, z) for a, v in into for w, z in out if v == w]
+    ep = [(0, 0), (4, 2), (3, 7)]
+    halves = Through(f(plain, "src", "dst"), f(into, "src", "via"), f(out, "via", "dst"))
+    for g in (Triple(f(whole, "src", "dst"), f(ep, "src", "dst"), f(whole, "src", "dst")), Triple(halves, f(ep, "src", "dst"), halves)):
+        for solve in (baselines.solve_naive, baselines.solve_seminaive, baselines.solve_magic, lambda *a, **k: baselines.solve_hybrid(*a, "single", **k)):
+            words, rows = solve(g, 2), solve(g, 2, limit=0)
+            assert {r[NODE] for r in words.answers.collect()} == {r[NODE] for r in rows.answers.collect()} == brute.answers(whole, ep, whole, 2)
+            assert {k: words.metrics.values[k] for k in ("pairs", "rounds")} == {k: rows.metrics.values[k] for k in ("pairs", "rounds")}
+    assert set(map(tuple, halves.whole().collect())) == set(whole)
+
+
+def test_words_turned():
+    from steadyhop.operators import pairwords
+
+    rng = np.random.default_rng(0)
+    for r, c in ((1, 1), (13, 70), (130, 9)):
+        bits = rng.integers(0, 2, (r, pairwords._bytes(c) * 8)).astype(bool)
+        bits[:, c:] = False
+        assert np.array_equal(np.unpackbits(pairwords._turned(np.packbits(bits, axis=1), c, 64), axis=1, count=r).astype(bool), bits.T[:c])
