@@ -3,7 +3,7 @@
 import pytest
 
 from steadyhop.operators import aligned, appearance, baselines, bitmaps, counting, periods, residue
-from steadyhop.operators.sets import NODE, CyclicInput, Metrics, Triple, same_set, subset
+from steadyhop.operators.sets import NODE, CyclicInput, Metrics, Through, Triple, same_set, subset
 from steadyhop.plans.choose import solve
 from steadyhop.workloads import fixture
 
@@ -241,3 +241,26 @@ def test_delay_keeps_each_node_once(spark):
     e = spark.createDataFrame([(k, (k + 1) % 4) for k in range(4)] + [(3, 1)], "src long, dst long")
     a, b = (counting.counting_levels(e, 0, Metrics("t"), delay=d) for d in (False, True))
     assert (a.i, a.j, a.sizes) == (b.i, b.j, b.sizes) == (11, 10, a.sizes)
+
+
+def test_triangle_as_halves(spark, sf_dir):
+    """The view kept as halves holds the view's edges, and its components and periods are those of the whole."""
+    from steadyhop.operators.sets import Through
+    from steadyhop.sources.edges import edges, run_sql
+    from steadyhop.workloads import WORKLOADS
+
+    w = WORKLOADS["w17"]
+    g = w.triple(spark, sf_dir)
+    whole = edges(spark, sf_dir, "trade_triangle").distinct()
+    assert isinstance(g.dp, Through) and g.dp is g.ip
+    assert {tuple(r) for r in g.dp.whole().collect()} == {tuple(r) for r in whole.collect()}
+    assert w.constant(spark, sf_dir) == run_sql(spark, sf_dir, w.source).first()[0]
+
+
+def test_components_and_periods_of_halves(spark):
+    f = lambda e, *c: spark.createDataFrame(e, f"{c[0]} long, {c[1]} long")
+    g = Through(f([(0, 1), (1, 2), (4, 2), (7, 7), (2, 9)], "src", "dst"), f([(2, 100), (3, 100), (8, 101)], "src", "via"), f([(100, 0), (100, 4), (101, 5)], "via", "dst"))
+    parts = periods.strong_components(g)
+    assert {tuple(r) for r in parts.collect()} == {tuple(r) for r in periods.strong_components(g.whole()).collect()}
+    assert {tuple(r) for r in periods.periods_of(g, parts).collect()} == {tuple(r) for r in periods.periods_of(g.whole(), parts).collect()}
+    assert nodes(residue.solve_residue(Triple(g, f([(2, 3), (0, 0)], "src", "dst"), g), 0)) == nodes(residue.solve_residue(Triple(g.whole(), f([(2, 3), (0, 0)], "src", "dst"), g.whole()), 0))
