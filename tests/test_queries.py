@@ -134,3 +134,17 @@ def test_left_linear_closure(spark):
     e = spark.createDataFrame([("a", "b"), ("b", "c"), ("c", "b")], "src string, dst string")
     text = "tc(X,Y) :- tc(X,Z), e(Z,Y).\ntc(X,Y) :- e(X,Y).\n"
     assert {r["node"] for r in linear_recursive(text + "tc(a, ?)?", {"e": e}).collect()} == {"b", "c"}
+
+
+@pytest.mark.parametrize("name", ["aligned_memo_counterexample", "aligned_stride_counterexample", "counterexample_printed", "factors_counterexample", "factors_example", "naive_counterexample", "op_array_lasso"])
+def test_shapes_come_from_the_customers(spark, sf_dir, duck, name):
+    assert "customer" in ORACLES[name]
+    got, want = QUERIES[name](spark, sf_dir).toPandas(), duck.execute(ORACLES[name]).df()
+    assert len(want) and rows(got) == rows(want)
+
+
+def test_shapes_grow_with_the_customers(spark, sf_dir):
+    from steadyhop.workloads import shaped_workload
+
+    g = shaped_workload("counterexample_repaired").triple(spark, sf_dir)
+    assert g.dp.count() > 5 and g.ip.count() > 9
