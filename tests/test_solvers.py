@@ -264,3 +264,11 @@ def test_components_and_periods_of_halves(spark):
     assert {tuple(r) for r in parts.collect()} == {tuple(r) for r in periods.strong_components(g.whole()).collect()}
     assert {tuple(r) for r in periods.periods_of(g, parts).collect()} == {tuple(r) for r in periods.periods_of(g.whole(), parts).collect()}
     assert nodes(residue.solve_residue(Triple(g, f([(2, 3), (0, 0)], "src", "dst"), g), 0)) == nodes(residue.solve_residue(Triple(g.whole(), f([(2, 3), (0, 0)], "src", "dst"), g.whole()), 0))
+
+
+def test_classic_is_bounded_by_the_nodes(spark):
+    """As many levels as nodes are no cycle; one more is. A fixed bound would call long chains cyclic."""
+    chain = [(k, k + 1) for k in range(6)]
+    assert nodes(aligned.solve_classic(triple(spark, chain, [(6, 6)], [(6, 6)]), 0)) == {6}
+    with pytest.raises(CyclicInput, match="after 3$"):
+        aligned.solve_classic(triple(spark, [(0, 1), (1, 2), (2, 0)], [(1, 1)], [(1, 1)]), 0)
