@@ -8,7 +8,7 @@ of its sorted distinct terms there. Sparse tiers serve long texts and dense ones
 on the tier where it is greatest, the share of equal hashes among the subsets in which either has a term; equal fingerprints
 have likeness 1. It depends on the two fingerprints alone.
 
-Native: DataFrame expressions only; the lexicon is a literal table of codes that Catalyst folds once.
+Native: DataFrame expressions only; the lexicon is a stored table of one row, which a scalar subquery reads, so that it stands in no plan.
 Defined cases: null texts count as empty; a text with no term in the band has the fingerprint of all zeros, and its likeness to
 another such text is 1, to any other 0; documents with the same id follow one another by the hash of their texts, null ids first;
 an only document is its own next; an empty table gives no rows.
@@ -22,11 +22,12 @@ from itertools import groupby
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import let, partitions, words
+from .common import let, partitions, stored, words
 
 TIERS, SUBSETS, STEP_BITS, FIRST_BIT = 6, 6, 2, 22
 #: The band, in shares of all documents; a term that one document alone has tells nothing about likeness.
 LOWEST, HIGHEST, FEWEST = 1e-4, 0.02, 2
+IN_CELL = 4
 
 
 def codes(text: Column) -> Column:
@@ -34,24 +35,39 @@ def codes(text: Column) -> Column:
     return F.sort_array(F.array_distinct(F.transform(words(F.lower(F.coalesce(text, F.lit("")))), lambda w: F.xxhash64(w))))
 
 
-def lexicon(docs: DataFrame, text: str = "text", lowest: float = LOWEST, highest: float = HIGHEST, fewest: int = FEWEST) -> list[int]:
-    """Codes of all terms whose document frequency is in the band; the driver gathers them, a number bounded by the band."""
+def lexicon(docs: DataFrame, text: str = "text", lowest: float = LOWEST, highest: float = HIGHEST, fewest: int = FEWEST) -> tuple[DataFrame, int]:
+    """All terms whose document frequency is in the band, a number bounded by the band: one row of an array of cells, and how many cells.
+
+    Codes stand in cells by their low bits, about ``IN_CELL`` to a cell. No code passes through the plan or through Python.
+    """
     seen = docs.select(F.explode(codes(F.col(f"`{text}`"))).alias("code")).groupBy("code").agg(F.count("*").alias("df"))
     n = docs.count()
-    band = seen.where((F.col("df") >= max(fewest, n * lowest)) & (F.col("df") <= max(fewest, n * highest)))
-    return sorted(band.agg(F.collect_list("code").alias("codes")).first()["codes"])
+    band = stored(seen.where((F.col("df") >= max(fewest, n * lowest)) & (F.col("df") <= max(fewest, n * highest))).select("code"), "lexicon")
+    cells = 1 << max(1, (band.count() // IN_CELL).bit_length())
+    filled = band.groupBy(_cell(F.col("code"), cells).cast("long").alias("id")).agg(F.collect_list("code").alias("codes"))
+    every = docs.sparkSession.range(cells).join(filled, "id", "left").select("id", F.coalesce("codes", F.array().cast("array<bigint>")).alias("codes"))
+    rows = every.agg(F.sort_array(F.collect_list(F.struct("id", "codes"))).alias("rows"))
+    return stored(rows.select(F.transform("rows", lambda r: r["codes"]).alias("cells")), "cells"), cells
+
+
+def _cell(code: Column, cells: int) -> Column:
+    return code.bitwiseAND(F.lit(cells - 1).cast("long")).cast("int")
+
+
+def inside(table: Column, cells: int):
+    """A test of a code against a table of cells."""
+    return lambda c: F.array_contains(F.get(table, _cell(c, cells)), c)
 
 
 def member(known: list[int]):
-    """A test of a code against the known ones: codes stand in cells by their low bits, about one to a cell."""
+    """A test of a code against some known ones, as a literal that Catalyst folds: for few, since plans are printed and kept by the driver."""
     cells = 1 << max(1, len(known).bit_length())
     text, at = StringIO(), 0  # written as it goes: lists of lists would take many times the text
     for cell, own in groupby(sorted(known, key=lambda c: c % cells), key=lambda c: c % cells):
         text.write("[]," * (cell - at) + f"[{','.join(map(str, own))}],")
         at = cell + 1
     text.write("[]," * (cells - at))
-    table = F.from_json(F.lit(f"[{text.getvalue()[:-1]}]"), "array<array<bigint>>")
-    return lambda c: F.array_contains(F.get(table, c.bitwiseAND(F.lit(cells - 1).cast("long")).cast("int")), c)
+    return inside(F.from_json(F.lit(f"[{text.getvalue()[:-1]}]"), "array<array<bigint>>"), cells)
 
 
 def fingerprint(text: Column, within) -> Column:
@@ -159,14 +175,20 @@ def with_next(docs: DataFrame, key: str, tie: str, columns: list[str]) -> DataFr
 
 def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Every document with its text, next text, edited text and the fingerprints of these."""
-    within = member(lexicon(docs, text))
+    known, cells = lexicon(docs, text)
+    # a column that Catalyst moves into the one expression that uses it; subqueries may not be written there
+    with_known = lambda df: df.withColumn("__known", known.scalar())
+    within = inside(F.col("__known"), cells)
     body = F.coalesce(F.col(f"`{text}`"), F.lit(""))
-    own = docs.select(F.col(f"`{key}`").alias("doc_id"), body.alias("text"), F.xxhash64(body).alias("tie"), fingerprint(body, within).alias("hashes"))
+    own = with_known(docs).select(F.col(f"`{key}`").alias("doc_id"), body.alias("text"), F.xxhash64(body).alias("tie"), fingerprint(body, within).alias("hashes"))
     both = with_next(own, "doc_id", "tie", ["text", "hashes"])
     n = F.length("text")
     cut = F.floor(n / 4).cast("int")
     edited = F.concat(F.substring(F.col("text"), F.lit(1), n - cut), F.substring(F.col("next_text"), F.lit(1), cut))
-    return both.withColumn("n_chars", n.cast("long")).withColumn("edited", edited).withColumn("edited_hashes", fingerprint(F.col("edited"), within))
+    # one expression makes both: were the edited text a column of its own, the lexicon's column could not be moved past it
+    twice = let(edited, lambda e: F.struct(e.alias("edited"), fingerprint(e, within).alias("edited_hashes")))
+    full = with_known(both).withColumn("__twice", twice).drop("__known")
+    return full.withColumn("n_chars", n.cast("long")).select("*", "__twice.*").drop("__twice")
 
 
 def report(docs: DataFrame) -> DataFrame:

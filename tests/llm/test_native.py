@@ -361,6 +361,13 @@ def test_lexicon_is_looked_up_exactly(spark):
     assert "from_json" not in plan
 
 
+def test_lexicon_stands_in_no_plan(docs):
+    """The driver prints and keeps plans, and each printed the lexicon; the column that holds it must not be made for every row either."""
+    plan = fingerprints.report(docs)._jdf.queryExecution()
+    assert len(plan.toString()) < 200_000
+    assert "__known" not in plan.optimizedPlan().toString()
+
+
 def test_fingerprints_of_messy_and_empty_tables(messy, empty, spark):
     check_fingerprints(by_id_and_hash([(r["doc_id"], r["text"]) for r in messy.collect()]), fingerprints.report(messy).collect())
     assert fingerprints.report(empty).count() == 0
