@@ -272,3 +272,20 @@ def test_classic_is_bounded_by_the_nodes(spark):
     assert nodes(aligned.solve_classic(triple(spark, chain, [(6, 6)], [(6, 6)]), 0)) == {6}
     with pytest.raises(CyclicInput, match="after 3$"):
         aligned.solve_classic(triple(spark, [(0, 1), (1, 2), (2, 0)], [(1, 1)], [(1, 1)]), 0)
+
+
+def test_long_chains_go_to_the_packed_tier(spark):
+    """A chain has a level per node, and a level is a job; short relations, and those over the bound, stay with levels."""
+    chain = lambda n: spark.createDataFrame([(k, k + 1) for k in range(n)], "src long, dst long")
+    same = lambda n: spark.createDataFrame([(k, k) for k in range(n)], "src long, dst long")
+    tracker, n = spark.sparkContext.statusTracker(), 20_500
+    spark.sparkContext.setJobGroup("chain", "")
+    one = chain(n)
+    found = aligned.solve_aligned(Triple(one, same(n), one), 0, late=8)
+    assert {r[0] for r in found.answers.collect()} == set(range(0, n + 1, 2)) and found.metrics.values["packed"] == 3 * n
+    assert len(tracker.getJobIdsForGroup("chain")) < 60
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    for size, bound in ((5, 4_000_000), (12, 3)):
+        one = chain(size)
+        found = aligned.solve_aligned(Triple(one, same(size), one), 0, late=8, packed_edges=bound)
+        assert {r[0] for r in found.answers.collect()} == set(range(0, size + 1, 2)) and found.metrics.values["levels"] == size + 1
