@@ -289,3 +289,15 @@ def test_long_chains_go_to_the_packed_tier(spark):
         one = chain(size)
         found = aligned.solve_aligned(Triple(one, same(size), one), 0, late=8, packed_edges=bound)
         assert {r[0] for r in found.answers.collect()} == set(range(0, size + 1, 2)) and found.metrics.values["levels"] == size + 1
+
+
+@pytest.mark.parametrize("run", [appearance.answers_by_appearance, appearance.answers_by_selection])
+def test_walks_of_many_drivers_are_not_rows(spark, run):
+    """Walks on arrays find what rows find and what brute force finds; a driver may have several functions, or no edge."""
+    for dp, ep, ip in [*brute.cases(11, 4), ({(0, 1), (1, 2), (2, 0)}, {(0, 9), (1, 0), (2, 1), (0, 1)}, {(0, 1), (1, 0), (1, 3)})]:
+        if not (dp and ep and ip):
+            continue
+        g = triple(spark, *map(list, (dp, ep, ip)))
+        fast, slow = run(g, 0), run(g, 0, packed_edges=0)
+        assert nodes(fast) == nodes(slow) == brute.answers(dp, ep, ip, 0)
+        assert fast.metrics.values["packed"] == len(set(ip)) and "packed" not in slow.metrics.values
