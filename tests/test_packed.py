@@ -2,6 +2,7 @@
 
 import math
 import random
+import time
 
 import numpy as np
 import pyarrow as pa
@@ -178,3 +179,21 @@ def test_words_turned():
         bits = rng.integers(0, 2, (r, pairwords._bytes(c) * 8)).astype(bool)
         bits[:, c:] = False
         assert np.array_equal(np.unpackbits(pairwords._turned(np.packbits(bits, axis=1), c, 64), axis=1, count=r).astype(bool), bits.T[:c])
+
+
+def test_residues_of_long_rings_do_not_go_round():
+    """Rings of coprime lengths of about a thousand: going round with tags of another ring takes a million rounds."""
+    edges, ends, at = [], [], 1
+    for n in (997, 1009, 1013, 1019):
+        edges += [(at + k, at + (k + 1) % n) for k in range(n)] + [(0, at)]
+        ends += [(at + k, at + k) for k in range(0, n, 25)]
+        at += n
+    p = packed(edges, ends, edges)
+    began = time.time()
+    found = names(p, p.residue(p.number(0)))
+    assert time.time() - began < 30
+    want, at = set(), 1
+    for n in (997, 1009, 1013, 1019):  # an exit at place k has lengths of k + 1 modulo n, and an answer lies as many steps on
+        want |= {at + (2 * k + 1) % n for k in range(0, n, 25)}
+        at += n
+    assert found == want
