@@ -301,3 +301,19 @@ def test_walks_of_many_drivers_are_not_rows(spark, run):
         fast, slow = run(g, 0), run(g, 0, packed_edges=0)
         assert nodes(fast) == nodes(slow) == brute.answers(dp, ep, ip, 0)
         assert fast.metrics.values["packed"] == len(set(ip)) and "packed" not in slow.metrics.values
+
+
+def test_late_classic_levels_are_counted_on_arrays(spark):
+    """Beyond ``late`` levels one task counts on: the same answers, cycles refused, relations over the bound a job a level."""
+    import numpy as np
+
+    rng = np.random.default_rng(8)
+    down = [(k, k + 1) for k in range(40)] + sorted({(int(a), int(a) + 3) for a in rng.integers(0, 37, 9)})
+    up = [(100 + k, 101 + k) for k in range(60)] + sorted({(100 + int(a), 100 + int(b)) for a, b in rng.integers(0, 60, (12, 2))})
+    g = triple(spark, down, [(k, 100 + k % 7) for k in range(0, 41, 3)], up)
+    want = brute.answers(down, [(k, 100 + k % 7) for k in range(0, 41, 3)], up, 0)
+    found = aligned.solve_classic(g, 0, late=4)
+    assert nodes(found) == want and found.metrics.values["packed"] == 1
+    assert nodes(aligned.solve_classic(g, 0, late=4, packed_edges=10)) == want
+    with pytest.raises(CyclicInput):
+        aligned.solve_classic(triple(spark, [(k, (k + 1) % 9) for k in range(9)], [(1, 1)], [(1, 1)]), 0, late=4)
